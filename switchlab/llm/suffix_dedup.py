@@ -53,10 +53,10 @@ MIXED = -(1 << 63)  # in place of an owner: the strings of the segment have diff
 @dataclass(frozen=True)
 class SubstringPlan:
     length: int = 50
-    gram: int = 16
+    gram: int = 24
     batch_bytes: int = 2 << 20
-    shard_symbols: int = 1 << 18
-    merge_symbols: int = 1 << 21
+    shard_symbols: int = 1 << 16
+    merge_symbols: int = 1 << 18
     part_bytes: int = 32 << 20
 
 
@@ -96,15 +96,40 @@ def _pack(most: int) -> object:
 
 # ---------------------------------------------------------------- minimizers
 
-def _mix(h: np.ndarray) -> np.ndarray:
-    h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return h ^ (h >> np.uint64(31))
+_K = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
+CHUNK = 1 << 15  # places handled at once: the working arrays stay in cache
 
 
-def _loads(buf: np.ndarray, n: int) -> np.ndarray:
-    """The eight bytes from each of ``n`` positions as one number."""
-    return np.lib.stride_tricks.as_strided(buf.view(np.uint8), (n, 8), (1, 1)).copy().view("<u8").ravel()
+def _mix(h: np.ndarray) -> np.ndarray:
+    h = h ^ (h >> np.uint64(30))
+    h *= _K[4]
+    h ^= h >> np.uint64(27)
+    h *= _K[5]
+    h ^= h >> np.uint64(31)
+    return h
+
+
+def gram_hashes(buf: np.ndarray, k: int) -> np.ndarray:
+    """A 64-bit hash of the ``k`` bytes (eight or more) from each place of ``buf``."""
+    n = len(buf) - k + 1
+    word = np.lib.stride_tricks.as_strided(buf, (len(buf) - 7, 8), (1, 1)).copy().view("<u8").ravel()
+    h = word[:n] * _K[0]
+    for i, at in enumerate([*range(8, k - 7, 8), *([k - 8] if k % 8 else [])]):
+        h ^= h >> np.uint64(32)
+        h += word[at : at + n] * _K[1 + i % 3]
+        h *= _K[0]
+    return _mix(h)
+
+
+def minimizers(h: np.ndarray, width: int) -> np.ndarray:
+    """Place of the leftmost smallest hash (33 bits of it) in each ``width`` neighbours."""
+    low = (h & np.uint64(0xFFFFFFFF80000000)) | np.arange(len(h), dtype=np.uint64)
+    have = 1
+    while have < width:
+        step = min(have, width - have)
+        low = np.minimum(low[: len(low) - step], low[step:])
+        have += step
+    return (low & np.uint64(0x7FFFFFFF)).astype(np.int64)
 
 
 @dataclass
@@ -131,33 +156,34 @@ class Batch:
         if total < size:
             return Anchors(empty, empty, empty, empty.astype(np.uint64), empty.astype(np.uint64))
         grams = total - k + 1
-        padded = np.concatenate([self.buf, np.zeros(8, np.uint8)])
-        word = _loads(padded, total)
-        h = _mix(word[:grams] * np.uint64(0x9E3779B97F4A7C15) + np.uint64(k))
-        for at in range(8, k, 8):
-            h = _mix(h ^ (word[min(at, k - 8) : min(at, k - 8) + grams] * np.uint64(0xC2B2AE3D27D4EB4F)))
-        del word
-        # 33 bits of the hash, then the place: the leftmost of the smallest
-        low = (h & np.uint64(0xFFFFFFFF80000000)) | np.arange(grams, dtype=np.uint64)
-        width, have = size - k + 1, 1
-        while have < width:
-            step = min(have, width - have)
-            low = np.minimum(low[: len(low) - step], low[step:])
-            have += step
-        place = (low & np.uint64(0x7FFFFFFF)).astype(np.int64)  # of each string's minimizer
-        del low
-        doc = np.repeat(np.arange(len(self.sizes)), self.sizes)[: len(place)]
-        whole = np.arange(len(place)) + size <= (self.starts + self.sizes)[doc]
-        first = np.ones(len(place), bool)
-        first[1:] = (place[1:] != place[:-1]) | (doc[1:] != doc[:-1]) | ~whole[:-1]
-        start = np.nonzero(first & whole)[0]
-        edge = np.nonzero(first | ~whole)[0]
-        n = np.append(edge, len(place))[np.searchsorted(edge, start, "right")] - start
-        m = h[place[start]]
+        h = np.empty(grams, np.uint64)
+        starts, ends, places = [], [], []
+        last = -1  # minimizer of the string before
+        limit = np.repeat(self.starts + self.sizes - size, self.sizes)  # last whole string of the document at each byte
+        for at in range(0, total - size + 1, CHUNK):
+            stop = min(at + CHUNK, total - size + 1)
+            own = gram_hashes(self.buf[at : stop + size - 1], k)
+            h[at : at + len(own)] = own
+            place = minimizers(own, size - k + 1) + at
+            whole = np.arange(at, stop) <= limit[at:stop]
+            edge = ~whole
+            edge[0] |= place[0] != last
+            edge[1:] |= place[1:] != place[:-1]
+            edge[self.starts[(self.starts >= at) & (self.starts < stop)] - at] = True
+            last = int(place[-1])
+            edge = np.nonzero(edge)[0]
+            ends.append(edge + at)
+            edge = edge[whole[edge]]
+            starts.append(edge + at)
+            places.append(place[edge])
+        start, place, edge = np.concatenate(starts), np.concatenate(places), np.append(np.concatenate(ends), total - size + 1)
+        n = edge[np.searchsorted(edge, start, "right")] - start
+        doc = np.searchsorted(self.starts, start, "right") - 1
+        m = h[place]
         end, s = start + n - 1 + size - k, n.astype(np.uint64)
         for at in range(0, 2 * size - k, k):
             s = _mix(s * np.uint64(0x9E3779B97F4A7C15) + h[np.minimum(start + at, end)])
-        return Anchors(doc[start], start, n, m, s)
+        return Anchors(doc, start, n, m, s)
 
 
 def bucket_of(m: np.ndarray, n: int) -> np.ndarray:
@@ -327,30 +353,33 @@ def merge_transforms(shards: list[np.ndarray], depth: int) -> tuple[np.ndarray,
     sizes = np.array([len(s) for s in shards])
     kind = np.uint8 if len(shards) <= 256 else np.uint16
     shard = np.repeat(np.arange(len(shards), dtype=kind), sizes)
-    used, every = np.unique(np.concatenate(shards), return_inverse=True)
-    every = every.astype(np.uint8 if len(used) <= 256 else np.uint16)
+    lookup = np.zeros(1 + max(int(s.max(initial=0)) for s in shards), bool)
+    for s in shards:
+        lookup[s] = True
+    dense = np.cumsum(lookup) - 1
+    every = dense[np.concatenate(shards)].astype(np.uint8 if lookup.sum() <= 256 else np.uint16)
     n = len(every)
-    row = np.arange(n)
-    block = np.zeros(n, np.int64)
-    common = np.full(n, depth, np.int32)
+    block, common = np.zeros(n, np.int32), np.full(n, depth, np.int32)
     common[0] = 0
+    symbol, new = np.empty_like(every), np.zeros(n, bool)
+
+    def rows() -> np.ndarray:
+        """Places of the interleave, shard by shard; within a shard its rows are in order."""
+        if len(shards) == 1:
+            return np.arange(n)
+        return np.concatenate([np.flatnonzero(shard == z) for z in range(len(shards))]) if len(shards) <= 16 else np.argsort(shard, kind="stable")
+
     for h in range(1, depth + 1):
-        symbol = every[row]
+        symbol[rows()] = every
         order = np.argsort(symbol, kind="stable")
         moved, told, shard = symbol[order], block[order], shard[order]
-        new = np.zeros(n, bool)
         new[1:] = (moved[1:] != moved[:-1]) | (told[1:] != told[:-1])
-        fresh = new & (common == depth)
-        common[fresh] = h - 1
-        now = np.cumsum(new | (common < depth))
-        if len(shards) > 1:
-            row = np.empty(n, np.int64)
-            row[np.argsort(shard, kind="stable")] = np.arange(n)
-        block = now
-        if now[-1] == n:  # all rows differ, so the order is final
+        common[new & (common == depth)] = h - 1
+        block = np.cumsum(new, dtype=np.int32)
+        if block[-1] == n - 1:  # all rows differ, so the order is final
             break
-    if len(shards) > 1:
-        row[np.argsort(shard, kind="stable")] = np.arange(n)
+    row = np.empty(n, np.int64)
+    row[rows()] = np.arange(n)
     return shard, row - (np.cumsum(sizes) - sizes)[shard], common
 
 
