@@ -1,0 +1 @@
+"""switchlab: analysis and token labelling of code-switched text on Spark."""
