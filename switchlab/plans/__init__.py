@@ -6,7 +6,7 @@ import importlib
 
 from .registry import ORACLES, QUERIES, Query
 
-MODULES = ("corpus",)
+MODULES = ("corpus", "models")
 
 
 def load() -> tuple[dict[str, Query], dict[str, str]]:
