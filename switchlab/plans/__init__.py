@@ -6,7 +6,7 @@ import importlib
 
 from .registry import ORACLES, QUERIES, Query
 
-MODULES = ("corpus", "models")
+MODULES = ("corpus", "models", "around")
 
 
 def load() -> tuple[dict[str, Query], dict[str, str]]:
