@@ -1,9 +1,8 @@
 """Quality rules (operator 9): document statistics and cross-document line frequency.
 
-A normalised line (A-Z lower-cased, white space runs as one space, digits as 0)
-that occurs in more than ``max(min_docs, share * documents of the host)``
-documents of one host is boilerplate there. A document is depleted, and goes,
-when fewer than ``min_words`` words or less than ``min_left`` of its words are
+A normalised line (A-Z lower-cased, white space runs as one space) that occurs in
+more than ``max(min_docs, share * documents of the host)`` documents of one host
+is boilerplate there. A document is depleted, and goes, when fewer than ``min_words`` words or less than ``min_left`` of its words are
 left without such lines.
 
 Plan: one Arrow pass over the texts gives a row per document with its line
@@ -28,11 +27,10 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import only, stage
+from .common import stage
 
 SYMBOLS = "#*$%&|<>"
 BLANKS = " \t\n\v\f\r"
-_DIGITS = bytes.maketrans(b"123456789", b"000000000")
 
 
 @dataclass(frozen=True)
@@ -66,7 +64,7 @@ def repeated_words(words: list[bytes], width: int = 5) -> int:
 
 def line_key(line: str) -> tuple[int, int]:
     """Signed 64-bit hash of the normalised line, and its words."""
-    words = line.encode("utf-8", "replace").lower().translate(_DIGITS).split()
+    words = line.encode("utf-8", "replace").lower().split()
     return xxhash.xxh64_intdigest(b" ".join(words)) - (1 << 63), len(words)
 
 
@@ -101,11 +99,11 @@ def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("doc_id"), batch.column("host"), *columns, pa.array(keys, _ROW.field("lines").type), pa.array(sizes, _ROW.field("line_words").type)], schema=_ROW)
 
 
-def judge(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:
+def judge(docs: DataFrame, limits: LineLimits = LineLimits(), row: str | None = None) -> DataFrame:
     """One row per row of ``docs``: row, doc_id, the statistics, base_failed, words_left, kept."""
     spark = docs.sparkSession
-    src = docs if "row" in docs.columns else docs.withColumn("row", F.monotonically_increasing_id())
-    src = only(src.withColumn("doc_id", F.col("doc_id").cast("long")).withColumn("host", F.coalesce(F.col("source").cast("string"), F.lit("\0none"))), ["row", "doc_id", "host", "text"])
+    number = F.col(row) if row else F.monotonically_increasing_id()
+    src = docs.select(number.alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("source").cast("string"), F.lit("\0none")).alias("host"), "text")
     seen = stage(src.mapInArrow(_measure, f"row long, doc_id long, host string, {STATS}, lines array<long>, line_words array<long>"), "rules")
     hosts = seen.groupBy("host").agg(F.count("*").alias("host_docs"))
     often = (
@@ -127,10 +125,8 @@ def judge(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:
 
 def keep_good(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:
     """The rows of ``docs`` that the rules keep, with all their columns."""
-    from .common import stage as write
-
     cols = docs.columns
-    numbered = write(docs.select(*[F.col(f"`{c}`") for c in cols], F.monotonically_increasing_id().alias("__row")), "numbered")
-    verdict = judge(numbered.select(F.col("__row").alias("row"), "doc_id", "source", "text"), limits)
+    numbered = stage(docs.select(*[F.col(f"`{c}`") for c in cols], F.monotonically_increasing_id().alias("__row")), "numbered")
+    verdict = judge(numbered, limits, "__row")
     good = verdict.filter("kept").select(F.col("row").alias("__good"))
     return numbered.join(good, F.col("__row") == F.col("__good"), "left_semi").select(*[F.col(f"`{c}`") for c in cols])

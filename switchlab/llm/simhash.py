@@ -39,7 +39,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import component_labels, drop, only, parts, stage
+from .common import component_labels, drop, parts, stage
 
 # fixed value: the generator polynomial of the binary Golay code of length 23
 GOLAY = 0b101011100011
@@ -375,7 +375,7 @@ def near_copies(docs: DataFrame, p: NearCopies = NearCopies()) -> DataFrame:
     """
     spark, cols = docs.sparkSession, docs.columns
     numbered = stage(docs.select(*[F.col(f"`{c}`") for c in cols], F.monotonically_increasing_id().alias("__row")), "numbered")
-    prints = stage(only(numbered.withColumnRenamed("__row", "row"), ["row", "text"]).mapInArrow(_copies_keys(p), "row long, size int, fp binary, keys array<long>"), "prints")
+    prints = stage(numbered.select(F.col("__row").alias("row"), "text").mapInArrow(_copies_keys(p), "row long, size int, fp binary, keys array<long>"), "prints")
     ids = numbered.select(F.col("__row").alias("row"), F.col("doc_id").cast("long").alias("id"))
     order = F.struct(F.col("id").isNull().alias("none"), F.col("id").alias("id"), F.col("row").alias("row"))
     best = stage(prints.select("row", "fp", "size").join(ids, "row").groupBy("fp", "size").agg(F.min(order).alias("o")).select("o.row", F.col("o.id").alias("id"), F.col("o.none").alias("none")), "best")
