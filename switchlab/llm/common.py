@@ -62,6 +62,11 @@ def drop(*frames: DataFrame | None) -> None:
             drop_path(df.sparkSession, path)
 
 
+def staged_paths() -> list[str]:
+    """Paths of all tables staged so far by this process."""
+    return [path for _, path in _STAGED]
+
+
 @atexit.register
 def _clean() -> None:
     import shutil
@@ -69,7 +74,7 @@ def _clean() -> None:
     for root in _LOCAL_ROOTS.values():
         shutil.rmtree(root, ignore_errors=True)
     for _, path in _STAGED:
-        if path.startswith("file:"):
+        if path.startswith(("file:", "/")):
             shutil.rmtree(path.removeprefix("file://").removeprefix("file:"), ignore_errors=True)
 
 
