@@ -38,7 +38,7 @@ class Sample:
     evaluations: int = 30
     epochs: int = 12
     dim: int = 24
-    vector_epochs: int = 3
+    vector_epochs: int = 5
     hidden: int = 32
 
 
@@ -117,16 +117,16 @@ def run_crf(pdf: pd.DataFrame, level: int, context: int, s: Sample) -> list[tupl
 
 
 def word_rows(pdf: pd.DataFrame, vectors, mask: bool) -> tuple[dict[str, int], np.ndarray, list[list[str]]]:  # noqa: ANN001
-    """Word ids (0 pads, 1 is unknown) and their vectors over the training words."""
+    """Word ids (0 pads, 1 is unknown) and their vectors; words outside training have theirs from subwords."""
     import re
 
     face = re.compile(f"^(?:{EMOTICON.replace(chr(92) + 'x{1F300}-' + chr(92) + 'x{1FAFF}', chr(0x1F300) + '-' + chr(0x1FAFF))})$")
     toks = [[EMOTICON_MARK if mask and face.match(t) else t for t in row] for row in pdf["toks"]]
-    names = sorted({t.lower() for row, part in zip(toks, pdf["split"], strict=True) if part == "train" for t in row})
+    names = sorted({t.lower() for row in toks for t in row})
     index = {w: i + 2 for i, w in enumerate(names)}
     table = np.stack([np.zeros_like(vectors.vector("")), np.zeros_like(vectors.vector("")), *(vectors.vector(w) for w in names)])
-    rng = np.random.default_rng(3)
-    table[1:] += rng.normal(0, 0.05, table[1:].shape)  # words without a vector differ, too
+    table *= 0.3 / max(1e-9, float(table[2:].std()) if len(names) else 1.0)
+    table[1:] += np.random.default_rng(3).normal(0, 0.02, table[1:].shape)  # words without a vector differ, too
     return index, table, toks
 
 
@@ -208,7 +208,7 @@ def train_cells(superset: DataFrame, grid: DataFrame, s: Sample, vectors=None) -
 def small_vectors(spark: SparkSession, sf_dir: str, tokens: DataFrame, s: Sample):  # noqa: ANN201
     """Vectors for the experiments, of few dimensions and epochs, from a bounded share of the sentences."""
     mix = training_mix(spark, sf_dir, tokens)
-    part = mix.filter(hash_bucket(F.concat_ws(" ", F.slice("words", 1, 8)), "vec") < 10000).limit(20_000)
+    part = mix.filter(hash_bucket(F.concat_ws(" ", F.slice("words", 1, 8)), "vec") < 10000).limit(8_000)
     return SubwordSkipGram(dim=s.dim, epochs=s.vector_epochs, rate=0.05, buckets=1 << 14, batch=128).fit(part)
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import os
 import shutil
 import tempfile
 import uuid
@@ -21,6 +22,14 @@ def local_session(cores: int = 8, partitions: int = 8) -> SparkSession:
     return spark
 
 
+def let_workers_import(spark: SparkSession) -> None:
+    """Python workers find this package where the driver found it; a cluster without a shared path takes it by --py-files."""
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    env = spark.sparkContext.environment
+    if root not in env.get("PYTHONPATH", "").split(os.pathsep):
+        env["PYTHONPATH"] = os.pathsep.join(filter(None, [root, env.get("PYTHONPATH", "")]))
+
+
 def shared_root(spark: SparkSession) -> str:
     """What the session names in spark.checkpoint.dir; a temporary folder where it names none."""
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
