@@ -41,6 +41,8 @@ OUT_NAMES = re.compile(
     re.I,
 )
 HEAD_NAMES = re.compile(r"(?:^|[\s_-])(?:header|masthead|topbar)(?:$|[\s_-])", re.I)
+ARTICLE_NAMES = re.compile(r"(?:^|[\s_-])(?:article|main|content|post|entry|story)(?:$|[\s_-])", re.I)
+_ARTICLE = re.compile(r"<(?:article|main)\b", re.I)
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)"
     r"|<(?P<raw>script|style|noscript|template|textarea|svg|iframe|object|math|canvas)\b[^>]*>.*?(?:</(?P=raw)\s*>|\Z)"
@@ -75,15 +77,17 @@ def blocks(page: str | None) -> list[Block]:
     stack: list[tuple[str, bool, int]] = [("", False, 0)]  # tag, outside, article
     text: list[str] = []
     linked = links = articles = 0
+    named = not _ARTICLE.search(page or "")  # without such an element, names tell the article
+    aside = False  # the block's own tag is named as outside
 
     def close() -> None:
-        nonlocal linked
+        nonlocal linked, aside
         if text:
             whole = " ".join(html.unescape("".join(text)).split())
             if whole:
-                out.append(Block(whole, linked, stack[-1][1], stack[-1][2]))
+                out.append(Block(whole, linked, stack[-1][1] or aside, stack[-1][2]))
             text.clear()
-        linked = 0
+        linked, aside = 0, False
 
     for m in _TOKEN.finditer(page or ""):
         if (t := m["text"]) is not None:
@@ -113,11 +117,12 @@ def blocks(page: str | None) -> list[Block]:
                 del stack[at:]
                 links = 0
             continue
+        names = " ".join("".join(x) for x in _NAME.findall(m["attrs"] or ""))
         if tag in ("p", "option", "dd", "dt") or tag in ("li", "tr", "td", "th") and not m["attrs"]:
-            continue  # often left unclosed; they hold nothing of their own
+            aside = bool(names and OUT_NAMES.search(names))
+            continue  # often left unclosed: a block, but no level
         _, outside, article = stack[-1]
-        names = " ".join("".join(x) for x in _NAME.findall(m["attrs"] or ""))
-        if tag in ("article", "main"):
+        if tag in ("article", "main") or named and not article and names and ARTICLE_NAMES.search(names) and not OUT_NAMES.search(names):
             articles += 1
             article = articles
         outside = outside or tag in OUT_TAGS or bool(names and tag not in ("html", "body", "article", "main") and OUT_NAMES.search(names))

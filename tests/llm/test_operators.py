@@ -299,6 +299,7 @@ def test_html():
     <div class='ad'>Buy the thing of the day</div><aside>Side</aside><p>Last one.</p><!-- x --><section id="comments"><p>I liked the text of it, it was good for me</p></section></article><footer>&copy; me</footer></body>"""
     assert html_extract.main_text(page) == "A title First & the text of it goes on here. Sh is. Last one."
     assert html_extract.main_text(None) == "" and html_extract.main_text("<") == "" and html_extract.main_text("<p <b>") == ""
+    assert html_extract.main_text("<body><div id=top-menu>Home</div><div class='post-content'><p>Yes, so.<p class='notice'>Read the terms<p>No.</div><div class=sidebar>Old</div>") == "Yes, so. No."
     long = " ".join(["the word of a man"] * 20)
     assert html_extract.main_text(f"<body><ul><li><a href=x>one</a></li></ul><p>{long}</p><p>Short end.</p></body>") == f"{long} Short end."
 
