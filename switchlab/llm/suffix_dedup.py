@@ -22,7 +22,9 @@ arrays:
 3. covered bytes are removed.
 
 Scale: a passage that a third of all documents share is one entry a batch, not
-one a document; partitions follow the input's bytes; the driver sees the total
+one a document; a minimizer in more than ``hot_batches`` batches is dealt by the
+hashes of its single strings, so no context-rich gram fills a partition;
+partitions follow the input's bytes; the driver sees the total
 size. Memory is a batch or a partition's segments.
 
 Defined cases: null texts are empty; null ids count as larger than all others and
@@ -58,6 +60,7 @@ class SubstringPlan:
     shard_symbols: int = 1 << 16
     merge_symbols: int = 1 << 18
     part_bytes: int = 32 << 20
+    hot_batches: int = 4096  # a minimizer in more batches than this is dealt by its strings
 
 
 # ---------------------------------------------------------------- packed documents
@@ -141,6 +144,7 @@ class Anchors:
     n: np.ndarray
     m: np.ndarray
     s: np.ndarray
+    grams: np.ndarray
 
 
 class Batch:
@@ -154,7 +158,7 @@ class Batch:
         size, k, total = plan.length, plan.gram, len(self.buf)
         empty = np.zeros(0, np.int64)
         if total < size:
-            return Anchors(empty, empty, empty, empty.astype(np.uint64), empty.astype(np.uint64))
+            return Anchors(empty, empty, empty, empty.astype(np.uint64), empty.astype(np.uint64), empty.astype(np.uint64))
         grams = total - k + 1
         h = np.empty(grams, np.uint64)
         starts, ends, places = [], [], []
@@ -180,10 +184,15 @@ class Batch:
         n = edge[np.searchsorted(edge, start, "right")] - start
         doc = np.searchsorted(self.starts, start, "right") - 1
         m = h[place]
-        end, s = start + n - 1 + size - k, n.astype(np.uint64)
-        for at in range(0, 2 * size - k, k):
-            s = _mix(s * np.uint64(0x9E3779B97F4A7C15) + h[np.minimum(start + at, end)])
-        return Anchors(doc, start, n, m, s)
+        return Anchors(doc, start, n, m, digest(h, start, n, plan), h)
+
+
+def digest(grams: np.ndarray, start: np.ndarray, n: np.ndarray, plan: SubstringPlan) -> np.ndarray:
+    """Hash of the bytes of each run, from the hashes of grams that cover them."""
+    end, s = start + n - 1 + plan.length - plan.gram, n.astype(np.uint64)
+    for at in range(0, 2 * plan.length - plan.gram, plan.gram):
+        s = _mix(s * np.uint64(0x9E3779B97F4A7C15) + grams[np.minimum(start + at, end)])
+    return s
 
 
 def bucket_of(m: np.ndarray, n: int) -> np.ndarray:
@@ -247,39 +256,56 @@ def _rows_of_bucket(batches: Iterator[pa.RecordBatch]) -> Iterator[list[dict]]:
         yield held
 
 
-_BITS = pa.schema([("batch", pa.int64()), ("bucket", pa.int32()), ("bits", pa.binary())])
+_BITS = pa.schema([("batch", pa.int64()), ("bucket", pa.int32()), ("bits", pa.binary()), ("hot", pa.binary())])
+
 
+def _shared_bits(plan: SubstringPlan) -> object:
+    """Per batch and bucket a bit for each hash: in two documents or not; and, if any is, whether in very many batches."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in _rows_of_bucket(batches):
+            own = [_from_five(r["m"]) for r in rows]
+            two = [np.unpackbits(np.frombuffer(r["two"], np.uint8), count=len(m)) for r, m in zip(rows, own, strict=True)]
+            u, inv, count = np.unique(np.concatenate(own), return_inverse=True, return_counts=True)
+            flagged, hot = count > 1, count > plan.hot_batches
+            flagged[inv[np.concatenate(two).astype(bool)]] = True
+            ends = np.cumsum([len(m) for m in own])[:-1]
+            bits = [np.packbits(x).tobytes() for x in np.split(flagged[inv], ends)]
+            much = [np.packbits(x).tobytes() if x.any() else b"" for x in np.split((hot & flagged)[inv], ends)]
+            yield pa.RecordBatch.from_arrays([pa.array([r["batch"] for r in rows], pa.int64()), pa.array([r["bucket"] for r in rows], pa.int32()), pa.array(bits, pa.binary()), pa.array(much, pa.binary())], schema=_BITS)
 
-def _shared_bits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for rows in _rows_of_bucket(batches):
-        own = [_from_five(r["m"]) for r in rows]
-        two = [np.unpackbits(np.frombuffer(r["two"], np.uint8), count=len(m)) for r, m in zip(rows, own, strict=True)]
-        u, inv, count = np.unique(np.concatenate(own), return_inverse=True, return_counts=True)
-        flagged = count > 1
-        flagged[inv[np.concatenate(two).astype(bool)]] = True
-        ends = np.cumsum([len(m) for m in own])
-        bits = [np.packbits(x).tobytes() for x in np.split(flagged[inv], ends[:-1])]
-        yield pa.RecordBatch.from_arrays([pa.array([r["batch"] for r in rows], pa.int64()), pa.array([r["bucket"] for r in rows], pa.int32()), pa.array(bits, pa.binary())], schema=_BITS)
+    return run
 
 
 # ---------------------------------------------------------------- pass 2: smallest document of each string
 
-def _candidates(a: Anchors, bits: dict[int, bytes], n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Runs whose minimizer is in two documents; the first run of each distinct (bucket, m, s), in order; the place of each run in them."""
+def _candidates(a: Anchors, bits: dict[int, tuple[bytes, bytes]], n: int, plan: SubstringPlan) -> tuple[Anchors, np.ndarray, np.ndarray]:
+    """Runs whose minimizer is in two documents, hot ones as runs of one string with a key of its own;
+    the first run of each distinct (bucket, m, s), in order; the place of each run in them."""
     bucket, m, _, inv = _distinct(a, n)
     cut = np.searchsorted(bucket, np.arange(n + 1))
-    flag = np.zeros(len(m), bool)
+    flag, hot = np.zeros(len(m), bool), np.zeros(len(m), bool)
     for k in np.nonzero(np.diff(cut))[0]:
-        flag[cut[k] : cut[k + 1]] = np.unpackbits(np.frombuffer(bits[int(k)], np.uint8), count=cut[k + 1] - cut[k])
+        own, much = bits[int(k)]
+        flag[cut[k] : cut[k + 1]] = np.unpackbits(np.frombuffer(own, np.uint8), count=cut[k + 1] - cut[k])
+        if much:
+            hot[cut[k] : cut[k + 1]] = np.unpackbits(np.frombuffer(much, np.uint8), count=cut[k + 1] - cut[k])
     run = np.nonzero(flag[inv])[0]
-    key = np.empty(len(run), [("b", "<i4"), ("m", "<u8"), ("s", "<u8")])
-    key["b"], key["m"], key["s"] = bucket_of(a.m[run], n), a.m[run], a.s[run]
+    c = Anchors(a.doc[run], a.start[run], a.n[run], a.m[run], a.s[run], a.grams)
+    if (odd := hot[inv[run]]).any():
+        each = c.n[odd]
+        start = np.arange(each.sum()) - np.repeat(np.cumsum(each) - each, each) + np.repeat(c.start[odd], each)
+        one = np.ones(len(start), np.int64)
+        key = digest(a.grams, start, one, plan)
+        parts_ = [(c.doc[~odd], np.repeat(c.doc[odd], each)), (c.start[~odd], start), (c.n[~odd], one), (c.m[~odd], _mix(key)), (c.s[~odd], key)]
+        c = Anchors(*(np.concatenate(x) for x in parts_), a.grams)
+    key = np.empty(len(c.m), [("b", "<i4"), ("m", "<u8"), ("s", "<u8")])
+    key["b"], key["m"], key["s"] = bucket_of(c.m, n), c.m, c.s
     order = np.lexsort((key["s"], key["m"], key["b"]))
-    new = np.ones(len(run), bool)
+    new = np.ones(len(order), bool)
     new[1:] = key[order][1:] != key[order][:-1]
-    place = np.empty(len(run), np.int64)
+    place = np.empty(len(order), np.int64)
     place[order] = np.cumsum(new) - 1
-    return run, run[order[new]], place
+    return c, order[new], place
 
 
 def gather(buf: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
@@ -291,8 +317,8 @@ def gather(buf: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
 _SEGMENTS = pa.schema([("bucket", pa.int32()), ("batch", pa.int64()), ("n", pa.int64()), ("body", pa.binary())])
 
 
-def _bits_of(b: pa.RecordBatch, i: int) -> dict[int, bytes]:
-    return {x["bucket"]: x["bits"] for x in b.column("shared")[i].as_py() or []}
+def _bits_of(b: pa.RecordBatch, i: int) -> dict[int, tuple[bytes, bytes]]:
+    return {x["bucket"]: (x["bits"], x["hot"]) for x in b.column("shared")[i].as_py() or []}
 
 
 def _segments(plan: SubstringPlan, n: int) -> object:
@@ -301,10 +327,9 @@ def _segments(plan: SubstringPlan, n: int) -> object:
         for b in batches:
             for i in range(b.num_rows):
                 batch = _unpack_row(b, i)
-                a = batch.anchors(plan)
-                runs, head, place = _candidates(a, _bits_of(b, i), n)
+                a, head, place = _candidates(batch.anchors(plan), _bits_of(b, i), n, plan)
                 least = np.full(len(head), NONE_ID)
-                np.minimum.at(least, place, batch.ids[a.doc[runs]])
+                np.minimum.at(least, place, batch.ids[a.doc])
                 bucket = bucket_of(a.m[head], n)
                 cut = np.searchsorted(bucket, np.arange(n + 1))
                 full = np.nonzero(np.diff(cut))[0]
@@ -479,10 +504,10 @@ def _owners(plan: SubstringPlan) -> object:
 
 # ---------------------------------------------------------------- pass 3: remove
 
-def covered(a: Anchors, runs: np.ndarray, place: np.ndarray, owners: np.ndarray, mixed: np.ndarray, count: np.ndarray, doc: np.ndarray, total: int, length: int) -> np.ndarray:
+def covered(a: Anchors, place: np.ndarray, owners: np.ndarray, mixed: np.ndarray, count: np.ndarray, doc: np.ndarray, total: int, length: int) -> np.ndarray:
     """Which bytes of a batch are covered by a string owned by a smaller document."""
     own = owners[place]
-    n = a.n[runs]
+    n = a.n
     value = np.repeat(own, n)
     if len(mixed):
         first = np.zeros(len(owners), np.int64)
@@ -491,7 +516,7 @@ def covered(a: Anchors, runs: np.ndarray, place: np.ndarray, owners: np.ndarray,
         is_odd = np.repeat(own == MIXED, n)
         value[is_odd] = gather(mixed, first[place[own == MIXED]], n[own == MIXED])
     hit = value < np.repeat(doc, n)
-    start = (np.arange(len(value)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(a.start[runs], n))[hit]
+    start = (np.arange(len(value)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(a.start, n))[hit]
     edge = np.zeros(total + 1, np.int32)
     np.add.at(edge, start, 1)
     np.add.at(edge, start + length, -1)
@@ -507,8 +532,7 @@ def _remove(plan: SubstringPlan, n: int, texts: bool) -> object:
         for b in batches:
             for i in range(b.num_rows):
                 batch = _unpack_row(b, i)
-                a = batch.anchors(plan)
-                runs, head, place = _candidates(a, _bits_of(b, i), n)
+                a, head, place = _candidates(batch.anchors(plan), _bits_of(b, i), n, plan)
                 owners, mixed = np.zeros(len(head), np.int64), []
                 got = {x["bucket"]: x["owners"] for x in b.column("told")[i].as_py() or []}
                 cut = np.searchsorted(bucket_of(a.m[head], n), np.arange(n + 1))
@@ -517,7 +541,7 @@ def _remove(plan: SubstringPlan, n: int, texts: bool) -> object:
                     own = int(cut[k + 1] - cut[k])
                     owners[cut[k] : cut[k + 1]] = told[:own]
                     mixed.append(told[own:])
-                gone = covered(a, runs, place, owners, np.concatenate(mixed) if mixed else np.zeros(0, np.int64), a.n[head], batch.ids[a.doc[runs]], len(batch.buf), plan.length)
+                gone = covered(a, place, owners, np.concatenate(mixed) if mixed else np.zeros(0, np.int64), a.n[head], batch.ids[a.doc], len(batch.buf), plan.length)
                 removed, spans, kept = [], [], []
                 for s, size in zip(batch.starts.tolist(), batch.sizes.tolist(), strict=True):
                     g = gone[s : s + size]
@@ -540,8 +564,8 @@ def dedup(docs: DataFrame, plan: SubstringPlan = SubstringPlan(), texts: bool =
     total = packed.agg(F.sum("bytes")).first()[0] or 0
     n = max(parts(spark), -(-total // plan.part_bytes))
     hashes = packed.mapInArrow(_hashes(plan, n), "bucket int, batch long, m binary, two binary")
-    bits = hashes.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(_shared_bits, "batch long, bucket int, bits binary")
-    shared = stage(bits.groupBy("batch").agg(F.collect_list(F.struct("bucket", "bits")).alias("shared")), "shared")  # a bit a minimizer of one batch
+    bits = hashes.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(_shared_bits(plan), "batch long, bucket int, bits binary, hot binary")
+    shared = stage(bits.groupBy("batch").agg(F.collect_list(F.struct("bucket", "bits", "hot")).alias("shared")), "shared")  # a bit a minimizer of one batch
     joined = packed.join(shared.withColumnRenamed("batch", "b1"), F.col("batch") == F.col("b1"), "left").drop("b1")
     segments = joined.mapInArrow(_segments(plan, n), "bucket int, batch long, n long, body binary")
     owners = segments.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(_owners(plan), "batch long, bucket int, owners binary")

@@ -54,7 +54,8 @@ def brute_repeats(docs, length):
     return out
 
 
-def test_substrings_match_brute_force(spark, edge):
+@pytest.mark.parametrize("hot", [4096, 2])
+def test_substrings_match_brute_force(spark, edge, hot):
     rng = random.Random(4)
     words = ["alpha", "beta", "gamma", "delta", "eps", "zeta", "eta"]
     passage = " ".join(rng.choice(words) for _ in range(30))
@@ -62,7 +63,7 @@ def test_substrings_match_brute_force(spark, edge):
     for i in range(60):
         own = " ".join(rng.choice(words) + str(rng.randrange(9)) for _ in range(rng.randrange(0, 60)))
         docs.append((i % 50 + 10, own + (passage[rng.randrange(40) :] if i % 3 == 0 else "") + own[:20]))
-    plan = suffix_dedup.SubstringPlan(batch_bytes=4000, shard_symbols=500, merge_symbols=3000)
+    plan = suffix_dedup.SubstringPlan(batch_bytes=4000, shard_symbols=500, merge_symbols=3000, hot_batches=hot)
     got = suffix_dedup.dedup(spark.createDataFrame(docs, "doc_id long, text string"), plan)
     assert Counter(map(tuple, got.collect())) == Counter(brute_repeats(docs, 50))
 
