@@ -256,13 +256,14 @@ class NearCopies:
     with ``plain`` exact bits beside it (add to ``plain`` and ``tables`` as the
     corpus grows). ``far`` is the most differing bits of the 256-bit shingle
     fingerprint: a similarity of 0.8 is a cosine of 0.889, an angle of 0.151 of a
-    half turn, 39 of 256 bits, and six more for the spread of the estimate.
+    half turn, 39 bits with a spread of 6, so two spreads more lose one pair in 40
+    at that very similarity, and pairs from about 0.7 on are linked, too.
     """
 
     width: int = 5
     tables: int = 10
     plain: int = 10
-    far: int = 45
+    far: int = 50
     dense: int = 64
 
 
