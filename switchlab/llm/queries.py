@@ -88,17 +88,29 @@ ORACLES = {
         r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS n FROM s)
         SELECT query_id, CAST(n AS INTEGER) AS rank, vec_id, score FROM r WHERE n <= 5""",
     "op3_suffix_dedup": """
-        WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
-        w AS (SELECT doc_id, i, substr(h, 2 * i - 1, 100) AS s FROM (SELECT doc_id, h, unnest(range(1, length(h) // 2 - 48)) AS i FROM d WHERE length(h) >= 100)),
+        WITH d AS (SELECT doc_id, encode(coalesce(text, '')) AS b, octet_length(encode(coalesce(text, ''))) AS n FROM documents),
+        w AS (SELECT doc_id, i, b[i:i + 49] AS s FROM (SELECT doc_id, b, unnest(range(1, n - 48)) AS i FROM d WHERE n >= 50)),
         m AS (SELECT s, min(doc_id) AS least FROM w GROUP BY s HAVING min(doc_id) < max(doc_id)),
         hit AS (SELECT w.doc_id, w.i FROM w JOIN m USING (s) WHERE m.least < w.doc_id),
         gap AS (SELECT doc_id, i, i - lag(i) OVER (PARTITION BY doc_id ORDER BY i) AS step FROM hit),
-        spans AS (SELECT doc_id, min(i) AS a, max(i) + 49 AS b FROM (SELECT *, sum(CASE WHEN step <= 50 THEN 0 ELSE 1 END) OVER (PARTITION BY doc_id ORDER BY i) AS g FROM gap) GROUP BY doc_id, g),
-        cut AS (SELECT doc_id, a, b, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a), 0) AS before FROM spans),
-        kept AS (SELECT c.doc_id, string_agg(substr(h, 2 * before + 1, 2 * (a - before - 1)), '' ORDER BY a) AS h, sum(b - a + 1) AS gone, count(*) AS n, max(b) AS last FROM cut c JOIN d USING (doc_id) GROUP BY c.doc_id)
-        SELECT d.doc_id, CAST(length(d.h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(gone, 0) AS BIGINT) AS n_removed, CAST(coalesce(n, 0) AS BIGINT) AS n_spans,
-               sha256(unhex(CASE WHEN gone IS NULL THEN d.h ELSE kept.h || substr(d.h, 2 * last + 1) END)) AS kept_sha256
+        spans AS (SELECT doc_id, min(i) AS a, max(i) + 49 AS z FROM (SELECT *, sum(CASE WHEN step <= 50 THEN 0 ELSE 1 END) OVER (PARTITION BY doc_id ORDER BY i) AS g FROM gap) GROUP BY doc_id, g),
+        cut AS (SELECT doc_id, a, z, coalesce(lag(z) OVER (PARTITION BY doc_id ORDER BY a), 0) AS before FROM spans),
+        kept AS (SELECT c.doc_id, string_agg(CASE WHEN a - before > 1 THEN hex(b[before + 1:a - 1]) ELSE '' END, '' ORDER BY a) AS h, sum(z - a + 1) AS gone, count(*) AS k, max(z) AS last FROM cut c JOIN d USING (doc_id) GROUP BY c.doc_id)
+        SELECT d.doc_id, CAST(n AS BIGINT) AS n_bytes, CAST(coalesce(gone, 0) AS BIGINT) AS n_removed, CAST(coalesce(k, 0) AS BIGINT) AS n_spans,
+               sha256(CASE WHEN gone IS NULL THEN b ELSE unhex(kept.h || CASE WHEN last < n THEN hex(b[last + 1:n]) ELSE '' END) END) AS kept_sha256
         FROM d LEFT JOIN kept USING (doc_id)""",
+    "op9_quality_rules": r"""
+        WITH d AS (SELECT row_number() OVER () AS k, doc_id, source, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+        win AS (SELECT k, i, w[i:i + 4] AS v FROM (SELECT k, w, unnest(range(1, len(w) - 3)) AS i FROM d WHERE len(w) > 5)),
+        rep AS (SELECT k, count(DISTINCT p) AS n FROM (SELECT k, unnest(range(i, i + 5)) AS p FROM win JOIN (SELECT k, v FROM win GROUP BY k, v HAVING count(*) > 1) USING (k, v)) GROUP BY k),
+        line AS (SELECT k, source, array_to_string(v, ' ') AS l, len(v) AS n FROM (SELECT k, source, regexp_extract_all(translate(unnest(string_split(t, chr(10))), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS v FROM d) WHERE len(v) > 0),
+        often AS (SELECT a.source, l FROM (SELECT source, l, count(DISTINCT k) AS n FROM line GROUP BY source, l) a JOIN (SELECT source, count(*) AS h FROM d GROUP BY source) b ON a.source IS NOT DISTINCT FROM b.source WHERE n > 25 AND n > h * 0.05),
+        gone AS (SELECT k, sum(n) AS n FROM line JOIN often o ON line.source IS NOT DISTINCT FROM o.source AND line.l = o.l GROUP BY k),
+        s AS (SELECT d.k, doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(length(regexp_replace(t, '[\x20\x09-\x0D]', '', 'g')) AS BIGINT) AS word_chars, CAST(length(regexp_replace(t, '[^#*$%&|<>]', '', 'g')) AS BIGINT) AS n_symbols,
+               CAST(len(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]'))) - len(list_distinct(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')))) AS BIGINT) AS n_dup_lines,
+               CAST(coalesce(rep.n, 0) AS BIGINT) AS n_repeat_words, len(w) - coalesce(gone.n, 0) AS own FROM d LEFT JOIN rep ON rep.k = d.k LEFT JOIN gone ON gone.k = d.k)
+        SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed,
+               NOT (n_words < 10 OR 100 * n_repeat_words > 20 * n_words) AND own >= 10 AND own >= n_words * 0.25 AS kept FROM s""",
 }
 
 
