@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from switchlab.functions.labels import INDEX, LABELS
+from switchlab.functions.labels import LABELS
 from switchlab.session import staged
 
 from . import features as feats
@@ -295,7 +295,7 @@ def _gradient(shared, block: int) -> object:  # noqa: ANN001
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keep, w, a = shared.value
-        total, value = None, 0.0
+        total = None
         for b in batches:
             v, g, p = loss_and_gradient(sequences(b, keep), w, a)
             flat = np.concatenate([[v], p.ravel(), g.ravel()])
@@ -303,7 +303,6 @@ def _gradient(shared, block: int) -> object:  # noqa: ANN001
         if total is not None:
             starts = range(0, len(total), block)
             yield pa.RecordBatch.from_arrays([pa.array(range(len(starts)), pa.int32()), pa.array([total[s : s + block].tobytes() for s in starts], pa.binary())], schema=kinds)
-        del value
 
     return run
 
@@ -402,4 +401,4 @@ def count_weights(tokens: DataFrame, alpha: float = 1.0) -> tuple[DataFrame, Dat
     return words, moves
 
 
-__all__ = ["CRFConfig", "CRFModel", "INDEX", "Sequences", "count_weights", "fit", "fit_local", "load_model"]
+__all__ = ["CRFConfig", "CRFModel", "Sequences", "count_weights", "fit", "fit_local", "load_model"]

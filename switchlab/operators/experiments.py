@@ -19,8 +19,6 @@ from pyspark.sql import functions as F
 
 from switchlab.functions.labels import LABELS
 from switchlab.functions.text import EMOTICON, EMOTICON_MARK, hash_bucket
-from switchlab.sources import lexicon as lex
-
 from . import annotate, crf, nn
 from . import features as feats
 from .embed import SubwordSkipGram, training_mix
@@ -233,4 +231,4 @@ def with_halves(superset: DataFrame, half: DataFrame) -> DataFrame:
     return superset.join(h, (F.col("corpus") == F.col("hc")) & (F.col("post_id") == F.col("hp")), "left").withColumn("half", F.col("hp").isNotNull()).drop("hc", "hp")
 
 
-__all__ = ["Sample", "cells", "encoded_superset", "lex", "sample_posts", "scores", "train_cells", "weighted"]
+__all__ = ["Sample", "cells", "encoded_superset", "sample_posts", "scores", "train_cells", "weighted"]

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from switchlab.operators import metrics, surround, stats
+from switchlab.operators import metrics, surround
 from switchlab.session import shared_root
 from switchlab.sources import conll, lexicon, posts
 from switchlab.streaming import live
@@ -47,7 +47,6 @@ def conll_roundtrip(spark: SparkSession, d: str) -> DataFrame:
 
 
 add("conll_roundtrip", conll_roundtrip, T + " SELECT gold, count(*)::bigint AS n, count(DISTINCT corpus || post_id)::bigint AS posts FROM pairs WHERE split = 'test' GROUP BY gold")
-SRC = T + ", dsrc AS (SELECT 1)"
 
 
 def tagged_documents(spark: SparkSession, d: str) -> DataFrame:
@@ -100,5 +99,3 @@ add("stream_user_switch_rate", lambda s, d: live.user_switch_rate(s, d), f"WITH
 add("stream_dedup", lambda s, d: live.live_dedup(s, d), f"WITH {ARR} SELECT user_id, count(DISTINCT md5(text))::bigint AS n FROM arr GROUP BY user_id")
 add("stream_label", lambda s, d: live.live_labels(s, d, lexicon.by_form(lexicon.lexicon(s, d))), f"WITH {ARR}, {LEX} SELECT event_id, lower(regexp_extract(text, '^[\\p{{L}}]+')) AS first, coalesce(en > 0, false) AS english FROM arr LEFT JOIN lexf ON lexf.form = lower(regexp_extract(text, '^[\\p{{L}}]+'))")
 add("metrics_by_day", lambda s, d: rounded(ntz(surround.metrics_by_day(live.arrivals(s, d, stream=False)), "day")), f"WITH {ARR}, c AS (SELECT date_trunc('day', ts)::timestamp AS day, tag, count(*) AS n FROM arr GROUP BY ALL)" + MW.replace("window_start", "day"))
-
-_ = stats

@@ -6,7 +6,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from switchlab.functions import switching, text
-from switchlab.functions.labels import LANGUAGES
 from switchlab.operators import annotate, baseline, clean, evaluate, features, metrics, stats
 from switchlab.sources import fixture, lexicon, posts
 
@@ -396,5 +395,3 @@ def tag_sql(lang: str) -> str:
 UNI = "CASE {x} " + " ".join(f"WHEN '{a}' THEN '{b}'" for a, b in lexicon.UNIVERSAL.items()) + " END"
 add("feat_pos", lambda s, d: gold(s, d).select("corpus", "post_id", "pos", *[lexicon.pos_tag(F.col("tok"), x).alias(f"pos_{x}") for x in ("en", "es", "de")]), T + " SELECT corpus, post_id, pos, " + ", ".join(f"{tag_sql(x)} AS pos_{x}" for x in ("en", "es", "de")) + " FROM pairs")
 add("feat_upos", lambda s, d: gold(s, d).select("corpus", "post_id", "pos", *[lexicon.universal(lexicon.pos_tag(F.col("tok"), x)).alias(f"upos_{x}") for x in ("en", "es", "de")]), T + ", tg AS (SELECT corpus, post_id, pos, " + ", ".join(f"{tag_sql(x)} AS t_{x}" for x in ("en", "es", "de")) + " FROM pairs) SELECT corpus, post_id, pos, " + ", ".join(UNI.format(x=f"t_{x}") + f" AS upos_{x}" for x in ("en", "es", "de")) + " FROM tg")
-
-_ = LANGUAGES

@@ -5,14 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from switchlab.functions.labels import LABELS
 from switchlab.functions.text import hash_bucket
-from switchlab.operators import annotate, baseline, crf, embed, evaluate, features, project, stats
+from switchlab.operators import annotate, baseline, crf, embed, evaluate, features, project
 from switchlab.operators import experiments as X
 from switchlab.session import kept
 from switchlab.sources import lexicon, posts
 
-from .corpus import BP, CLASS, CONF, HALF, L3, P1, T, base_pred, gold, gold_all, halve
+from .corpus import CLASS, HALF, T, base_pred, gold, gold_all, halve
 from .registry import add, rounded
 
 S = X.Sample()
@@ -301,5 +300,3 @@ def pca_words(spark: SparkSession, d: str) -> DataFrame:
 
 add("pca_words", pca_words)
 add("w_fig5", pca_words)
-
-_ = (LABELS, L3, BP, CONF, P1, stats)
