@@ -96,7 +96,7 @@ def only(df: DataFrame, columns: Iterable[str]) -> DataFrame:
     return df.select(*[F.col(f"`{c}`") for c in columns])
 
 
-def component_labels(nodes_in_links: DataFrame, links: DataFrame, max_rounds: int = 60) -> DataFrame:
+def component_labels(links: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Smallest node reachable over undirected ``links(a, b)``; returns ``(node, root)`` for linked nodes.
 
     Each round takes the smallest label among neighbours and then follows the

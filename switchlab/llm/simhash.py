@@ -239,7 +239,7 @@ def link_fingerprints(docs: DataFrame, width: int = 3, most: int = 2, dense: int
     keys = own.select("fp").mapInArrow(_fuzzy_64, "key long, fp long")
     links = keys.repartition(parts(spark), "key").sortWithinPartitions("key").mapInArrow(_bucket_links(most, dense), "a long, b long").distinct()
     links = stage(links, "near")
-    roots = component_labels(own, links)
+    roots = component_labels(links)
     first = roots.join(own, roots.node == own.fp).groupBy("root").agg(F.min("first").alias("component"))
     classes = stage(roots.join(first, "root").select("node", "component"), "classes")
     known = own.join(classes, own.fp == classes.node, "left").select(F.col("fp").alias("f"), F.coalesce("component", "first").alias("component_id"))
@@ -384,7 +384,7 @@ def near_copies(docs: DataFrame, p: NearCopies = NearCopies()) -> DataFrame:
     each = heads.filter("size > 0").select("row", "fp", F.explode("keys").alias("key"))
     links = each.repartition(parts(spark), "key").sortWithinPartitions("key").mapInArrow(_copies_links(p), "a long, b long").distinct()
     links = stage(links, "near")
-    roots = component_labels(best, links)
+    roots = component_labels(links)
     ranked = best.join(roots, best.row == roots.node, "left").select("row", F.coalesce("root", "row").alias("root"), F.struct("none", "id", "row").alias("o"))
     keep = stage(ranked.groupBy("root").agg(F.min("o").alias("o")).select(F.col("o.row").alias("__keep")), "keep")
     drop(prints, links)
