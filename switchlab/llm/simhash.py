@@ -12,10 +12,9 @@ bits or less share a vector at one bit or less from both, so they share a key.
 the following segment has two errors or less, so the pair (exact segment, fuzzy
 key of the next) is shared. Join on it, verify, and label components.
 
-``near_copies`` (similarity of word shingles): long fingerprints. Segments of a
-word-level fingerprint give pairs of fuzzy keys, the long shingle fingerprint
-verifies: the share of differing bits estimates the angle between the shingle
-multisets.
+``near_copies`` (similarity of sets of word shingles): exact. Sets at the
+similarity share a shingle of their prefixes in a common order (rare ones
+first), and each pair that meets is verified on the whole sets.
 
 Scale: equal fingerprints are one row before the join; a bucket gives the links
 of a spanning forest, not its pairs; hot buckets above ``dense`` rows look up
@@ -29,13 +28,15 @@ rows of one class; an empty table gives no row.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import cache
+from functools import cache, reduce
 
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -250,62 +251,89 @@ def link_fingerprints(docs: DataFrame, width: int = 3, most: int = 2, dense: int
 
 @dataclass(frozen=True)
 class NearCopies:
-    """Five-word shingles, similarity of 0.8 or more by default.
-
-    Each of ``tables`` keys is a fuzzy key of 23 bits of a word-level fingerprint
-    with ``plain`` exact bits beside it (add to ``plain`` and ``tables`` as the
-    corpus grows). ``far`` is the most differing bits of the 256-bit shingle
-    fingerprint: a similarity of 0.8 is a cosine of 0.889, an angle of 0.151 of a
-    half turn, 39 bits with a spread of 6, so two spreads more lose one pair in 40
-    at that very similarity, and pairs from about 0.7 on are linked, too.
+    """Sets of five-word shingles, Jaccard similarity of 0.8 or more by default.
+
+    ``slots`` counters tell the common shingles (for the order of the prefixes
+    only), buckets above ``dense`` rows are linked in two rounds with ``leaders``.
     """
 
     width: int = 5
-    tables: int = 10
-    plain: int = 10
-    far: int = 50
+    alike: float = 0.8
+    slots: int = 1 << 20
     dense: int = 64
+    leaders: int = 4
 
 
-def wide_print(hashes: np.ndarray, lanes: int) -> np.ndarray:
-    """``lanes`` 64-bit words of fingerprint from one 64-bit hash a shingle, remixed for each lane."""
-    out = np.zeros(lanes, np.uint64)
-    h = hashes.copy()
-    for lane in range(lanes):
-        out[lane] = fingerprint(h)
-        h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
-        h = (h ^ (h >> np.uint64(32))) * np.uint64(0x94D049BB133111EB) + np.uint64(lane + 1)
-        h ^= h >> np.uint64(31)
-    return out
+_ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
+
+
+def shingle_set(text: str | None, width: int) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the shingles of a text."""
+    words = words_of(text)
+    if not words:
+        return np.empty(0, np.uint64)
+    w = np.fromiter((_digest(x, 42) for x in words), np.uint64, len(words))
+    n = max(1, len(w) - width + 1)
+    h = np.zeros(n, np.uint64)
+    for i in range(min(width, len(w))):
+        h = h * _ODD[0] + w[i : i + n]
+    h = (h ^ (h >> np.uint64(30))) * _ODD[1]
+    h = (h ^ (h >> np.uint64(27))) * _ODD[2]
+    return np.unique(h ^ (h >> np.uint64(31)))
+
+
+def prefix(h: np.ndarray, often: np.ndarray, alike: float) -> np.ndarray:
+    """The first hashes of a set in the order (count, hash): two sets of similarity ``alike`` or more share one of theirs.
+
+    They share ``alike`` of either set at least, so not all of the shared hashes
+    can come after the first ``n - ceil(alike * n) + 1`` of a common order.
+    """
+    most = len(h) - math.ceil(alike * len(h) - 1e-9) + 1
+    return h[np.argsort(often[h % np.uint64(len(often))], kind="stable")[:most]] if len(h) else h
 
 
-def _copies_keys(p: NearCopies) -> object:
-    kinds = pa.schema([("row", pa.int64()), ("size", pa.int32()), ("fp", pa.binary()), ("keys", pa.list_(pa.int64()))])
-    span = 23 + p.plain
-    lanes = -(-span * p.tables // 64)
+def similarity(a: np.ndarray, b: np.ndarray) -> float:
+    """Jaccard similarity of two sorted sets."""
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both / (len(a) + len(b) - both) if len(a) + len(b) else 1.0
+
+
+def _copies_sets(p: NearCopies) -> object:
+    """A row a text with size and digest of its set, and rows without number: counters of a task's common shingles."""
+    kinds = pa.schema([("row", pa.int64()), ("size", pa.int32()), ("fp", pa.binary()), ("slot", pa.int32()), ("n", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen = np.zeros(p.slots, np.int64)
         for b in batches:
             for k in range(0, b.num_rows, 512):
-                piece, sizes, prints, names = b.slice(k, 512), [], [], []
+                piece, sizes, digests = b.slice(k, 512), [], []
                 for text in piece.column("text").to_pylist():
-                    words = words_of(text)
-                    sh = shingles(words, p.width)
-                    prints.append(wide_print(np.fromiter((_digest(s, 42) for s in sh), np.uint64, len(sh)), 4).tobytes())
-                    forms = set(words)
-                    names.append(wide_print(np.fromiter((_digest(w, 7) for w in forms), np.uint64, len(forms)), lanes))
-                    sizes.append(len(words))
-                bits = np.unpackbits(np.stack(names).astype("<u8").view(np.uint8), axis=1, bitorder="little").astype(np.int64)
-                rows, keys = [], []
-                for t in range(p.tables):
-                    own = bits[:, span * t : span * (t + 1)]
-                    row, key = segment_keys(own[:, :23] @ (1 << np.arange(23)))
-                    rows.append(row)
-                    keys.append(((np.int64(t) << p.plain | (own[:, 23:] @ (1 << np.arange(p.plain)))[row]) << 12) | key)
-                row, key = np.concatenate(rows), np.concatenate(keys)
-                ends = np.cumsum(np.bincount(row, minlength=len(sizes)))
-                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(key[np.argsort(row, kind="stable")]))
-                yield pa.RecordBatch.from_arrays([piece.column("row"), pa.array(sizes, pa.int32()), pa.array(prints, pa.binary()), lists], schema=kinds)
+                    h = shingle_set(text, p.width)
+                    np.add.at(seen, (h % np.uint64(p.slots)).astype(np.int64), 1)
+                    sizes.append(len(h))
+                    digests.append(xxhash.xxh128_digest(h.astype("<u8").tobytes()))
+                none = pa.nulls(len(sizes))
+                yield pa.RecordBatch.from_arrays([piece.column("row"), pa.array(sizes, pa.int32()), pa.array(digests, pa.binary()), none.cast(pa.int32()), none.cast(pa.int64())], schema=kinds)
+        mean = seen.mean()
+        at = np.nonzero(seen > mean + 4 * mean**0.5 + 3)[0]
+        none = pa.nulls(len(at))
+        yield pa.RecordBatch.from_arrays([none.cast(pa.int64()), none.cast(pa.int32()), none.cast(pa.binary()), pa.array(at.astype(np.int32)), pa.array(seen[at])], schema=kinds)
+
+    return run
+
+
+def _copies_keys(p: NearCopies, often: Broadcast) -> object:
+    kinds = pa.schema([("row", pa.int64()), ("size", pa.int32()), ("keys", pa.list_(pa.int64()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for k in range(0, b.num_rows, 512):
+                piece = b.slice(k, 512)
+                sets = [shingle_set(t, p.width) for t in piece.column("text").to_pylist()]
+                keys = [prefix(h, often.value, p.alike).view(np.int64) for h in sets]
+                ends = np.cumsum([0, *map(len, keys)]).astype(np.int32)
+                lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(keys)))
+                yield pa.RecordBatch.from_arrays([piece.column("row"), pa.array([len(h) for h in sets], pa.int32()), lists], schema=kinds)
 
     return run
 
@@ -345,47 +373,151 @@ def _far_links(f: np.ndarray, far: int, dense: int) -> tuple[np.ndarray, np.ndar
     return _forest(n, np.concatenate(a), np.concatenate(b))
 
 
-def _copies_links(p: NearCopies) -> object:
-    kinds = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+def _close(a: np.ndarray, b: np.ndarray, alike: float) -> np.ndarray:
+    """Whether the sizes allow the similarity."""
+    return np.minimum(a, b) >= alike * np.maximum(a, b) - 1e-9
+
+
+def _copies_pairs(p: NearCopies) -> object:
+    """Pairs of rows (a, b) to verify from rows with one key.
+
+    All pairs of a small bucket. Of a large one, the pairs with its ``leaders``
+    (the same rows in the buckets of one group), and its rows once more with
+    ``key`` for the second round.
+    """
+    kinds = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("star", pa.bool_()), ("key", pa.int64()), ("size", pa.int32())])
+
+    def some(a: np.ndarray, b: np.ndarray, star: bool) -> pa.RecordBatch:
+        none = pa.nulls(len(a))
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.full(len(a), star)), none.cast(pa.int64()), none.cast(pa.int32())], schema=kinds)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in runs(batches):
-            key, row = np.asarray(t.column("key")), np.asarray(t.column("row"))
-            fp = np.frombuffer(b"".join(t.column("fp").to_pylist()), "<u8").reshape(-1, 4)
+            key, row, size = (np.asarray(t.column(c)) for c in ("key", "row", "size"))
             at = np.nonzero(np.concatenate([[True], key[1:] != key[:-1]]))[0]
             n = np.diff(np.append(at, len(key)))
-            two = at[n == 2]
-            hit = two[np.bitwise_count(fp[two] ^ fp[two + 1]).sum(axis=1) <= p.far]
-            a, b = [row[hit]], [row[hit + 1]]
-            for s, m in zip(at[n > 2], n[n > 2], strict=True):
-                i, j = _far_links(fp[s : s + m], p.far, p.dense)
-                a.append(row[s + i])
-                b.append(row[s + j])
-            x, y = np.concatenate(a), np.concatenate(b)
-            if len(x):
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, y)), pa.array(np.maximum(x, y))], schema=kinds)
+            for m in range(2, p.dense + 1):  # buckets of one size: compared all at once
+                i, j = np.triu_indices(m, 1)
+                for own in np.array_split(at[n == m], max(1, int((n == m).sum()) * len(i) >> 20)):
+                    x, y = (own[:, None] + i).ravel(), (own[:, None] + j).ravel()
+                    ok = _close(size[x], size[y], p.alike)
+                    x, y = row[x[ok]], row[y[ok]]
+                    if len(x):
+                        yield some(np.minimum(x, y), np.maximum(x, y), False)
+            for s, m in zip(at[n > p.dense], n[n > p.dense], strict=True):
+                own, sizes = row[s : s + m], size[s : s + m]
+                for i in np.argsort((own.view(np.uint64) + np.uint64(1)) * _ODD[1])[: p.leaders]:
+                    ok = _close(sizes, sizes[i], p.alike) & (own != own[i])
+                    yield some(own[ok], np.full(ok.sum(), own[i]), True)
+                none = pa.nulls(int(m))
+                yield pa.RecordBatch.from_arrays([pa.array(own), none.cast(pa.int64()), none.cast(pa.bool_()), pa.array(key[s : s + m]), pa.array(sizes)], schema=kinds)
 
     return run
 
 
+def _apart_pairs(p: NearCopies) -> object:
+    """Pairs of a large bucket that the first round left in different components; ``b`` is outside the largest."""
+    kinds = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in runs(batches):
+            key, row, size, root = (np.asarray(t.column(c)) for c in ("key", "row", "size", "root"))
+            at = np.nonzero(np.concatenate([[True], key[1:] != key[:-1]]))[0]
+            for s, e in zip(at, np.append(at[1:], len(key)), strict=True):
+                own, sizes = row[s:e], size[s:e]
+                roots, place, n = np.unique(root[s:e], return_inverse=True, return_counts=True)
+                rest = place != n.argmax()
+                for i in np.nonzero(rest)[0]:
+                    ok = (place != place[i]) & _close(sizes, sizes[i], p.alike) & (~rest | (own < own[i]))
+                    if ok.any():
+                        yield pa.RecordBatch.from_arrays([pa.array(own[ok]), pa.array(np.full(ok.sum(), own[i]))], schema=kinds)
+
+    return run
+
+
+def _set_rows(width: int) -> object:
+    kinds = pa.schema([("row", pa.int64()), ("h", pa.binary())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for k in range(0, b.num_rows, 512):
+                piece = b.slice(k, 512)
+                sets = [shingle_set(t, width).astype("<u8").tobytes() for t in piece.column("text").to_pylist()]
+                yield pa.RecordBatch.from_arrays([piece.column("row"), pa.array(sets, pa.binary())], schema=kinds)
+
+    return run
+
+
+def _alike(alike: float) -> object:
+    kinds = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            hit = [similarity(np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")) >= alike - 1e-9 for x, y in zip(b.column("ha"), b.column("hb"), strict=True) for x, y in [(x.as_buffer(), y.as_buffer())]]
+            own = b.filter(pa.array(hit, pa.bool_()))
+            yield pa.RecordBatch.from_arrays([own.column("a"), own.column("b")], schema=kinds)
+
+    return run
+
+
+def _verified(pairs: DataFrame, texts: DataFrame, p: NearCopies, star: bool) -> DataFrame:
+    """The pairs whose sets are alike; ``star``: the few rows ``b`` have many pairs, so copies of their sets are dealt out."""
+    n = parts(pairs.sparkSession) if star else 1
+    ends = pairs.select(F.col("a").alias("r")).union(pairs.select("b")).distinct()
+    sets = stage(texts.join(ends, F.col("row") == F.col("r"), "left_semi").mapInArrow(_set_rows(p.width), "row long, h binary"), "sets")
+    left = pairs.withColumn("s", F.pmod(F.xxhash64("a"), F.lit(n)).cast("int")).join(sets.select(F.col("row").alias("a"), F.col("h").alias("ha")), "a")
+    lead = sets.join(pairs.select(F.col("b").alias("r")).distinct(), F.col("row") == F.col("r"), "left_semi")
+    lead = lead.select(F.col("row").alias("b"), F.col("h").alias("hb"), F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("s"))
+    out = stage(left.join(lead, ["b", "s"]).select("a", "b", "ha", "hb").mapInArrow(_alike(p.alike), "a long, b long"), "alike")
+    drop(sets)
+    return out
+
+
+def near_links(heads: DataFrame, texts: DataFrame, p: NearCopies) -> DataFrame:
+    """Links (a, b), all verified, that join what is alike among ``heads`` (row, size, keys) into components."""
+    n = parts(heads.sparkSession)
+    each = heads.select("row", "size", F.explode("keys").alias("key"))
+    met = stage(each.repartition(n, "key").sortWithinPartitions("key").mapInArrow(_copies_pairs(p), "a long, b long, star boolean, key long, size int"), "met")
+    some = [stage(met.filter("key IS NULL AND star = " + kind).select("a", "b").distinct(), "pairs") for kind in ("false", "true")]
+    links = [_verified(some[0], texts, p, False)]
+    if not some[1].isEmpty():
+        links.append(_verified(some[1], texts, p, True))
+        first = links[0].union(links[1])
+        roots = component_labels(first)
+        left = met.filter("key IS NOT NULL").select("key", F.col("a").alias("row"), "size").join(roots, F.col("row") == F.col("node"), "left")
+        left = left.select("key", "row", "size", F.coalesce("root", "row").alias("root"))
+        apart = left.repartition(n, "key").sortWithinPartitions("key").mapInArrow(_apart_pairs(p), "a long, b long").distinct()
+        # pairs of the first round are settled
+        apart = stage(apart.join(some[1], ["a", "b"], "left_anti"), "pairs")
+        links.append(_verified(apart, texts, p, True))
+        some.append(apart)
+    drop(met, *some)
+    return reduce(DataFrame.union, links)
+
+
 def near_copies(docs: DataFrame, p: NearCopies = NearCopies()) -> DataFrame:
     """All columns of the first row (smallest doc_id, then row) of each group of near copies.
 
-    Equal fingerprints of equal length are one class first, so a group of exact
-    copies is one row in every bucket.
+    Equal sets of shingles are one class first, so a group of exact copies is
+    one row in every bucket.
     """
     spark, cols = docs.sparkSession, docs.columns
     numbered = stage(docs.select(*[F.col(f"`{c}`") for c in cols], F.monotonically_increasing_id().alias("__row")), "numbered")
-    prints = stage(numbered.select(F.col("__row").alias("row"), "text").mapInArrow(_copies_keys(p), "row long, size int, fp binary, keys array<long>"), "prints")
+    texts = numbered.select(F.col("__row").alias("row"), "text")
+    seen = stage(texts.mapInArrow(_copies_sets(p), "row long, size int, fp binary, slot int, n long"), "sets-seen")
+    often = np.zeros(p.slots, np.int64)
+    for r in seen.filter("row IS NULL").groupBy("slot").agg(F.sum("n").alias("n")).toLocalIterator():  # ``slots`` rows at most
+        often[r["slot"]] = r["n"]
+    shared = spark.sparkContext.broadcast(np.minimum(often, (1 << 31) - 1).astype(np.int32))
+    prints = seen.filter("row IS NOT NULL").select("row", "fp", "size")
     ids = numbered.select(F.col("__row").alias("row"), F.col("doc_id").cast("long").alias("id"))
     order = F.struct(F.col("id").isNull().alias("none"), F.col("id").alias("id"), F.col("row").alias("row"))
-    best = stage(prints.select("row", "fp", "size").join(ids, "row").groupBy("fp", "size").agg(F.min(order).alias("o")).select("o.row", F.col("o.id").alias("id"), F.col("o.none").alias("none")), "best")
-    heads = prints.join(best.select(F.col("row").alias("r")), F.col("row") == F.col("r"), "left_semi")
-    each = heads.filter("size > 0").select("row", "fp", F.explode("keys").alias("key"))
-    links = each.repartition(parts(spark), "key").sortWithinPartitions("key").mapInArrow(_copies_links(p), "a long, b long").distinct()
-    links = stage(links, "near")
+    best = stage(prints.join(ids, "row").groupBy("fp", "size").agg(F.min(order).alias("o")).select("o.row", F.col("o.id").alias("id"), F.col("o.none").alias("none")), "best")
+    keys = texts.mapInArrow(_copies_keys(p, shared), "row long, size int, keys array<long>")
+    heads = keys.join(best.select(F.col("row").alias("r")), F.col("row") == F.col("r"), "left_semi")
+    links = near_links(heads, texts, p)
     roots = component_labels(links)
     ranked = best.join(roots, best.row == roots.node, "left").select("row", F.coalesce("root", "row").alias("root"), F.struct("none", "id", "row").alias("o"))
     keep = stage(ranked.groupBy("root").agg(F.min("o").alias("o")).select(F.col("o.row").alias("__keep")), "keep")
-    drop(prints, links)
+    drop(seen)
     return numbered.join(keep, F.col("__row") == F.col("__keep"), "left_semi").select(*[F.col(f"`{c}`") for c in cols])

@@ -208,6 +208,48 @@ def test_near_copies_keep_one_of_a_group(spark):
     assert got == set(range(20)) | {300}
 
 
+def five_words(text):
+    w = text.lower().split()
+    return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+
+
+def block_edit(rng, words, gone):
+    """``words`` with a block of ``gone`` words replaced by others."""
+    at = rng.randrange(len(words) - gone)
+    return words[:at] + [f"n{rng.randrange(10**9)}" for _ in range(gone)] + words[at + gone :]
+
+
+def jaccard(a, b):
+    return len(five_words(a) & five_words(b)) / len(five_words(a) | five_words(b))
+
+
+def test_near_copies_catch_block_edits(spark):
+    rng = random.Random(18)
+    docs, want = [], set()
+    for i in range(60):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(200)]
+        other = block_edit(rng, base, 10 + i % 8)
+        assert jaccard(" ".join(base), " ".join(other)) >= 0.8
+        docs += [(2 * i, " ".join(base)), (2 * i + 1, " ".join(other))]
+        want.add(2 * i)
+    got = {r["doc_id"] for r in simhash.near_copies(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == want
+
+
+def test_large_buckets_of_near_copies_match_brute_force(spark):
+    rng = random.Random(19)
+    base = [[f"b{k}x{i}" for i in range(60)] for k in range(3)]
+    docs = [(i, " ".join(block_edit(rng, base[i % 3][:], rng.randrange(1, 16)))) for i in range(150)]
+    root = list(range(len(docs)))
+    for i in range(len(docs)):
+        for j in range(i):
+            if root[i] != root[j] and jaccard(docs[i][1], docs[j][1]) >= 0.8:
+                root = [root[j] if r == root[i] else r for r in root]
+    plan = simhash.NearCopies(dense=4, leaders=1)
+    got = {r["doc_id"] for r in simhash.near_copies(spark.createDataFrame(docs, "doc_id long, text string"), plan).collect()}
+    assert got == {min(i for i, r in enumerate(root) if r == k) for k in set(root)}
+
+
 def brute_rules(text):
     text = text or ""
     import re
