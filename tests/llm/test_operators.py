@@ -250,6 +250,18 @@ def test_large_buckets_of_near_copies_match_brute_force(spark):
     assert got == {min(i for i, r in enumerate(root) if r == k) for k in set(root)}
 
 
+def test_documents_below_the_similarity_stay(spark):
+    rng = random.Random(20)
+    docs = []
+    for i in range(60):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(200)]
+        other = block_edit(rng, base, 22 + i % 12)
+        assert 0.65 < jaccard(" ".join(base), " ".join(other)) < 0.8
+        docs += [(2 * i, " ".join(base)), (2 * i + 1, " ".join(other))]
+    docs += [(1000, "five words and some more to come here"), (1001, "to come here five words and some more")]
+    assert simhash.near_copies(spark.createDataFrame(docs, "doc_id long, text string")).count() == len(docs)
+
+
 def brute_rules(text):
     text = text or ""
     import re
