@@ -3,7 +3,7 @@
 A normalised line (A-Z lower-cased, white space runs as one space) that occurs in
 more than ``max(min_docs, share * documents of the host)`` documents of one host
 is boilerplate there. A document is depleted, and goes, when fewer than ``min_words`` words or less than ``min_left`` of its words are
-left without such lines.
+left without such lines. ``keep_good`` takes these lines out of the documents that it keeps.
 
 Plan: one Arrow pass over the texts gives a row per document with its line
 hashes, staged; counts are partial sums per (host, line), so a host with a third
@@ -101,6 +101,11 @@ def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def judge(docs: DataFrame, limits: LineLimits = LineLimits(), row: str | None = None) -> DataFrame:
     """One row per row of ``docs``: row, doc_id, the statistics, base_failed, words_left, kept."""
+    return _verdicts(docs, limits, row).drop("cut")
+
+
+def _verdicts(docs: DataFrame, limits: LineLimits, row: str | None) -> DataFrame:
+    """What ``judge`` tells and ``cut``: the hashes of the row's lines above the limits, null without any."""
     spark = docs.sparkSession
     number = F.col(row) if row else F.monotonically_increasing_id()
     src = docs.select(number.alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("source").cast("string"), F.lit("\0none")).alias("host"), "text")
@@ -115,7 +120,7 @@ def judge(docs: DataFrame, limits: LineLimits = LineLimits(), row: str | None =
     often = stage(often, "often")
     small = often.count() <= limits.broadcast_rows
     each = seen.select("row", "host", F.explode(F.arrays_zip("lines", "line_words")).alias("x")).select("row", "host", F.col("x.lines").alias("line"), F.col("x.line_words").alias("w"))
-    hit = each.join(F.broadcast(often) if small else often, (each.host == often.h) & (each.line == often.l)).groupBy(F.col("row").alias("r")).agg(F.sum("w").alias("gone"))
+    hit = each.join(F.broadcast(often) if small else often, (each.host == often.h) & (each.line == often.l)).groupBy(F.col("row").alias("r")).agg(F.sum("w").alias("gone"), F.collect_list("line").alias("cut"))
     out = seen.drop("lines", "line_words", "host").join(hit, F.col("row") == hit.r, "left")
     out = out.withColumn("words_left", F.col("n_words") - F.coalesce("gone", F.lit(0)))
     failed = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
@@ -123,10 +128,23 @@ def judge(docs: DataFrame, limits: LineLimits = LineLimits(), row: str | None =
     return out.withColumn("base_failed", failed).withColumn("kept", ~failed & ~depleted).drop("r", "gone")
 
 
+def _without_lines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The texts without the lines whose hashes are in ``__cut``; texts without any stay as they are."""
+    for b in batches:
+        texts = []
+        for text, cut in zip(b.column("text").to_pylist(), b.column("__cut").to_pylist(), strict=True):
+            gone = set(cut or ())
+            texts.append("\n".join(x for x in text.split("\n") if line_key(x)[0] not in gone) if gone else text)
+        yield b.set_column(b.schema.get_field_index("text"), b.schema.field("text"), pa.array(texts, b.schema.field("text").type))
+
+
 def keep_good(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:
-    """The rows of ``docs`` that the rules keep, with all their columns."""
+    """The rows of ``docs`` that the rules keep, with all their columns: texts without the lines above the limits, n_chars of those set anew."""
     cols = docs.columns
     numbered = stage(docs.select(*[F.col(f"`{c}`") for c in cols], F.monotonically_increasing_id().alias("__row")), "numbered")
-    verdict = judge(numbered, limits, "__row")
-    good = verdict.filter("kept").select(F.col("row").alias("__good"))
-    return numbered.join(good, F.col("__row") == F.col("__good"), "left_semi").select(*[F.col(f"`{c}`") for c in cols])
+    verdict = _verdicts(numbered, limits, "__row")
+    good = verdict.filter("kept").select(F.col("row").alias("__good"), F.col("cut").alias("__cut"))
+    joined = numbered.join(good, F.col("__row") == F.col("__good")).select(*[F.col(f"`{c}`") for c in cols], "__cut")
+    out = joined.mapInArrow(_without_lines, joined.schema)
+    same = {f.name: f.dataType for f in docs.schema}
+    return out.select(*[F.when(F.col("__cut").isNull(), F.col(c)).otherwise(F.char_length("text")).cast(same[c]).alias(c) if c == "n_chars" else F.col(f"`{c}`") for c in cols])

@@ -285,6 +285,15 @@ def test_rule_statistics_match_brute_force(spark, edge):
     assert rows[(8, 30000)]["base_failed"] and len(rows) == 6
 
 
+def test_kept_documents_lose_the_frequent_lines(spark):
+    line = "this very line is found in many documents of one host only"
+    own = ["\n".join(" ".join(f"w{i}x{k}x{j}" for j in range(12)) for k in range(2)) for i in range(60)]
+    rows = [(i, t.replace("\n", f"\n{line.upper()}  \n") + f"\n{line}" if i < 50 else t + " ", "h", 7) for i, t in enumerate(own)]
+    rows.append((100, f"{line}\n{own[0]}", "g", 7))
+    got = {r["doc_id"]: (r["text"], r["n_chars"]) for r in quality_rules.keep_good(spark.createDataFrame(rows, "doc_id long, text string, source string, n_chars int")).collect()}
+    assert got == {i: (t, len(t)) if i < 50 else (t + " ", 7) for i, t in enumerate(own)} | {100: (rows[-1][1], 7)}
+
+
 def test_frequent_lines_deplete_documents(spark):
     line = "this very line is found in many documents of one host only"
     rows = [(i, f"{line}\n{line}" if i < 40 else f"{line}\nown words {i} " + " ".join(f"w{i}x{k}" for k in range(30)), "h") for i in range(80)]
