@@ -1,10 +1,11 @@
-"""Model experiments on a bounded, documented sample of posts.
+"""Model experiments on a bounded, documented sample of training posts.
 
 One model is one Spark group: the grid of feature sets, contexts, systems and
 corpora trains side by side, each cell on the same encoded superset from which
-it takes its feature families. ``sample`` bounds the posts of a corpus and part
-(the first by hash); distributed training of one large model is in ``crf.fit``
-and ``nn.fit_distributed``.
+it takes its feature families. ``Sample`` bounds the training posts of a corpus
+(the first by hash), all development and test posts are scored, in the cell's
+group; distributed training of one large model is in ``crf.fit`` and
+``nn.fit_distributed``.
 """
 
 from __future__ import annotations
@@ -31,8 +32,6 @@ SETS = {1: "wg", 2: "wgf", 3: "wgfps", 4: "wgfpsx", 5: "wgfpsxt", 6: "wgfpsxu"}
 @dataclass(frozen=True)
 class Sample:
     train: int = 400
-    dev: int = 100
-    test: int = 200
     evaluations: int = 30
     epochs: int = 12
     dim: int = 24
@@ -41,12 +40,12 @@ class Sample:
 
 
 def sample_posts(tokens: DataFrame, s: Sample) -> DataFrame:
-    """The first posts of each corpus and part by hash."""
-    posts = tokens.select("corpus", "split", "post_id").distinct()
-    w = Window.partitionBy("corpus", "split").orderBy(hash_bucket(F.col("post_id"), "model", 1 << 27), "post_id")
-    most = F.when(F.col("split") == "train", s.train).when(F.col("split") == "dev", s.dev).otherwise(s.test)
-    picked = posts.withColumn("r", F.row_number().over(w)).filter(F.col("r") <= most).drop("r")
-    return tokens.join(picked, ["corpus", "split", "post_id"], "left_semi")
+    """The first training posts of each corpus by hash, and all posts of the other parts."""
+    posts = tokens.filter("split = 'train'").select("corpus", "post_id").distinct()
+    w = Window.partitionBy("corpus").orderBy(hash_bucket(F.col("post_id"), "model", 1 << 27), "post_id")
+    picked = posts.withColumn("r", F.row_number().over(w)).filter(F.col("r") <= s.train).drop("r")
+    rest = tokens.filter("split <> 'train'")
+    return tokens.filter("split = 'train'").join(picked, ["corpus", "post_id"], "left_semi").select(*tokens.columns).unionByName(rest)
 
 
 def encoded_superset(tokens: DataFrame, lexicon: DataFrame, accent: bool = True) -> DataFrame:
@@ -145,9 +144,12 @@ def run_blstm(pdf: pd.DataFrame, vectors, s: Sample, **kw) -> list[tuple[str, st
             yield data(own[k : k + cfg.batch])
 
     def predict(p: nn.Params, which: str) -> tuple[np.ndarray, np.ndarray]:
-        x, m, g = data(np.nonzero(part == which)[0])
-        z, _, _ = nn.blstm_run(p, x, m, None, cfg)
-        return g[m > 0], z.argmax(axis=2)[m > 0]
+        own, out = np.nonzero(part == which)[0], []
+        for k in range(0, len(own), 256):
+            x, m, g = data(own[k : k + 256])
+            z, _, _ = nn.blstm_run(p, x, m, None, cfg)
+            out.append((g[m > 0], z.argmax(axis=2)[m > 0]))
+        return np.concatenate([g for g, _ in out]), np.concatenate([z for _, z in out])
 
     nn.train(p, batches, nn.blstm_run, cfg, lambda p: float(np.mean(np.equal(*predict(p, "dev")))))
     return [("confusion", *x) for x in _confusion(*predict(p, "test"))]
@@ -173,7 +175,8 @@ def run_wordchar(pdf: pd.DataFrame, vectors, s: Sample, window: int = 2, parts:
             yield tuple(x[own[k : k + cfg.batch]] for x in data["train"])
 
     def predict(p: nn.Params, which: str) -> np.ndarray:
-        return nn.wordchar_run(p, data[which][0], data[which][1], None, cfg)[0].argmax(axis=1)
+        win, chars, gold = data[which]
+        return np.concatenate([nn.wordchar_run(p, win[k : k + 4096], chars[k : k + 4096], None, cfg)[0].argmax(axis=1) for k in range(0, len(gold), 4096)])
 
     nn.train(p, batches, nn.wordchar_run, cfg, lambda p: float((predict(p, "dev") == data["dev"][2]).mean()))
     return [("confusion", *x) for x in _confusion(data["test"][2], predict(p, "test"))]

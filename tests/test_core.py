@@ -230,3 +230,12 @@ def test_plans(spark):
     assert "Python" not in plan and plan.count("Exchange hashpartitioning(corpus") <= 2
     for df in (metrics.report(t), stats.label_distribution(t), metrics.i_index(t, scope="corpus")):
         assert "SinglePartition" not in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_sample_bounds_training_posts_only(spark):
+    from switchlab.operators import experiments
+
+    rows = [("c", split, i, 1, "tok", "lang1") for split in ("train", "dev", "test") for i in range(500)]
+    tokens = spark.createDataFrame(rows, "corpus string, split string, post_id long, pos int, tok string, gold string")
+    got = {r["split"]: r["count"] for r in experiments.sample_posts(tokens, experiments.Sample()).groupBy("split").count().collect()}
+    assert got == {"train": 400, "dev": 500, "test": 500}
