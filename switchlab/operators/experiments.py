@@ -207,10 +207,8 @@ def train_cells(superset: DataFrame, grid: DataFrame, s: Sample, vectors=None) -
 
 
 def small_vectors(spark: SparkSession, sf_dir: str, tokens: DataFrame, s: Sample):  # noqa: ANN201
-    """Vectors for the experiments, of few dimensions and epochs, from a bounded share of the sentences."""
-    mix = training_mix(spark, sf_dir, tokens)
-    part = mix.filter(hash_bucket(F.concat_ws(" ", F.slice("words", 1, 8)), "vec") < 10000).limit(8_000)
-    return SubwordSkipGram(dim=s.dim, epochs=s.vector_epochs, rate=0.05, buckets=1 << 14, batch=128).fit(part)
+    """Vectors for the experiments, of few dimensions and epochs, from all sentences of the mix."""
+    return SubwordSkipGram(dim=s.dim, epochs=s.vector_epochs, rate=0.05, buckets=1 << 14, batch=128).fit(training_mix(spark, sf_dir, tokens))
 
 
 def scores(results: DataFrame) -> DataFrame:

@@ -239,3 +239,12 @@ def test_sample_bounds_training_posts_only(spark):
     tokens = spark.createDataFrame(rows, "corpus string, split string, post_id long, pos int, tok string, gold string")
     got = {r["split"]: r["count"] for r in experiments.sample_posts(tokens, experiments.Sample()).groupBy("split").count().collect()}
     assert got == {"train": 400, "dev": 500, "test": 500}
+
+
+def test_vectors_learn_from_the_whole_mix(spark, monkeypatch):
+    from switchlab.operators import experiments
+
+    mix = spark.range(9_000).selectExpr("'s' AS source", "array('a', 'b') AS words")
+    monkeypatch.setattr(experiments, "training_mix", lambda *_: mix)
+    monkeypatch.setattr(experiments.SubwordSkipGram, "fit", lambda self, sents: sents.count())
+    assert experiments.small_vectors(spark, "", mix, experiments.Sample()) == 9_000
