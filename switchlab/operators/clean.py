@@ -59,13 +59,6 @@ def drop_promotional(posts: DataFrame, min_docs: int = 3) -> DataFrame:
     return posts.filter(~F.col("text").rlike(PROMOTION)).join(often, digest(F.col("text")) == often.d, "left_anti")
 
 
-def near_shingles(text: Column, width: int = 5) -> Column:
-    """Distinct word shingles; a shorter text is one shingle."""
-    words = F.filter(F.split(F.lower(text), "[ \t\n\r]+"), lambda w: w != "")
-    n = F.size(words)
-    return F.array_distinct(F.when(n <= width, F.array(F.array_join(words, " "))).otherwise(F.transform(F.sequence(F.lit(1), n - width + 1), lambda i: F.array_join(F.slice(words, i, width), " "))))
-
-
 def flags(posts: DataFrame, min_words: int = 3, max_share: float = 0.0, min_docs: int = 3) -> DataFrame:
     """``posts`` with a flag per filter, true where the post passes; the two that compare posts use windows over digests."""
     t = F.col("text")
