@@ -17,14 +17,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _LOCAL_ROOTS: dict[str, str] = {}
-_STAGED: list[tuple[SparkSession, str]] = []
+_ROOTS: dict[str, SparkSession] = {}
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder all executors share; a temporary one only where none is configured (tests)."""
+    """The folder all executors share; on a local master alone a temporary one where none is configured."""
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
+    if spark.sparkContext.master.split("[")[0] != "local":
+        raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
     app = spark.sparkContext.applicationId
     if app not in _LOCAL_ROOTS:
         _LOCAL_ROOTS[app] = tempfile.mkdtemp(prefix="shared-stage-")
@@ -32,10 +34,11 @@ def shared_root(spark: SparkSession) -> str:
 
 
 def new_path(spark: SparkSession, name: str) -> str:
-    """A fresh path below the shared folder."""
-    path = f"{shared_root(spark)}/{name}-{uuid.uuid4().hex}"
-    _STAGED.append((spark, path))
-    return path
+    """A fresh path below the application's part of the shared folder."""
+    app = spark.sparkContext.applicationId
+    root = f"{shared_root(spark)}/staged-{app}"
+    _ROOTS[root] = spark
+    return f"{root}/{name}-{uuid.uuid4().hex}"
 
 
 def stage(df: DataFrame, name: str) -> DataFrame:
@@ -49,8 +52,8 @@ def stage(df: DataFrame, name: str) -> DataFrame:
 
 
 def drop_path(spark: SparkSession, path: str) -> None:
-    jvm = spark._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
+    """Remove a path through the file system that it names, whichever that is."""
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
@@ -62,20 +65,39 @@ def drop(*frames: DataFrame | None) -> None:
             drop_path(df.sparkSession, path)
 
 
-def staged_paths() -> list[str]:
-    """Paths of all tables staged so far by this process."""
-    return [path for _, path in _STAGED]
-
-
 @atexit.register
 def _clean() -> None:
+    """What an application has staged goes when its driver ends; lazy results may read it until then."""
+    import contextlib
     import shutil
 
+    for root, spark in _ROOTS.items():
+        with contextlib.suppress(Exception):  # the session may have ended before
+            drop_path(spark, root)
+        if root.startswith(("file:", "/")):
+            shutil.rmtree(root.removeprefix("file://").removeprefix("file:"), ignore_errors=True)
     for root in _LOCAL_ROOTS.values():
         shutil.rmtree(root, ignore_errors=True)
-    for _, path in _STAGED:
-        if path.startswith(("file:", "/")):
-            shutil.rmtree(path.removeprefix("file://").removeprefix("file:"), ignore_errors=True)
+
+
+def fresh(columns: Iterable[str], *names: str) -> list[str]:
+    """The names, each lengthened until no column has it (case ignored), so that a table's own columns can't clash."""
+    taken = {c.lower() for c in columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        out.append(name)
+    return out
+
+
+def named(columns: Iterable[str]) -> list[F.Column]:
+    return [F.col("`" + c.replace("`", "``") + "`") for c in columns]
+
+
+def few(df: DataFrame, most: int) -> DataFrame:
+    """``df`` to be broadcast where a count shows ``most`` rows or fewer, else as it is."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -12,9 +12,14 @@ bits or less share a vector at one bit or less from both, so they share a key.
 the following segment has two errors or less, so the pair (exact segment, fuzzy
 key of the next) is shared. Join on it, verify, and label components.
 
-``near_copies`` (similarity of sets of word shingles): exact. Sets at the
-similarity share a shingle of their prefixes in a common order (rare ones
-first), and each pair that meets is verified on the whole sets.
+``near_copies`` (similarity of sets of word shingles, every link verified on the
+whole sets): candidates come by two routes. Fingerprints of the sets meet by the
+Golay keys above; they find what differs in two of 64 bits. At a similarity of
+0.8, however, ten of 64 bits differ, and where copies differ by a block of words
+no number of tables that stays small as the corpus grows meets them all. So an
+exact route finds the rest: sets at the similarity share a shingle of their
+prefixes in a common order (rare ones first). 128 fingerprint bits then rule out
+pairs that are far apart, and each pair left is compared on its sets.
 
 Scale: equal fingerprints are one row before the join; a bucket gives the links
 of a spanning forest, not its pairs; hot buckets above ``dense`` rows look up
@@ -31,7 +36,7 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import cache, reduce
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -40,7 +45,7 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import component_labels, drop, parts, stage
+from .common import component_labels, data_parts, drop, few, fresh, named, parts, stage
 
 # fixed value: the generator polynomial of the binary Golay code of length 23
 GOLAY = 0b101011100011
@@ -229,17 +234,21 @@ def _bucket_links(most: int, dense: int) -> object:
     return run
 
 
+def close_prints(own: DataFrame, most: int, dense: int, keys_per_part: int = 8_000_000) -> DataFrame:
+    """Links (a, b) among the distinct fingerprints ``own`` (fp) that span their classes at ``most`` differing bits, staged."""
+    n = data_parts(own.sparkSession, 16 * own.count(), keys_per_part)  # some 16 keys a fingerprint
+    keys = own.select("fp").mapInArrow(_fuzzy_64, "key long, fp long")
+    return stage(keys.repartition(n, "key").sortWithinPartitions("key").mapInArrow(_bucket_links(most, dense), "a long, b long").distinct(), "near")
+
+
 def link_fingerprints(docs: DataFrame, width: int = 3, most: int = 2, dense: int = 4096) -> DataFrame:
     """doc_id, fp, component_id of every row; fingerprints at ``most`` (two at most) differing bits link."""
     if most > 2:
         raise ValueError("the keys guarantee two differing bits at most")
-    spark = docs.sparkSession
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     rows = stage(src.mapInArrow(_fingerprints(width), "doc_id long, fp long"), "prints")
     own = stage(rows.groupBy("fp").agg(F.min("doc_id").alias("first")), "distinct")
-    keys = own.select("fp").mapInArrow(_fuzzy_64, "key long, fp long")
-    links = keys.repartition(parts(spark), "key").sortWithinPartitions("key").mapInArrow(_bucket_links(most, dense), "a long, b long").distinct()
-    links = stage(links, "near")
+    links = close_prints(own, most, dense)
     roots = component_labels(links)
     first = roots.join(own, roots.node == own.fp).groupBy("root").agg(F.min("first").alias("component"))
     classes = stage(roots.join(first, "root").select("node", "component"), "classes")
@@ -253,20 +262,35 @@ def link_fingerprints(docs: DataFrame, width: int = 3, most: int = 2, dense: int
 class NearCopies:
     """Sets of five-word shingles, Jaccard similarity of 0.8 or more by default.
 
-    ``slots`` counters tell the common shingles (for the order of the prefixes
-    only), buckets above ``dense`` rows are linked in two rounds with ``leaders``.
+    ``slots`` counters tell the common shingles (for the order of the prefixes and
+    for dealing out hot ones, never for the result); buckets above ``dense`` rows
+    are linked in two rounds through ``leaders``; ``far`` of 128 fingerprint bits
+    may differ (see ``_near_prints``) unless a set has ``short`` shingles or fewer;
+    a key of more than ``hot_rows`` documents is dealt to several tasks; up to
+    ``broadcast_rows`` content keys are broadcast to a pass over the texts.
     """
 
     width: int = 5
     alike: float = 0.8
     slots: int = 1 << 20
-    dense: int = 64
-    leaders: int = 4
+    dense: int = 8
+    leaders: int = 3
+    far: int = 38
+    short: int = 40
+    hot_rows: int = 1 << 18
+    broadcast_rows: int = 1_000_000
 
 
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
 
 
+def remix(h: np.ndarray) -> np.ndarray:
+    """A bijective mix of 64-bit numbers."""
+    h = (h ^ (h >> np.uint64(30))) * _ODD[1]
+    h = (h ^ (h >> np.uint64(27))) * _ODD[2]
+    return h ^ (h >> np.uint64(31))
+
+
 def shingle_set(text: str | None, width: int) -> np.ndarray:
     """Sorted distinct 64-bit hashes of the shingles of a text."""
     words = words_of(text)
@@ -277,9 +301,7 @@ def shingle_set(text: str | None, width: int) -> np.ndarray:
     h = np.zeros(n, np.uint64)
     for i in range(min(width, len(w))):
         h = h * _ODD[0] + w[i : i + n]
-    h = (h ^ (h >> np.uint64(30))) * _ODD[1]
-    h = (h ^ (h >> np.uint64(27))) * _ODD[2]
-    return np.unique(h ^ (h >> np.uint64(31)))
+    return np.unique(remix(h))
 
 
 def prefix(h: np.ndarray, often: np.ndarray, alike: float) -> np.ndarray:
@@ -298,79 +320,88 @@ def similarity(a: np.ndarray, b: np.ndarray) -> float:
     return both / (len(a) + len(b) - both) if len(a) + len(b) else 1.0
 
 
-def _copies_sets(p: NearCopies) -> object:
-    """A row a text with size and digest of its set, and rows without number: counters of a task's common shingles."""
-    kinds = pa.schema([("row", pa.int64()), ("size", pa.int32()), ("fp", pa.binary()), ("slot", pa.int32()), ("n", pa.int64())])
+_SEEN = pa.schema([("k1", pa.int64()), ("k2", pa.int64()), ("id", pa.int64()), ("node", pa.int64()), ("digest", pa.binary()), ("size", pa.int32()), ("f1", pa.int64()), ("f2", pa.int64()), ("slot", pa.int32()), ("n", pa.int64())])
+_SEEN_DDL = "k1 long, k2 long, id long, node long, digest binary, size int, f1 long, f2 long, slot int, n long"
+
+
+def set_digest(h: np.ndarray, seed: int) -> bytes:
+    return xxhash.xxh128_digest(h.astype("<u8").tobytes(), seed)
+
+
+def _node(digest: bytes) -> int:
+    """The number by which a set goes in joins: 64 bits of its digest."""
+    return int.from_bytes(digest[:8], "little", signed=True)
+
+
+def _copies_sets(p: NearCopies, seed: int) -> object:
+    """A row a text: its content key, its set's digest and size, two fingerprints; and rows with ``slot``: counters of a task's common shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen = np.zeros(p.slots, np.int64)
         for b in batches:
             for k in range(0, b.num_rows, 512):
-                piece, sizes, digests = b.slice(k, 512), [], []
+                piece, sizes, digests, f1, f2 = b.slice(k, 512), [], [], [], []
                 for text in piece.column("text").to_pylist():
                     h = shingle_set(text, p.width)
                     np.add.at(seen, (h % np.uint64(p.slots)).astype(np.int64), 1)
                     sizes.append(len(h))
-                    digests.append(xxhash.xxh128_digest(h.astype("<u8").tobytes()))
+                    digests.append(set_digest(h, seed))
+                    f1.append(fingerprint(h))
+                    f2.append(fingerprint(remix(h + _ODD[0])))
+                prints = [pa.array(np.array(f, np.uint64).view(np.int64)) for f in (f1, f2)]
                 none = pa.nulls(len(sizes))
-                yield pa.RecordBatch.from_arrays([piece.column("row"), pa.array(sizes, pa.int32()), pa.array(digests, pa.binary()), none.cast(pa.int32()), none.cast(pa.int64())], schema=kinds)
+                own = [piece.column(c) for c in ("k1", "k2", "id")]
+                yield pa.RecordBatch.from_arrays([*own, pa.array(list(map(_node, digests)), pa.int64()), pa.array(digests, pa.binary()), pa.array(sizes, pa.int32()), *prints, none.cast(pa.int32()), none.cast(pa.int64())], schema=_SEEN)
         mean = seen.mean()
         at = np.nonzero(seen > mean + 4 * mean**0.5 + 3)[0]
         none = pa.nulls(len(at))
-        yield pa.RecordBatch.from_arrays([none.cast(pa.int64()), none.cast(pa.int32()), none.cast(pa.binary()), pa.array(at.astype(np.int32)), pa.array(seen[at])], schema=kinds)
+        yield pa.RecordBatch.from_arrays([*(none.cast(t) for t in _SEEN.types[:8]), pa.array(at.astype(np.int32)), pa.array(seen[at])], schema=_SEEN)
 
     return run
 
 
-def _copies_keys(p: NearCopies, often: Broadcast) -> object:
-    kinds = pa.schema([("row", pa.int64()), ("size", pa.int32()), ("keys", pa.list_(pa.int64()))])
+_KEYS = pa.schema([("key", pa.int64()), ("salt", pa.int32()), ("node", pa.int64()), ("size", pa.int32())])
+
+
+def _copies_keys(p: NearCopies, seed: int, often: Broadcast) -> object:
+    """(key, salt, node, size) for the prefix of each set; a set once a task however many copies it has.
+
+    A key that may have more than ``hot_rows`` documents is dealt out by salts;
+    about ``8 * leaders`` of its sets (the smallest by ``lead``) go to every salt,
+    so that all parts of the bucket take the same leaders.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known: set[int] = set()
         for b in batches:
-            for k in range(0, b.num_rows, 512):
-                piece = b.slice(k, 512)
-                sets = [shingle_set(t, p.width) for t in piece.column("text").to_pylist()]
-                keys = [prefix(h, often.value, p.alike).view(np.int64) for h in sets]
-                ends = np.cumsum([0, *map(len, keys)]).astype(np.int32)
-                lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(keys)))
-                yield pa.RecordBatch.from_arrays([piece.column("row"), pa.array([len(h) for h in sets], pa.int32()), lists], schema=kinds)
+            for at in range(0, b.num_rows, 512):
+                out = []
+                for text in b.column("text").slice(at, 512).to_pylist():
+                    h = shingle_set(text, p.width)
+                    node = _node(set_digest(h, seed))
+                    if not len(h) or node in known:
+                        continue
+                    known.add(node)
+                    key = prefix(h, often.value, p.alike)
+                    split = 1 + often.value[key % np.uint64(p.slots)] // p.hot_rows
+                    salt = np.int64(lead(np.array([node]))[0] >> np.uint64(32)) % split
+                    if (split > 1).any():
+                        share = float(lead(np.array([node]))[0]) / 2.0**64
+                        leads = (split > 1) & (share * split * p.hot_rows < 8 * p.leaders)
+                        each = np.where(leads, split, 1)
+                        first = np.repeat(np.cumsum(each) - each, each)
+                        key, salt = np.repeat(key, each), np.where(np.repeat(leads, each), np.arange(each.sum()) - first, np.repeat(salt, each))
+                    out.append((key, salt, np.full(len(key), node), np.full(len(key), len(h))))
+                if out:
+                    key, salt, node, size = (np.concatenate(x) for x in zip(*out, strict=True))
+                    yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(salt.astype(np.int32)), pa.array(node, pa.int64()), pa.array(size.astype(np.int32))], schema=_KEYS)
 
     return run
 
 
-def _far_links(f: np.ndarray, far: int, dense: int) -> tuple[np.ndarray, np.ndarray]:
-    """Spanning links among fingerprint rows at ``far`` differing bits or less.
-
-    Small buckets are compared all with all. In a large one, leaders (rows that
-    no earlier leader reached) and then the members of all but the largest
-    cluster are compared with every row: rows of one cluster are linked through
-    their leader already, so no class is lost and a group of thousands of near
-    copies costs a few passes.
-    """
-    n, a, b = len(f), [], []
-    if n <= dense:
-        i, j = np.nonzero(np.bitwise_count(f[:, None, :] ^ f[None, :, :]).sum(axis=2) <= far)
-        a.append(i[i < j])
-        b.append(j[i < j])
-    else:
-        leader = np.full(n, -1)
-        done = np.zeros(n, bool)
-
-        def reach(i: int) -> np.ndarray:
-            hit = np.nonzero(np.bitwise_count(f ^ f[i]).sum(axis=1) <= far)[0]
-            a.append(np.full(len(hit), i))
-            b.append(hit)
-            done[i] = True
-            return hit
-
-        for i in range(n):
-            if leader[i] < 0:
-                hit = reach(i)
-                leader[hit[leader[hit] < 0]] = i
-        largest = np.bincount(leader).argmax()
-        for i in np.nonzero((leader != largest) & ~done)[0]:
-            reach(int(i))
-    return _forest(n, np.concatenate(a), np.concatenate(b))
+def lead(node: np.ndarray) -> np.ndarray:
+    """A global order of sets: the smallest of a bucket lead it."""
+    return remix(node.astype(np.int64).view(np.uint64) + _ODD[0])
 
 
 def _close(a: np.ndarray, b: np.ndarray, alike: float) -> np.ndarray:
@@ -378,72 +409,59 @@ def _close(a: np.ndarray, b: np.ndarray, alike: float) -> np.ndarray:
     return np.minimum(a, b) >= alike * np.maximum(a, b) - 1e-9
 
 
+_MET = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("key", pa.int64()), ("size", pa.int32())])
+
+
 def _copies_pairs(p: NearCopies) -> object:
-    """Pairs of rows (a, b) to verify from rows with one key.
+    """Pairs of sets (a, b) to verify from rows sorted by (key, salt).
 
-    All pairs of a small bucket. Of a large one, the pairs with its ``leaders``
-    (the same rows in the buckets of one group), and its rows once more with
-    ``key`` for the second round.
+    All pairs of a small bucket. Of a large one, the pairs with its ``leaders``,
+    and its rows once more with ``key`` for the second round. A bucket is held
+    as node and size alone.
     """
-    kinds = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("star", pa.bool_()), ("key", pa.int64()), ("size", pa.int32())])
 
-    def some(a: np.ndarray, b: np.ndarray, star: bool) -> pa.RecordBatch:
+    def some(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
         none = pa.nulls(len(a))
-        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.full(len(a), star)), none.cast(pa.int64()), none.cast(pa.int32())], schema=kinds)
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), none.cast(pa.int64()), none.cast(pa.int32())], schema=_MET)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in runs(batches):
-            key, row, size = (np.asarray(t.column(c)) for c in ("key", "row", "size"))
-            at = np.nonzero(np.concatenate([[True], key[1:] != key[:-1]]))[0]
+            key, salt, row, size = (np.asarray(t.column(c)) for c in ("key", "salt", "node", "size"))
+            order = np.lexsort((row, salt, key))
+            key, salt, row, size = key[order], salt[order], row[order], size[order]
+            edge = np.concatenate([[True], (key[1:] != key[:-1]) | (salt[1:] != salt[:-1])])
+            own = edge.copy()
+            own[1:] |= row[1:] != row[:-1]  # copies from other tasks
+            key, row, size, edge = key[own], row[own], size[own], edge[own]
+            at = np.nonzero(edge)[0]
             n = np.diff(np.append(at, len(key)))
             for m in range(2, p.dense + 1):  # buckets of one size: compared all at once
                 i, j = np.triu_indices(m, 1)
-                for own in np.array_split(at[n == m], max(1, int((n == m).sum()) * len(i) >> 20)):
-                    x, y = (own[:, None] + i).ravel(), (own[:, None] + j).ravel()
+                for part in np.array_split(at[n == m], max(1, int((n == m).sum()) * len(i) >> 20)):
+                    x, y = (part[:, None] + i).ravel(), (part[:, None] + j).ravel()
                     ok = _close(size[x], size[y], p.alike)
-                    x, y = row[x[ok]], row[y[ok]]
-                    if len(x):
-                        yield some(np.minimum(x, y), np.maximum(x, y), False)
-            for s, m in zip(at[n > p.dense], n[n > p.dense], strict=True):
-                own, sizes = row[s : s + m], size[s : s + m]
-                for i in np.argsort((own.view(np.uint64) + np.uint64(1)) * _ODD[1])[: p.leaders]:
-                    ok = _close(sizes, sizes[i], p.alike) & (own != own[i])
-                    yield some(own[ok], np.full(ok.sum(), own[i]), True)
-                none = pa.nulls(int(m))
-                yield pa.RecordBatch.from_arrays([pa.array(own), none.cast(pa.int64()), none.cast(pa.bool_()), pa.array(key[s : s + m]), pa.array(sizes)], schema=kinds)
-
-    return run
-
-
-def _apart_pairs(p: NearCopies) -> object:
-    """Pairs of a large bucket that the first round left in different components; ``b`` is outside the largest."""
-    kinds = pa.schema([("a", pa.int64()), ("b", pa.int64())])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in runs(batches):
-            key, row, size, root = (np.asarray(t.column(c)) for c in ("key", "row", "size", "root"))
-            at = np.nonzero(np.concatenate([[True], key[1:] != key[:-1]]))[0]
-            for s, e in zip(at, np.append(at[1:], len(key)), strict=True):
-                own, sizes = row[s:e], size[s:e]
-                roots, place, n = np.unique(root[s:e], return_inverse=True, return_counts=True)
-                rest = place != n.argmax()
-                for i in np.nonzero(rest)[0]:
-                    ok = (place != place[i]) & _close(sizes, sizes[i], p.alike) & (~rest | (own < own[i]))
                     if ok.any():
-                        yield pa.RecordBatch.from_arrays([pa.array(own[ok]), pa.array(np.full(ok.sum(), own[i]))], schema=kinds)
+                        yield some(row[x[ok]], row[y[ok]])
+            for s, m in zip(at[n > p.dense], n[n > p.dense], strict=True):
+                nodes, sizes = row[s : s + m], size[s : s + m]
+                for i in np.argsort(lead(nodes), kind="stable")[: p.leaders]:
+                    ok = _close(sizes, sizes[i], p.alike) & (nodes != nodes[i])
+                    yield some(nodes[ok], np.full(ok.sum(), nodes[i]))
+                none = pa.nulls(int(m)).cast(pa.int64())
+                yield pa.RecordBatch.from_arrays([pa.array(nodes), none, pa.array(key[s : s + m]), pa.array(sizes)], schema=_MET)
 
     return run
 
 
 def _set_rows(width: int) -> object:
-    kinds = pa.schema([("row", pa.int64()), ("h", pa.binary())])
+    kinds = pa.schema([("node", pa.int64()), ("h", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for k in range(0, b.num_rows, 512):
                 piece = b.slice(k, 512)
                 sets = [shingle_set(t, width).astype("<u8").tobytes() for t in piece.column("text").to_pylist()]
-                yield pa.RecordBatch.from_arrays([piece.column("row"), pa.array(sets, pa.binary())], schema=kinds)
+                yield pa.RecordBatch.from_arrays([piece.column("node"), pa.array(sets, pa.binary())], schema=kinds)
 
     return run
 
@@ -460,64 +478,122 @@ def _alike(alike: float) -> object:
     return run
 
 
-def _verified(pairs: DataFrame, texts: DataFrame, p: NearCopies, star: bool) -> DataFrame:
-    """The pairs whose sets are alike; ``star``: the few rows ``b`` have many pairs, so copies of their sets are dealt out."""
-    n = parts(pairs.sparkSession) if star else 1
-    ends = pairs.select(F.col("a").alias("r")).union(pairs.select("b")).distinct()
-    sets = stage(texts.join(ends, F.col("row") == F.col("r"), "left_semi").mapInArrow(_set_rows(p.width), "row long, h binary"), "sets")
-    left = pairs.withColumn("s", F.pmod(F.xxhash64("a"), F.lit(n)).cast("int")).join(sets.select(F.col("row").alias("a"), F.col("h").alias("ha")), "a")
-    lead = sets.join(pairs.select(F.col("b").alias("r")).distinct(), F.col("row") == F.col("r"), "left_semi")
-    lead = lead.select(F.col("row").alias("b"), F.col("h").alias("hb"), F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("s"))
-    out = stage(left.join(lead, ["b", "s"]).select("a", "b", "ha", "hb").mapInArrow(_alike(p.alike), "a long, b long"), "alike")
-    drop(sets)
+def _near_prints(pairs: DataFrame, heads: DataFrame, p: NearCopies) -> DataFrame:
+    """Pairs that 128 fingerprint bits don't rule out.
+
+    At a similarity of 0.8 the sets' angle is 0.151 of a half turn: 19.4 bits
+    differ, with a spread of 4.1, so ``far`` of 38 is four and a half spreads away
+    (one pair in 400,000 at that very similarity); unlike texts differ in 57.
+    Small sets are not judged by their fingerprints.
+    """
+    side = [heads.select(F.col("node").alias(c), F.col("f1").alias(c + "1"), F.col("f2").alias(c + "2"), F.col("size").alias(c + "n")) for c in ("a", "b")]
+    both = pairs.join(side[0], "a").join(side[1], "b")
+    apart = F.bit_count(F.col("a1").bitwiseXOR(F.col("b1"))) + F.bit_count(F.col("a2").bitwiseXOR(F.col("b2")))
+    return both.filter((apart <= p.far) | (F.least("an", "bn") <= p.short)).select("a", "b")
+
+
+def _content_keys(docs: DataFrame) -> list[F.Column]:
+    """128 bits of a row's id and text; rows that agree in both are copies of one another."""
+    own = [F.col("doc_id").isNull(), F.col("doc_id").cast("long"), F.col("text").isNull(), F.col("text")]
+    return [F.xxhash64(*own), F.xxhash64(F.lit(1), *reversed(own))]
+
+
+def _verified(pairs: DataFrame, heads: DataFrame, docs: DataFrame, p: NearCopies) -> DataFrame:
+    """The pairs whose sets are alike, by their whole sets; a set is read from the text of its first document."""
+    near = stage(_near_prints(pairs, heads, p), "pairs")
+    ends = near.select(F.col("a").alias("node")).union(near.select("b")).distinct().join(heads, "node").select("node", F.col("o.k1").alias("k1"), F.col("o.k2").alias("k2"))
+    ends = stage(ends, "ends")
+    texts = docs.select(*(k.alias(c) for k, c in zip(_content_keys(docs), ("k1", "k2"), strict=True)), "text").join(few(ends, p.broadcast_rows), ["k1", "k2"]).select("node", "text")
+    sets = stage(texts.mapInArrow(_set_rows(p.width), "node long, h binary").groupBy("node").agg(F.first("h").alias("h")), "sets")  # equal rows have equal sets
+    both = near.join(sets.select(F.col("node").alias("a"), F.col("h").alias("ha")), "a").join(sets.select(F.col("node").alias("b"), F.col("h").alias("hb")), "b")
+    out = stage(both.select("a", "b", "ha", "hb").mapInArrow(_alike(p.alike), "a long, b long"), "alike")
+    drop(near, ends, sets)
     return out
 
 
-def near_links(heads: DataFrame, texts: DataFrame, p: NearCopies) -> DataFrame:
-    """Links (a, b), all verified, that join what is alike among ``heads`` (row, size, keys) into components."""
+def _golay_pairs(heads: DataFrame, most: int, dense: int) -> DataFrame:
+    """Pairs of sets whose fingerprints differ in ``most`` bits or less, spanning their classes: the route of ``link_fingerprints``."""
+    own = stage(heads.filter("size > 0").groupBy(F.col("f1").alias("fp")).agg(F.min("node").alias("least")), "distinct")
+    links = close_prints(own, most, dense)
+    a, b = (own.select(F.col("fp").alias(c), F.col("least").alias("n" + c)) for c in ("a", "b"))
+    across = links.join(a, "a").join(b, "b").select("na", "nb")
+    same = heads.filter("size > 0").join(own, F.col("f1") == F.col("fp")).filter("node != least").select("least", "node")
+    return across.union(same).toDF("a", "b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+
+
+def _apart_pairs(left: DataFrame, roots: DataFrame, p: NearCopies) -> DataFrame:
+    """Pairs of a large bucket that the first round left in different components, ``b`` being outside its largest one.
+
+    A keyed join that is split where a bucket is skewed; what the largest component has in a bucket never meets itself.
+    """
+    rows = left.distinct().join(roots, F.col("a") == F.col("node"), "left").select("key", F.col("a").alias("x"), "size", F.coalesce("root", "a").alias("root"))
+    rows = stage(rows, "large")
+    clusters = rows.groupBy("key", "root").agg(F.count("*").alias("n"))
+    major = clusters.groupBy("key").agg(F.max(F.struct("n", "root")).alias("m"), F.count("*").alias("c")).filter("c > 1").select("key", F.col("m.root").alias("major"))
+    marked = rows.join(major, "key").withColumn("rest", F.col("root") != F.col("major"))
+    rest = marked.filter("rest").select("key", F.col("x").alias("y"), F.col("size").alias("ysize"), F.col("root").alias("yroot"))
+    sizes = F.least("size", "ysize") >= p.alike * F.greatest("size", "ysize") - 1e-9
+    met = marked.join(rest, (marked["key"] == rest["key"]) & (F.col("root") != F.col("yroot")) & sizes & (~F.col("rest") | (F.col("x") < F.col("y"))))
+    return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+
+
+def near_links(heads: DataFrame, docs: DataFrame, keys: DataFrame, p: NearCopies) -> DataFrame:
+    """Links (a, b), all verified, that join what is alike among ``heads`` (node, size, f1, f2, o) into components."""
     n = parts(heads.sparkSession)
-    each = heads.select("row", "size", F.explode("keys").alias("key"))
-    met = stage(each.repartition(n, "key").sortWithinPartitions("key").mapInArrow(_copies_pairs(p), "a long, b long, star boolean, key long, size int"), "met")
-    some = [stage(met.filter("key IS NULL AND star = " + kind).select("a", "b").distinct(), "pairs") for kind in ("false", "true")]
-    links = [_verified(some[0], texts, p, False)]
-    if not some[1].isEmpty():
-        links.append(_verified(some[1], texts, p, True))
-        first = links[0].union(links[1])
-        roots = component_labels(first)
-        left = met.filter("key IS NOT NULL").select("key", F.col("a").alias("row"), "size").join(roots, F.col("row") == F.col("node"), "left")
-        left = left.select("key", "row", "size", F.coalesce("root", "row").alias("root"))
-        apart = left.repartition(n, "key").sortWithinPartitions("key").mapInArrow(_apart_pairs(p), "a long, b long").distinct()
-        # pairs of the first round are settled
-        apart = stage(apart.join(some[1], ["a", "b"], "left_anti"), "pairs")
-        links.append(_verified(apart, texts, p, True))
-        some.append(apart)
-    drop(met, *some)
-    return reduce(DataFrame.union, links)
+    met = stage(keys.repartition(n, "key", "salt").sortWithinPartitions("key", "salt").mapInArrow(_copies_pairs(p), "a long, b long, key long, size int"), "met")
+    pairs = met.filter("key IS NULL").select("a", "b").union(_golay_pairs(heads, 2, 4096)).distinct()
+    links = _verified(pairs, heads, docs, p)
+    large = met.filter("key IS NOT NULL").select("key", "a", "size")
+    if large.isEmpty():
+        return links
+    again = _apart_pairs(large, component_labels(links), p).join(met.filter("key IS NULL").select("a", "b").distinct(), ["a", "b"], "left_anti")
+    out = links.union(_verified(again, heads, docs, p))
+    drop(met)
+    return out
+
+
+def _sets_seen(docs: DataFrame, p: NearCopies) -> tuple[DataFrame, DataFrame, int]:
+    """What is known of each row, the first row of each distinct set, and the seed that keeps the sets' numbers apart."""
+    keyed = docs.select(*(k.alias(c) for k, c in zip(_content_keys(docs), ("k1", "k2"), strict=True)), F.col("doc_id").cast("long").alias("id"), "text")
+    order = F.struct(F.col("id").isNull().alias("none"), "id", "k1", "k2")
+    for seed in range(8):
+        seen = stage(keyed.mapInArrow(_copies_sets(p, seed), _SEEN_DDL), "sets-seen")
+        own = seen.filter("slot IS NULL").groupBy("digest", "size").agg(F.min(order).alias("o"), *(F.first(c).alias(c) for c in ("node", "f1", "f2")))
+        heads = stage(own, "heads")
+        if heads.groupBy("node").agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
+            return seen, heads, seed
+        drop(seen, heads)
+    raise RuntimeError("numbers of distinct sets clash under eight seeds")
 
 
 def near_copies(docs: DataFrame, p: NearCopies = NearCopies()) -> DataFrame:
-    """All columns of the first row (smallest doc_id, then row) of each group of near copies.
+    """All columns of one row (smallest doc_id; null last) of each group of near copies.
 
-    Equal sets of shingles are one class first, so a group of exact copies is
-    one row in every bucket.
+    Equal sets of shingles are one class first, so a group of exact copies is one
+    row in every bucket. No text is copied: rows go by an anti join on the keys
+    of what is dropped. Rows that agree in id and text are one row.
     """
     spark, cols = docs.sparkSession, docs.columns
-    numbered = stage(docs.select(*[F.col(f"`{c}`") for c in cols], F.monotonically_increasing_id().alias("__row")), "numbered")
-    texts = numbered.select(F.col("__row").alias("row"), "text")
-    seen = stage(texts.mapInArrow(_copies_sets(p), "row long, size int, fp binary, slot int, n long"), "sets-seen")
+    seen, heads, seed = _sets_seen(docs, p)
     often = np.zeros(p.slots, np.int64)
-    for r in seen.filter("row IS NULL").groupBy("slot").agg(F.sum("n").alias("n")).toLocalIterator():  # ``slots`` rows at most
+    for r in seen.filter("slot IS NOT NULL").groupBy("slot").agg(F.sum("n").alias("n")).toLocalIterator():  # ``slots`` rows at most
         often[r["slot"]] = r["n"]
-    shared = spark.sparkContext.broadcast(np.minimum(often, (1 << 31) - 1).astype(np.int32))
-    prints = seen.filter("row IS NOT NULL").select("row", "fp", "size")
-    ids = numbered.select(F.col("__row").alias("row"), F.col("doc_id").cast("long").alias("id"))
-    order = F.struct(F.col("id").isNull().alias("none"), F.col("id").alias("id"), F.col("row").alias("row"))
-    best = stage(prints.join(ids, "row").groupBy("fp", "size").agg(F.min(order).alias("o")).select("o.row", F.col("o.id").alias("id"), F.col("o.none").alias("none")), "best")
-    keys = texts.mapInArrow(_copies_keys(p, shared), "row long, size int, keys array<long>")
-    heads = keys.join(best.select(F.col("row").alias("r")), F.col("row") == F.col("r"), "left_semi")
-    links = near_links(heads, texts, p)
+    shared = spark.sparkContext.broadcast(often)
+    keys = docs.select("text").mapInArrow(_copies_keys(p, seed, shared), "key long, salt int, node long, size int")
+    links = near_links(heads, docs, keys, p)
     roots = component_labels(links)
-    ranked = best.join(roots, best.row == roots.node, "left").select("row", F.coalesce("root", "row").alias("root"), F.struct("none", "id", "row").alias("o"))
-    keep = stage(ranked.groupBy("root").agg(F.min("o").alias("o")).select(F.col("o.row").alias("__keep")), "keep")
-    drop(seen)
-    return numbered.join(keep, F.col("__row") == F.col("__keep"), "left_semi").select(*[F.col(f"`{c}`") for c in cols])
+    ranked = heads.join(roots, "node", "left").select(F.coalesce("root", "node").alias("root"), "o")
+    keep = ranked.groupBy("root").agg(F.min("o").alias("o")).select(F.col("o.k1").alias("k1"), F.col("o.k2").alias("k2"))
+    rows = seen.filter("slot IS NULL").groupBy("k1", "k2").agg(F.count("*").alias("n"))
+    # what goes, and what stays but is there more than once
+    marked = stage(rows.join(keep.withColumn("stays", F.lit(True)), ["k1", "k2"], "left").filter("stays IS NULL OR n > 1").select("k1", "k2", F.col("stays").isNotNull().alias("many")), "gone")
+    drop(seen, heads)
+    k1, k2, one = fresh(cols, "key_1", "key_2", "one")
+    keyed = docs.select(*named(cols), *(k.alias(c) for k, c in zip(_content_keys(docs), (k1, k2), strict=True)))
+    marks = marked.select(F.col("k1").alias(k1), F.col("k2").alias(k2), "many")
+    out = keyed.join(few(marks.drop("many"), p.broadcast_rows), [k1, k2], "left_anti").select(*named(cols))
+    if not marked.filter("many").isEmpty():
+        plain = [c for c, kind in docs.dtypes if "map<" not in kind and kind != "variant"]
+        again = keyed.join(marks.filter("many").drop("many"), [k1, k2], "left_semi").groupBy(k1, k2).agg(F.min_by(F.struct(*named(cols)), F.xxhash64(*named(plain))).alias(one))
+        out = out.unionByName(again.select(*[F.col(one)[c].alias(c) for c in cols]))
+    return out

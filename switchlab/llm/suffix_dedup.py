@@ -22,7 +22,7 @@ arrays:
 3. covered bytes are removed.
 
 Scale: a passage that a third of all documents share is one entry a batch, not
-one a document; a minimizer in more than ``hot_batches`` batches is dealt by the
+one a document; a minimizer in more than ``hot_runs`` runs is dealt by the
 hashes of its single strings, so no context-rich gram fills a partition;
 partitions follow the input's bytes; the driver sees the total
 size. Memory is a batch or a partition's segments.
@@ -46,7 +46,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import parts, stage
+from .common import fresh, named, parts, stage
 
 NONE_ID = (1 << 63) - 1
 MIXED = -(1 << 63)  # in place of an owner: the strings of the segment have different ones
@@ -60,43 +60,57 @@ class SubstringPlan:
     shard_symbols: int = 1 << 16
     merge_symbols: int = 1 << 18
     part_bytes: int = 32 << 20
-    hot_batches: int = 4096  # a minimizer in more batches than this is dealt by its strings
+    hot_runs: int = 1 << 14  # a minimizer with more runs than this is dealt by its strings
 
 
 # ---------------------------------------------------------------- packed documents
 
-_PACKED = pa.schema([("batch", pa.int64()), ("ids", pa.binary()), ("rows", pa.binary()), ("sizes", pa.binary()), ("body", pa.binary()), ("bytes", pa.int64())])
-_PACKED_DDL = "batch long, ids binary, rows binary, sizes binary, body binary, bytes long"
+_PACKED = pa.schema([("batch", pa.int64()), ("ids", pa.binary()), ("rest", pa.binary()), ("sizes", pa.binary()), ("body", pa.binary()), ("bytes", pa.int64())])
+_PACKED_DDL = "batch long, ids binary, rest binary, sizes binary, body binary, bytes long"
 
 
-def _pack(most: int) -> object:
+def _pack(most: int, carry: bool) -> object:
+    """Documents in packs of about ``most`` bytes. Columns are an id, a text and, with ``carry``, those that come back beside what is kept."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, seq, zip_ = TaskContext.get().partitionId(), 0, zstandard.ZstdCompressor(level=3)
         ids: list[int] = []
-        numbers: list[int] = []
         texts: list[bytes] = []
+        rest: list[pa.RecordBatch] = []
         size = 0
 
         def row() -> pa.RecordBatch:
             body = zip_.compress(b"".join(texts))
-            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip([(part << 32) + seq, np.array(ids, "<i8").tobytes(), np.array(numbers, "<i8").tobytes(), np.array([len(t) for t in texts], "<i8").tobytes(), body, size], _PACKED.types, strict=True)], schema=_PACKED)
+            beside = zip_.compress(_to_ipc(rest)) if carry else None
+            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip([(part << 32) + seq, np.array(ids, "<i8").tobytes(), beside, np.array([len(t) for t in texts], "<i8").tobytes(), body, size], _PACKED.types, strict=True)], schema=_PACKED)
 
         for b in batches:
-            for doc, number, text in zip(*(b.column(c).to_pylist() for c in ("doc_id", "row", "text")), strict=True):
+            first, others = 0, b.select(range(2, b.num_columns)) if carry else None
+            for i, (doc, text) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)):
                 raw = (text or "").encode("utf-8", "replace")
                 if texts and size + len(raw) > most:
+                    if carry and i > first:
+                        rest.append(others.slice(first, i - first))
                     yield row()
-                    seq, ids, numbers, texts, size = seq + 1, [], [], [], 0
+                    first, seq, ids, texts, rest, size = i, seq + 1, [], [], [], 0
                 ids.append(NONE_ID if doc is None else doc)
-                numbers.append(number)
                 texts.append(raw)
                 size += len(raw)
+            if carry and b.num_rows > first:
+                rest.append(others.slice(first))
         if texts:
             yield row()
 
     return run
 
 
+def _to_ipc(pieces: list[pa.RecordBatch]) -> bytes:
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, pieces[0].schema) as w:
+        for piece in pieces:
+            w.write_batch(piece)
+    return sink.getvalue().to_pybytes()
+
+
 # ---------------------------------------------------------------- minimizers
 
 _K = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
@@ -203,6 +217,37 @@ def _unpack_row(b: pa.RecordBatch, i: int) -> Batch:
     return Batch(*(b.column(c)[i].as_py() for c in ("ids", "sizes", "body", "bytes")))
 
 
+def equal_groups(buf: np.ndarray, start: np.ndarray, size: np.ndarray, order: np.ndarray, new: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """``order`` and starts of groups such that the spans of a group have the same bytes, not only the same digest.
+
+    Each span is compared with the first of its group; one that differs becomes a
+    group of its own right behind it.
+    """
+    group = np.cumsum(new) - 1
+    first = order[new][group]
+    bad = size[order] != size[first]
+    at = np.nonzero(~new & ~bad)[0]
+    ends = np.cumsum(size[order[at]])
+    for lo, hi in _slices(ends, 1 << 20):
+        x, y = order[at[lo:hi]], first[at[lo:hi]]
+        differ = gather(buf, start[x], size[x]) != gather(buf, start[y], size[y])
+        if differ.any():
+            bad[at[lo:hi]] = np.logical_or.reduceat(differ, np.cumsum(size[x]) - size[x])
+    if not bad.any():
+        return order, new
+    moved = np.lexsort((bad, group))
+    return order[moved], (new | bad)[moved]
+
+
+def _slices(ends: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
+    """Index ranges of about ``most`` by the running sums ``ends``."""
+    lo = 0
+    while lo < len(ends):
+        hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + most, "right")))
+        yield lo, hi
+        lo = hi
+
+
 # ---------------------------------------------------------------- pass 1: which minimizers are in two documents
 
 def _short(m: np.ndarray) -> np.ndarray:
@@ -219,27 +264,28 @@ def _from_five(raw: bytes) -> np.ndarray:
     return out.view("<u8").ravel()
 
 
-def _distinct(a: Anchors, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct (bucket, five-byte hash) of a batch, in order: bucket, hash, whether in two documents; and the place of each run in them."""
+def _distinct(a: Anchors, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct (bucket, five-byte hash) of a batch, in order: bucket, hash, whether in two documents, how many runs (255 at most); and the place of each run in them."""
     own = (bucket_of(a.m, n).astype(np.uint64) << np.uint64(40)) | _short(a.m)
     u, inv = np.unique(own, return_inverse=True)
     least, most = np.full(len(u), 1 << 62), np.full(len(u), -1)
     np.minimum.at(least, inv, a.doc)
     np.maximum.at(most, inv, a.doc)
-    return (u >> np.uint64(40)).astype(np.int32), u & np.uint64(0xFFFFFFFFFF), least != most, inv
+    runs = np.minimum(np.bincount(inv, minlength=len(u)), 255).astype(np.uint8)
+    return (u >> np.uint64(40)).astype(np.int32), u & np.uint64(0xFFFFFFFFFF), least != most, runs, inv
 
 
-_HASHES = pa.schema([("bucket", pa.int32()), ("batch", pa.int64()), ("m", pa.binary()), ("two", pa.binary())])
+_HASHES = pa.schema([("bucket", pa.int32()), ("batch", pa.int64()), ("m", pa.binary()), ("two", pa.binary()), ("runs", pa.binary())])
 
 
 def _hashes(plan: SubstringPlan, n: int) -> object:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for i in range(b.num_rows):
-                bucket, m, two, _ = _distinct(_unpack_row(b, i).anchors(plan), n)
+                bucket, m, two, runs, _ = _distinct(_unpack_row(b, i).anchors(plan), n)
                 cut = np.searchsorted(bucket, np.arange(n + 1))
                 full = np.nonzero(np.diff(cut))[0]
-                yield pa.RecordBatch.from_arrays([pa.array(full.astype(np.int32)), pa.array(np.full(len(full), b.column("batch")[i].as_py())), pa.array([_five(m[cut[k] : cut[k + 1]]) for k in full], pa.binary()), pa.array([np.packbits(two[cut[k] : cut[k + 1]]).tobytes() for k in full], pa.binary())], schema=_HASHES)
+                yield pa.RecordBatch.from_arrays([pa.array(full.astype(np.int32)), pa.array(np.full(len(full), b.column("batch")[i].as_py())), pa.array([_five(m[cut[k] : cut[k + 1]]) for k in full], pa.binary()), pa.array([np.packbits(two[cut[k] : cut[k + 1]]).tobytes() for k in full], pa.binary()), pa.array([runs[cut[k] : cut[k + 1]].tobytes() for k in full], pa.binary())], schema=_HASHES)
 
     return run
 
@@ -260,13 +306,13 @@ _BITS = pa.schema([("batch", pa.int64()), ("bucket", pa.int32()), ("bits", pa.bi
 
 
 def _shared_bits(plan: SubstringPlan) -> object:
-    """Per batch and bucket a bit for each hash: in two documents or not; and, if any is, whether in very many batches."""
+    """Per batch and bucket a bit for each hash: in two documents or not; and, if any is, whether in very many runs."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in _rows_of_bucket(batches):
             own = [_from_five(r["m"]) for r in rows]
             two = [np.unpackbits(np.frombuffer(r["two"], np.uint8), count=len(m)) for r, m in zip(rows, own, strict=True)]
             u, inv, count = np.unique(np.concatenate(own), return_inverse=True, return_counts=True)
-            flagged, hot = count > 1, count > plan.hot_batches
+            flagged, hot = count > 1, np.bincount(inv, np.concatenate([np.frombuffer(r["runs"], np.uint8) for r in rows])) > plan.hot_runs
             flagged[inv[np.concatenate(two).astype(bool)]] = True
             ends = np.cumsum([len(m) for m in own])[:-1]
             bits = [np.packbits(x).tobytes() for x in np.split(flagged[inv], ends)]
@@ -278,10 +324,10 @@ def _shared_bits(plan: SubstringPlan) -> object:
 
 # ---------------------------------------------------------------- pass 2: smallest document of each string
 
-def _candidates(a: Anchors, bits: dict[int, tuple[bytes, bytes]], n: int, plan: SubstringPlan) -> tuple[Anchors, np.ndarray, np.ndarray]:
+def _candidates(buf: np.ndarray, a: Anchors, bits: dict[int, tuple[bytes, bytes]], n: int, plan: SubstringPlan) -> tuple[Anchors, np.ndarray, np.ndarray]:
     """Runs whose minimizer is in two documents, hot ones as runs of one string with a key of its own;
     the first run of each distinct (bucket, m, s), in order; the place of each run in them."""
-    bucket, m, _, inv = _distinct(a, n)
+    bucket, m, _, _, inv = _distinct(a, n)
     cut = np.searchsorted(bucket, np.arange(n + 1))
     flag, hot = np.zeros(len(m), bool), np.zeros(len(m), bool)
     for k in np.nonzero(np.diff(cut))[0]:
@@ -303,6 +349,7 @@ def _candidates(a: Anchors, bits: dict[int, tuple[bytes, bytes]], n: int, plan:
     order = np.lexsort((key["s"], key["m"], key["b"]))
     new = np.ones(len(order), bool)
     new[1:] = key[order][1:] != key[order][:-1]
+    order, new = equal_groups(buf, c.start, c.n + plan.length - 1, order, new)
     place = np.empty(len(order), np.int64)
     place[order] = np.cumsum(new) - 1
     return c, order[new], place
@@ -327,7 +374,7 @@ def _segments(plan: SubstringPlan, n: int) -> object:
         for b in batches:
             for i in range(b.num_rows):
                 batch = _unpack_row(b, i)
-                a, head, place = _candidates(batch.anchors(plan), _bits_of(b, i), n, plan)
+                a, head, place = _candidates(batch.buf, batch.anchors(plan), _bits_of(b, i), n, plan)
                 least = np.full(len(head), NONE_ID)
                 np.minimum.at(least, place, batch.ids[a.doc])
                 bucket = bucket_of(a.m[head], n)
@@ -472,6 +519,7 @@ def _owners(plan: SubstringPlan) -> object:
             order = np.lexsort((doc, s, m))
             new = np.ones(len(m), bool)
             new[1:] = (m[order][1:] != m[order][:-1]) | (s[order][1:] != s[order][:-1])
+            order, new = equal_groups(body, begin, size, order, new)
             place = np.empty(len(m), np.int64)
             place[order] = np.cumsum(new) - 1
             head = order[new]  # a distinct segment's row of the smallest document
@@ -523,70 +571,98 @@ def covered(a: Anchors, place: np.ndarray, owners: np.ndarray, mixed: np.ndarray
     return np.cumsum(edge[:-1]) > 0
 
 
-def _remove(plan: SubstringPlan, n: int, texts: bool) -> object:
-    fields = [("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64())]
-    kinds = pa.schema([("row", pa.int64()), *fields, ("kept", pa.string())] if texts else [*fields, ("kept_sha256", pa.string())])
+def _kept(batches: Iterator[pa.RecordBatch], plan: SubstringPlan, n: int) -> Iterator[tuple[pa.RecordBatch, int, Batch, list[int], list[int], list[bytes]]]:
+    """For each pack: its row, the documents, and by document the bytes removed, the runs removed and what is left."""
+    unzip = zstandard.ZstdDecompressor()
+    for b in batches:
+        for i in range(b.num_rows):
+            batch = _unpack_row(b, i)
+            a, head, place = _candidates(batch.buf, batch.anchors(plan), _bits_of(b, i), n, plan)
+            owners, mixed = np.zeros(len(head), np.int64), []
+            got = {x["bucket"]: x["owners"] for x in b.column("told")[i].as_py() or []}
+            cut = np.searchsorted(bucket_of(a.m[head], n), np.arange(n + 1))
+            for k in np.nonzero(np.diff(cut))[0]:
+                told = np.frombuffer(unzip.decompress(got[int(k)]), "<i8")
+                own = int(cut[k + 1] - cut[k])
+                owners[cut[k] : cut[k + 1]] = told[:own]
+                mixed.append(told[own:])
+            gone = covered(a, place, owners, np.concatenate(mixed) if mixed else np.zeros(0, np.int64), a.n[head], batch.ids[a.doc], len(batch.buf), plan.length)
+            removed, spans, kept = [], [], []
+            for s, size in zip(batch.starts.tolist(), batch.sizes.tolist(), strict=True):
+                g = gone[s : s + size]
+                count = int(g.sum())
+                removed.append(count)
+                spans.append(int(g[0]) + int((g[1:] & ~g[:-1]).sum()) if count else 0)
+                kept.append(batch.raw[s : s + size] if not count else batch.buf[s : s + size][~g].tobytes())
+            yield b, i, batch, removed, spans, kept
+
+
+def _digests(plan: SubstringPlan, n: int) -> object:
+    kinds = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, _, batch, removed, spans, kept in _kept(batches, plan, n):
+            ids = [None if d == NONE_ID else d for d in batch.ids.tolist()]
+            cols = [ids, batch.sizes.tolist(), removed, spans, [hashlib.sha256(k).hexdigest() for k in kept]]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds.types, strict=True)], schema=kinds)
+
+    return run
+
 
+def _texts(plan: SubstringPlan, n: int, cols: list[str]) -> object:
+    """The rows packed with their other columns, texts cut, n_chars of those set anew, emptied rows dropped."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unzip = zstandard.ZstdDecompressor()
-        for b in batches:
-            for i in range(b.num_rows):
-                batch = _unpack_row(b, i)
-                a, head, place = _candidates(batch.anchors(plan), _bits_of(b, i), n, plan)
-                owners, mixed = np.zeros(len(head), np.int64), []
-                got = {x["bucket"]: x["owners"] for x in b.column("told")[i].as_py() or []}
-                cut = np.searchsorted(bucket_of(a.m[head], n), np.arange(n + 1))
-                for k in np.nonzero(np.diff(cut))[0]:
-                    told = np.frombuffer(unzip.decompress(got[int(k)]), "<i8")
-                    own = int(cut[k + 1] - cut[k])
-                    owners[cut[k] : cut[k + 1]] = told[:own]
-                    mixed.append(told[own:])
-                gone = covered(a, place, owners, np.concatenate(mixed) if mixed else np.zeros(0, np.int64), a.n[head], batch.ids[a.doc], len(batch.buf), plan.length)
-                removed, spans, kept = [], [], []
-                for s, size in zip(batch.starts.tolist(), batch.sizes.tolist(), strict=True):
-                    g = gone[s : s + size]
-                    count = int(g.sum())
-                    removed.append(count)
-                    spans.append(int(g[0]) + int((g[1:] & ~g[:-1]).sum()) if count else 0)
-                    kept.append(batch.raw[s : s + size] if not count else batch.buf[s : s + size][~g].tobytes())
-                ids = [None if d == NONE_ID else d for d in batch.ids.tolist()]
-                cols = [ids, batch.sizes.tolist(), removed, spans]
-                cols = [np.frombuffer(b.column("rows")[i].as_py(), "<i8").tolist(), *cols, [k.decode("utf-8", "ignore") for k in kept]] if texts else [*cols, [hashlib.sha256(k).hexdigest() for k in kept]]
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds.types, strict=True)], schema=kinds)
+        for b, i, _, removed, _, kept in _kept(batches, plan, n):
+            rest = pa.ipc.open_stream(unzip.decompress(b.column("rest")[i].as_py())).read_all().combine_chunks()
+            null = rest.column(rest.num_columns - 1).to_pylist()
+            texts = [None if z else k.decode("utf-8", "ignore") for z, k in zip(null, kept, strict=True)]
+            fields, at = [], 0
+            for c in cols:
+                if c == "text":
+                    fields.append(pa.array(texts, pa.string()))
+                    continue
+                own, at = rest.column(at), at + 1
+                if c == "n_chars":
+                    own = pa.array([len(t) if r else v for v, t, r in zip(own.to_pylist(), texts, removed, strict=True)], pa.int64()).cast(own.type)
+                fields.append(own)
+            stays = pa.array([not r or bool(t) for r, t in zip(removed, texts, strict=True)], pa.bool_())
+            yield from pa.Table.from_arrays(fields, names=cols).filter(stays).combine_chunks().to_batches()
 
     return run
 
 
-def dedup(docs: DataFrame, plan: SubstringPlan = SubstringPlan(), texts: bool = False) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans and kept_sha256; with ``texts``, ``docs`` has a ``row`` number that comes back beside the ``kept`` text."""
-    spark = docs.sparkSession
-    packed = stage(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("row") if texts else F.lit(0).cast("long").alias("row"), "text").mapInArrow(_pack(plan.batch_bytes), _PACKED_DDL), "packed")
+def _packs_with_owners(packed: DataFrame, plan: SubstringPlan) -> tuple[DataFrame, int]:
+    """Packs with their shared minimizers and the owners of their candidates; the number of buckets."""
+    spark = packed.sparkSession
     total = packed.agg(F.sum("bytes")).first()[0] or 0
     n = max(parts(spark), -(-total // plan.part_bytes))
-    hashes = packed.mapInArrow(_hashes(plan, n), "bucket int, batch long, m binary, two binary")
+    hashes = packed.mapInArrow(_hashes(plan, n), "bucket int, batch long, m binary, two binary, runs binary")
     bits = hashes.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(_shared_bits(plan), "batch long, bucket int, bits binary, hot binary")
     shared = stage(bits.groupBy("batch").agg(F.collect_list(F.struct("bucket", "bits", "hot")).alias("shared")), "shared")  # a bit a minimizer of one batch
     joined = packed.join(shared.withColumnRenamed("batch", "b1"), F.col("batch") == F.col("b1"), "left").drop("b1")
-    segments = joined.mapInArrow(_segments(plan, n), "bucket int, batch long, n long, body binary")
+    segments = joined.drop("rest").mapInArrow(_segments(plan, n), "bucket int, batch long, n long, body binary")
     owners = segments.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(_owners(plan), "batch long, bucket int, owners binary")
     told = stage(owners.groupBy("batch").agg(F.collect_list(F.struct("bucket", "owners")).alias("told")), "told")
-    both = joined.join(told.withColumnRenamed("batch", "b2"), F.col("batch") == F.col("b2"), "left").drop("b2")
-    ddl = "doc_id long, n_bytes long, n_removed long, n_spans long, "
-    return both.mapInArrow(_remove(plan, n, texts), "row long, " + ddl + "kept string" if texts else ddl + "kept_sha256 string")
+    return joined.join(told.withColumnRenamed("batch", "b2"), F.col("batch") == F.col("b2"), "left").drop("b2"), n
+
 
+def dedup(docs: DataFrame, plan: SubstringPlan = SubstringPlan()) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans and kept_sha256."""
+    packed = stage(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_pack(plan.batch_bytes, False), _PACKED_DDL), "packed")
+    both, n = _packs_with_owners(packed, plan)
+    return both.mapInArrow(_digests(plan, n), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def without_repeats(docs: DataFrame, plan: SubstringPlan = SubstringPlan()) -> DataFrame:
     """``docs`` with texts cut to what ``dedup`` leaves (a character that lost a byte goes), n_chars set anew, emptied rows dropped.
 
-    Untouched texts stay as they are, empty and null ones included.
+    Untouched texts stay as they are, empty and null ones included. Other columns
+    travel in the packs, so no text is joined back to its row.
     """
     cols = docs.columns
-    numbered = stage(docs.select(*[F.col(f"`{c}`") for c in cols], F.monotonically_increasing_id().alias("__row")), "numbered")
-    kept = dedup(numbered.select("doc_id", "text", F.col("__row").alias("row")), plan, texts=True)
-    cut = kept.filter("n_removed > 0").select(F.col("row").alias("__r"), F.col("kept").alias("__kept"))
-    joined = numbered.join(cut, F.col("__row") == F.col("__r"), "left")
-    text = F.when(F.col("__r").isNull(), F.col("text")).otherwise(F.col("__kept"))
-    out = joined.withColumn("__text", text).filter(F.col("__r").isNull() | (F.col("__text") != ""))
-    same = {f.name: f.dataType for f in docs.schema}
-    return out.select(*[F.col("__text").alias(c) if c == "text" else F.when(F.col("__r").isNull(), F.col(c)).otherwise(F.char_length("__text")).cast(same[c]).alias(c) if c == "n_chars" else F.col(f"`{c}`") for c in cols])
+    id_, text, null = fresh(cols, "pack_id", "pack_text", "pack_null")
+    source = docs.select(F.col("doc_id").cast("long").alias(id_), F.col("text").alias(text), *named([c for c in cols if c != "text"]), F.col("text").isNull().alias(null))
+    packed = stage(source.mapInArrow(_pack(plan.batch_bytes, True), _PACKED_DDL), "packed")
+    both, n = _packs_with_owners(packed, plan)
+    return both.mapInArrow(_texts(plan, n, cols), docs.schema)

@@ -63,7 +63,7 @@ def test_substrings_match_brute_force(spark, edge, hot):
     for i in range(60):
         own = " ".join(rng.choice(words) + str(rng.randrange(9)) for _ in range(rng.randrange(0, 60)))
         docs.append((i % 50 + 10, own + (passage[rng.randrange(40) :] if i % 3 == 0 else "") + own[:20]))
-    plan = suffix_dedup.SubstringPlan(batch_bytes=4000, shard_symbols=500, merge_symbols=3000, hot_batches=hot)
+    plan = suffix_dedup.SubstringPlan(batch_bytes=4000, shard_symbols=500, merge_symbols=3000, hot_runs=hot)
     got = suffix_dedup.dedup(spark.createDataFrame(docs, "doc_id long, text string"), plan)
     assert Counter(map(tuple, got.collect())) == Counter(brute_repeats(docs, 50))
 
@@ -182,17 +182,6 @@ def test_links_within_find_all_classes(dense):
     assert classes(zip(a, b)) == classes(whole)
 
 
-def test_far_links_large_buckets_lose_no_class():
-    rng = np.random.default_rng(5)
-    base = rng.integers(0, 1 << 62, (3, 4)).astype(np.uint64)
-    f = base[rng.integers(0, 3, 120)].copy()
-    for _ in range(25):
-        f[np.arange(120), rng.integers(0, 4, 120)] ^= (np.uint64(1) << rng.integers(0, 63, 120).astype(np.uint64))
-    small, large = simhash._far_links(f, 40, 1000), simhash._far_links(f, 40, 8)
-    label = lambda links: simhash._forest(120, *links)
-    assert np.array_equal(label(small)[0], label(large)[0])
-
-
 def test_near_copies_keep_one_of_a_group(spark):
     rng = random.Random(8)
     words = ["".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(400)]
