@@ -2,72 +2,43 @@
 
 ``run(spark, sf_dir)`` applies STAGES in order; each result is written as Parquet
 in the shared folder and read again as the next stage's input. All but the last
-return the columns of ``documents``.
+return the columns of ``documents``. A stage may be called on any frame, lazy or
+not: what its result still has to read (keys of dropped rows, packed passages)
+stays in the shared folder until the driver ends, all else it removes itself.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
-from functools import wraps
-
 from pyspark.sql import DataFrame, SparkSession
 
 from switchlab.llm import factor_machine, packing, quality_rules, simhash, suffix_dedup
-from switchlab.llm.common import drop_path, stage, staged_paths, table
+from switchlab.llm.common import drop, stage, table
 from switchlab.llm.queries import vocabulary
 
 #: Passages this long in bytes count as repeated; shorter shared phrases stay.
 REPEAT = suffix_dedup.SubstringPlan(length=100, gram=48)
 
-Step = Callable[[SparkSession, DataFrame, str], DataFrame]
-_before: list[str] = []  # what the step before has staged
-
-
-def step(first: bool = False) -> Callable[[Step], Step]:
-    """A stage that starts by removing what the stage before it staged: its result is written by then, and is ``docs``."""
-    def wrap(f: Step) -> Step:
-        @wraps(f)
-        def run_step(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-            if not first:
-                for path in _before:
-                    if path != getattr(docs, "_staged_path", None):
-                        drop_path(spark, path)
-            _before.clear()
-            known = len(staged_paths())
-            out = f(spark, docs, sf_dir)
-            _before.extend(staged_paths()[known:])
-            return out
-
-        return run_step
-
-    return wrap
-
 
-@step(first=True)
 def rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that pass the quality rules."""
+    """Documents that pass the quality rules, without the lines that are frequent on their host."""
     return quality_rules.keep_good(docs)
 
 
-@step()
 def classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the factorisation machine scores as good, learnt from the labels of these documents."""
     return factor_machine.keep_good(docs, table(spark, sf_dir, "labels"))
 
 
-@step()
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies."""
     return simhash.near_copies(docs)
 
 
-@step()
 def repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without passages that a document of smaller id has; documents with nothing left go, n_chars follows."""
     return suffix_dedup.without_repeats(docs, REPEAT)
 
 
-@step()
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of the documents in sequences of ids."""
     return packing.pack(docs, vocabulary("word_bpe_49k.json"))
@@ -81,5 +52,6 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, one in STAGES[:-1]:
-        docs = stage(one(spark, docs, sf_dir), name.replace(" ", "-"))
+        before, docs = docs, stage(one(spark, docs, sf_dir), name.replace(" ", "-"))
+        drop(before)  # its successor is written
     return STAGES[-1][1](spark, docs, sf_dir)
