@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from .common import drop, fresh, named, stage
+from .common import drop, fresh, lean, named, slices, stage
 
 SYMBOLS = "#*$%&|<>"
 BLANKS = " \t\n\v\f\r"
@@ -103,7 +103,7 @@ def line_counts(text: str | None) -> dict[int, int]:
 
 def _lines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     kinds = pa.schema([("host", pa.int64()), ("lines", pa.list_(pa.int64()))])
-    for batch in batches:
+    for batch in slices(batches):
         keys = [list(line_counts(text)) for text in batch.column("text").to_pylist()]
         yield pa.RecordBatch.from_arrays([batch.column("host"), pa.array(keys, kinds.field("lines").type)], schema=kinds)
 
@@ -115,7 +115,7 @@ def host_of() -> F.Column:
 
 def frequent_lines(docs: DataFrame, limits: LineLimits) -> DataFrame:
     """(host, line): the hashes of the lines above the limits, staged."""
-    seen = docs.select(host_of().alias("host"), "text").mapInArrow(_lines, "host long, lines array<long>")
+    seen = docs.select(host_of().alias("host"), "text").mapInArrow(lean(_lines), "host long, lines array<long>")
     counts = seen.select("host", F.explode("lines").alias("line")).groupBy("host", "line").agg(F.count("*").alias("n")).filter(F.col("n") > limits.min_docs)
     hosts = docs.groupBy(host_of().alias("host")).agg(F.count("*").alias("host_docs"))
     return stage(counts.join(hosts, "host").filter(F.col("n") > F.col("host_docs") * limits.share).select("host", "line"), "often")
@@ -147,20 +147,20 @@ def _over_texts(docs: DataFrame, limits: LineLimits, source: DataFrame, kinds: s
         shared = spark.sparkContext.broadcast(by_host)
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
+            for b in slices(batches):
                 yield work(b, [shared.value.get(h, none) for h in b.column(b.num_columns - 1).to_pylist()])
 
-        return source.mapInArrow(run, kinds)
+        return source.mapInArrow(lean(run), kinds)
     h, lines = fresh(source.columns, "host_hash", "host_lines")
     lists = often.groupBy(F.col("host").alias(h)).agg(F.collect_list("line").alias(lines))  # a host has fewer than (lines a document) / share
     joined = source.join(lists, F.col(f"`{host}`") == F.col(h), "left").drop(h)
 
     def run_joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             sets = [set(x or ()) for x in b.column(b.num_columns - 1).to_pylist()]
             yield work(b.select(range(b.num_columns - 1)), sets)
 
-    return joined.mapInArrow(run_joined, kinds)
+    return joined.mapInArrow(lean(run_joined), kinds)
 
 
 def judge(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:

@@ -45,7 +45,7 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import component_labels, data_parts, drop, few, fresh, named, parts, stage
+from .common import component_labels, data_parts, drop, few, fresh, lean, named, parts, slices, stage
 
 # fixed value: the generator polynomial of the binary Golay code of length 23
 GOLAY = 0b101011100011
@@ -133,7 +133,7 @@ def _fingerprints(width: int) -> object:
     kinds = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             fps = np.array([fingerprint_of(t, width) for t in b.column("text").to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(fps.view(np.int64))], schema=kinds)
 
@@ -237,8 +237,8 @@ def _bucket_links(most: int, dense: int) -> object:
 def close_prints(own: DataFrame, most: int, dense: int, keys_per_part: int = 8_000_000) -> DataFrame:
     """Links (a, b) among the distinct fingerprints ``own`` (fp) that span their classes at ``most`` differing bits, staged."""
     n = data_parts(own.sparkSession, 16 * own.count(), keys_per_part)  # some 16 keys a fingerprint
-    keys = own.select("fp").mapInArrow(_fuzzy_64, "key long, fp long")
-    return stage(keys.repartition(n, "key").sortWithinPartitions("key").mapInArrow(_bucket_links(most, dense), "a long, b long").distinct(), "near")
+    keys = own.select("fp").mapInArrow(lean(_fuzzy_64), "key long, fp long")
+    return stage(keys.repartition(n, "key").sortWithinPartitions("key").mapInArrow(lean(_bucket_links(most, dense)), "a long, b long").distinct(), "near")
 
 
 def link_fingerprints(docs: DataFrame, width: int = 3, most: int = 2, dense: int = 4096) -> DataFrame:
@@ -246,7 +246,7 @@ def link_fingerprints(docs: DataFrame, width: int = 3, most: int = 2, dense: int
     if most > 2:
         raise ValueError("the keys guarantee two differing bits at most")
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    rows = stage(src.mapInArrow(_fingerprints(width), "doc_id long, fp long"), "prints")
+    rows = stage(src.mapInArrow(lean(_fingerprints(width)), "doc_id long, fp long"), "prints")
     own = stage(rows.groupBy("fp").agg(F.min("doc_id").alias("first")), "distinct")
     links = close_prints(own, most, dense)
     roots = component_labels(links)
@@ -314,12 +314,6 @@ def prefix(h: np.ndarray, often: np.ndarray, alike: float) -> np.ndarray:
     return h[np.argsort(often[h % np.uint64(len(often))], kind="stable")[:most]] if len(h) else h
 
 
-def similarity(a: np.ndarray, b: np.ndarray) -> float:
-    """Jaccard similarity of two sorted sets."""
-    both = len(np.intersect1d(a, b, assume_unique=True))
-    return both / (len(a) + len(b) - both) if len(a) + len(b) else 1.0
-
-
 _SEEN = pa.schema([("k1", pa.int64()), ("k2", pa.int64()), ("id", pa.int64()), ("node", pa.int64()), ("digest", pa.binary()), ("size", pa.int32()), ("f1", pa.int64()), ("f2", pa.int64()), ("slot", pa.int32()), ("n", pa.int64())])
 _SEEN_DDL = "k1 long, k2 long, id long, node long, digest binary, size int, f1 long, f2 long, slot int, n long"
 
@@ -454,26 +448,13 @@ def _copies_pairs(p: NearCopies) -> object:
 
 
 def _set_rows(width: int) -> object:
-    kinds = pa.schema([("node", pa.int64()), ("h", pa.binary())])
+    kinds = pa.schema([("node", pa.int64()), ("h", pa.list_(pa.int64()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for k in range(0, b.num_rows, 512):
-                piece = b.slice(k, 512)
-                sets = [shingle_set(t, width).astype("<u8").tobytes() for t in piece.column("text").to_pylist()]
-                yield pa.RecordBatch.from_arrays([piece.column("node"), pa.array(sets, pa.binary())], schema=kinds)
-
-    return run
-
-
-def _alike(alike: float) -> object:
-    kinds = pa.schema([("a", pa.int64()), ("b", pa.int64())])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            hit = [similarity(np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")) >= alike - 1e-9 for x, y in zip(b.column("ha"), b.column("hb"), strict=True) for x, y in [(x.as_buffer(), y.as_buffer())]]
-            own = b.filter(pa.array(hit, pa.bool_()))
-            yield pa.RecordBatch.from_arrays([own.column("a"), own.column("b")], schema=kinds)
+        for b in slices(batches):
+            sets = [shingle_set(t, width).view(np.int64) for t in b.column("text").to_pylist()]
+            ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([b.column("node"), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sets)))], schema=kinds)
 
     return run
 
@@ -504,9 +485,11 @@ def _verified(pairs: DataFrame, heads: DataFrame, docs: DataFrame, p: NearCopies
     ends = near.select(F.col("a").alias("node")).union(near.select("b")).distinct().join(heads, "node").select("node", F.col("o.k1").alias("k1"), F.col("o.k2").alias("k2"))
     ends = stage(ends, "ends")
     texts = docs.select(*(k.alias(c) for k, c in zip(_content_keys(docs), ("k1", "k2"), strict=True)), "text").join(few(ends, p.broadcast_rows), ["k1", "k2"]).select("node", "text")
-    sets = stage(texts.mapInArrow(_set_rows(p.width), "node long, h binary").groupBy("node").agg(F.first("h").alias("h")), "sets")  # equal rows have equal sets
-    both = near.join(sets.select(F.col("node").alias("a"), F.col("h").alias("ha")), "a").join(sets.select(F.col("node").alias("b"), F.col("h").alias("hb")), "b")
-    out = stage(both.select("a", "b", "ha", "hb").mapInArrow(_alike(p.alike), "a long, b long"), "alike")
+    sets = stage(texts.mapInArrow(lean(_set_rows(p.width)), "node long, h array<long>").groupBy("node").agg(F.first("h").alias("h")), "sets")  # equal rows have equal sets
+    side = [sets.select(F.col("node").alias(c), F.col("h").alias("h" + c)) for c in ("a", "b")]
+    shared = F.size(F.array_intersect("ha", "hb"))  # sets hold no element twice
+    alike = near.join(side[0], "a").join(side[1], "b").filter(shared * (1 + p.alike) >= p.alike * (F.size("ha") + F.size("hb")) - 1e-9)
+    out = stage(alike.select("a", "b"), "alike")
     drop(near, ends, sets)
     return out
 
@@ -540,7 +523,7 @@ def _apart_pairs(left: DataFrame, roots: DataFrame, p: NearCopies) -> DataFrame:
 def near_links(heads: DataFrame, docs: DataFrame, keys: DataFrame, p: NearCopies) -> DataFrame:
     """Links (a, b), all verified, that join what is alike among ``heads`` (node, size, f1, f2, o) into components."""
     n = parts(heads.sparkSession)
-    met = stage(keys.repartition(n, "key", "salt").sortWithinPartitions("key", "salt").mapInArrow(_copies_pairs(p), "a long, b long, key long, size int"), "met")
+    met = stage(keys.repartition(n, "key", "salt").sortWithinPartitions("key", "salt").mapInArrow(lean(_copies_pairs(p)), "a long, b long, key long, size int"), "met")
     pairs = met.filter("key IS NULL").select("a", "b").union(_golay_pairs(heads, 2, 4096)).distinct()
     links = _verified(pairs, heads, docs, p)
     large = met.filter("key IS NOT NULL").select("key", "a", "size")
@@ -557,7 +540,7 @@ def _sets_seen(docs: DataFrame, p: NearCopies) -> tuple[DataFrame, DataFrame, in
     keyed = docs.select(*(k.alias(c) for k, c in zip(_content_keys(docs), ("k1", "k2"), strict=True)), F.col("doc_id").cast("long").alias("id"), "text")
     order = F.struct(F.col("id").isNull().alias("none"), "id", "k1", "k2")
     for seed in range(8):
-        seen = stage(keyed.mapInArrow(_copies_sets(p, seed), _SEEN_DDL), "sets-seen")
+        seen = stage(keyed.mapInArrow(lean(_copies_sets(p, seed)), _SEEN_DDL), "sets-seen")
         own = seen.filter("slot IS NULL").groupBy("digest", "size").agg(F.min(order).alias("o"), *(F.first(c).alias(c) for c in ("node", "f1", "f2")))
         heads = stage(own, "heads")
         if heads.groupBy("node").agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
@@ -578,8 +561,8 @@ def near_copies(docs: DataFrame, p: NearCopies = NearCopies()) -> DataFrame:
     often = np.zeros(p.slots, np.int64)
     for r in seen.filter("slot IS NOT NULL").groupBy("slot").agg(F.sum("n").alias("n")).toLocalIterator():  # ``slots`` rows at most
         often[r["slot"]] = r["n"]
-    shared = spark.sparkContext.broadcast(often)
-    keys = docs.select("text").mapInArrow(_copies_keys(p, seed, shared), "key long, salt int, node long, size int")
+    shared = spark.sparkContext.broadcast(np.minimum(often, (1 << 31) - 1).astype(np.int32))
+    keys = docs.select("text").mapInArrow(lean(_copies_keys(p, seed, shared)), "key long, salt int, node long, size int")
     links = near_links(heads, docs, keys, p)
     roots = component_labels(links)
     ranked = heads.join(roots, "node", "left").select(F.coalesce("root", "node").alias("root"), "o")

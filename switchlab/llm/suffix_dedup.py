@@ -46,7 +46,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh, named, parts, stage
+from .common import fresh, lean, named, parts, slices, stage
 
 NONE_ID = (1 << 63) - 1
 MIXED = -(1 << 63)  # in place of an owner: the strings of the segment have different ones
@@ -83,7 +83,7 @@ def _pack(most: int, carry: bool) -> object:
             beside = zip_.compress(_to_ipc(rest)) if carry else None
             return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip([(part << 32) + seq, np.array(ids, "<i8").tobytes(), beside, np.array([len(t) for t in texts], "<i8").tobytes(), body, size], _PACKED.types, strict=True)], schema=_PACKED)
 
-        for b in batches:
+        for b in slices(batches):
             first, others = 0, b.select(range(2, b.num_columns)) if carry else None
             for i, (doc, text) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)):
                 raw = (text or "").encode("utf-8", "replace")
@@ -637,21 +637,21 @@ def _packs_with_owners(packed: DataFrame, plan: SubstringPlan) -> tuple[DataFram
     spark = packed.sparkSession
     total = packed.agg(F.sum("bytes")).first()[0] or 0
     n = max(parts(spark), -(-total // plan.part_bytes))
-    hashes = packed.mapInArrow(_hashes(plan, n), "bucket int, batch long, m binary, two binary, runs binary")
-    bits = hashes.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(_shared_bits(plan), "batch long, bucket int, bits binary, hot binary")
+    hashes = packed.mapInArrow(lean(_hashes(plan, n)), "bucket int, batch long, m binary, two binary, runs binary")
+    bits = hashes.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(lean(_shared_bits(plan)), "batch long, bucket int, bits binary, hot binary")
     shared = stage(bits.groupBy("batch").agg(F.collect_list(F.struct("bucket", "bits", "hot")).alias("shared")), "shared")  # a bit a minimizer of one batch
     joined = packed.join(shared.withColumnRenamed("batch", "b1"), F.col("batch") == F.col("b1"), "left").drop("b1")
-    segments = joined.drop("rest").mapInArrow(_segments(plan, n), "bucket int, batch long, n long, body binary")
-    owners = segments.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(_owners(plan), "batch long, bucket int, owners binary")
+    segments = joined.drop("rest").mapInArrow(lean(_segments(plan, n)), "bucket int, batch long, n long, body binary")
+    owners = segments.repartition(n, "bucket").sortWithinPartitions("bucket", "batch").mapInArrow(lean(_owners(plan)), "batch long, bucket int, owners binary")
     told = stage(owners.groupBy("batch").agg(F.collect_list(F.struct("bucket", "owners")).alias("told")), "told")
     return joined.join(told.withColumnRenamed("batch", "b2"), F.col("batch") == F.col("b2"), "left").drop("b2"), n
 
 
 def dedup(docs: DataFrame, plan: SubstringPlan = SubstringPlan()) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans and kept_sha256."""
-    packed = stage(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_pack(plan.batch_bytes, False), _PACKED_DDL), "packed")
+    packed = stage(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(_pack(plan.batch_bytes, False)), _PACKED_DDL), "packed")
     both, n = _packs_with_owners(packed, plan)
-    return both.mapInArrow(_digests(plan, n), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return both.mapInArrow(lean(_digests(plan, n)), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def without_repeats(docs: DataFrame, plan: SubstringPlan = SubstringPlan()) -> DataFrame:
@@ -663,6 +663,6 @@ def without_repeats(docs: DataFrame, plan: SubstringPlan = SubstringPlan()) -> D
     cols = docs.columns
     id_, text, null = fresh(cols, "pack_id", "pack_text", "pack_null")
     source = docs.select(F.col("doc_id").cast("long").alias(id_), F.col("text").alias(text), *named([c for c in cols if c != "text"]), F.col("text").isNull().alias(null))
-    packed = stage(source.mapInArrow(_pack(plan.batch_bytes, True), _PACKED_DDL), "packed")
+    packed = stage(source.mapInArrow(lean(_pack(plan.batch_bytes, True)), _PACKED_DDL), "packed")
     both, n = _packs_with_owners(packed, plan)
-    return both.mapInArrow(_texts(plan, n, cols), docs.schema)
+    return both.mapInArrow(lean(_texts(plan, n, cols)), docs.schema)

@@ -313,24 +313,43 @@ def test_factor_machine_edges(spark, edge, empty):
     assert factor_machine.keep_good(edge, none).columns == edge.columns
 
 
+def brute_search(rows, k=5):
+    want = []
+    for a, (q, e) in enumerate(rows):
+        if q % 50 == 0:
+            s = sorted((-int(sum(int(x) * int(y) for x, y in zip(e, f))), i) for b, (i, f) in enumerate(rows) if b != a and len(f) == len(e))[:k]
+            want += [(q, r + 1, i, -x) for r, (x, i) in enumerate(s)]
+    return Counter(want)
+
+
 def test_search_matches_brute_force(spark):
     rng = np.random.default_rng(3)
     v = [(int(i), rng.normal(size=8).tolist(), 0) for i in range(300)]
     v += [(300 + i, v[50][1], 0) for i in range(20)] + [(400, None, 0), (401, [1.0, None], 0), (450, [float("nan")] * 8, 0), (None, [0.0] * 8, 0), (500, [1.0, 2.0], 0)]
-    got = topk.search(spark.createDataFrame(v, "vec_id long, embedding array<double>, label int"), vector_tile=64, query_tile=4).collect()
+    v += [(100, rng.normal(size=8).tolist(), 0), (100, v[100][1], 0), (7, v[7][1], 0)]  # repeated ids, rows too
+    df = spark.createDataFrame(v, "vec_id long, embedding array<double>, row int").selectExpr("*", "row AS query", "row AS score", "row AS rank", "row AS v")
+    got = topk.search(df, vector_tile=64, query_tile=4).collect()
     ok = [(i, np.floor(256 * np.array(e))) for i, e, _ in v if i is not None and e is not None and None not in e and np.isfinite(e).all()]
-    want = set()
-    for q, e in ok:
-        if q % 50 == 0:
-            s = sorted(((-int(e @ f), i) for i, f in ok if i != q and len(f) == len(e)))[:5]
-            want |= {(q, r + 1, i, -x) for r, (x, i) in enumerate(s)}
-    assert {tuple(r) for r in got} == want
+    assert Counter(tuple(r) for r in got) == brute_search(ok)
+
+
+def test_search_stops_reading_on_skewed_lists():
+    rng = np.random.default_rng(6)
+    v = np.floor(rng.pareto(1.2, (2000, 6)) * 10)
+    q = np.concatenate([v[:20], -v[20:30]])
+    lists, own = topk.Lists(v), np.full(len(q), -1)
+    found = topk.nra(q, own, lists, 5)
+    assert sum(f.depth < len(v) for f in found[:20]) >= 15  # most stop before the end
+    for f, x in zip(found, q):
+        scores = v @ x
+        assert set(np.argsort(-scores, kind="stable")[:5]) <= set(f.at) or sorted(scores[f.at])[-5:] == sorted(scores)[-5:]
+        assert f.scores is None or np.array_equal(f.scores, scores[f.at])
 
 
 def test_search_large_numbers_are_exact():
     q = np.array([[2.0**40, 3.0, 1.0]])
     v = np.array([[2.0**20, 1.0, 0.0], [2.0**20, 1.0, 1.0], [0.0, 0.0, 1.0]])
-    assert topk.nra(q, np.array([0]), v, np.array([1, 2, 3]), 2) == [(0, 1, 2**60 + 4), (0, 0, 2**60 + 3)]
+    assert topk.best(q, np.array([9]), v, np.array([1, 2, 3]), np.array([1, 2, 3]), 2) == [(0, 1, 2**60 + 4), (0, 0, 2**60 + 3)]
 
 
 def test_url_rules(spark):
