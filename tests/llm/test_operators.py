@@ -376,6 +376,65 @@ def test_html():
     assert html_extract.main_text(f"<body><ul><li><a href=x>one</a></li></ul><p>{long}</p><p>Short end.</p></body>") == f"{long} Short end."
 
 
+def quadratic_labels(found, rules=html_extract.BlockRules()):
+    """Both passes by their definition: each undecided block looks at every other."""
+    first = [html_extract.first_pass(b, rules) for b in found]
+    if "in" not in [x for x, _ in first]:
+        first = [("in" if not x and k == "near" else x, k) for x, k in first]
+    out = []
+    for i, b in enumerate(found):
+        if first[i][0]:
+            out.append(first[i][0])
+            continue
+        pool = [j for j in range(len(found)) if first[j][0] and (not b.article or found[j].article == b.article and found[j].place != html_extract.OUTSIDE)]
+        near = min((abs(i - j) for j in pool), default=0)
+        told = {first[j][0] for j in pool if abs(i - j) == near and (j > i or not b.heading or i + near not in pool)}
+        out.append(told.pop() if len(told) == 1 else "in" if b.article else "out")
+    return out
+
+
+def test_html_labels_match_their_definition():
+    rng = random.Random(12)
+    words = ["the", "of", "and", "to", "house", "river", "stone", "blue", "walks"]
+    for case in range(150):
+        parts = []
+        for _ in range(rng.randrange(1, 14)):
+            text = " ".join(rng.choice(words[: 4 + 5 * (rng.random() < 0.8)] if rng.random() < 0.8 else words[4:]) for _ in range(rng.choice([1, 4, 9, 12, 22, 40])))
+            tag = rng.choice(["p", "div", "section", "li", "h2", "nav", "aside", "article", 'div class="related-posts"', 'div class="ad-box"', 'div class="side-effects"'])
+            text = f"<a href=x>{text}</a>" if rng.random() < 0.2 else text
+            parts.append(f"<{tag}>{text}</{tag.split()[0]}>" if rng.random() < 0.9 else f"<{tag}>{text}")
+        found = html_extract.blocks("".join(parts))
+        assert [b.label for b in html_extract.label(found)] == quadratic_labels(found), case
+
+
+def test_html_without_article_by_density():
+    rng = random.Random(13)
+    prose = lambda n: " ".join(rng.choice(["the", "of", "a", "and", "harbour", "keeps", "old", "boats"]) for _ in range(n))
+    a, b, c = prose(40), prose(60), prose(64)
+    page = f'<body><ul><li><a href=x>one</a><li><a href=y>two</a></ul><div><h2>Boats now</h2><p>{a}</p><p>So it is.</p><p>{b}</p></div><div><a href=1>first story</a> <a href=2>next story</a></div><p>{" ".join(["Lorem"] * 30)}</p></body>'
+    assert html_extract.main_text(page) == f"Boats now {a} So it is. {b}"
+    for holder in ('<p class="side-effects">%s</p>', '<div class="search-theory">%s</div>', "<object>%s</object>", '<article><section class="related-work"><p>%s</p></section></article>', '<div class="related">%s</div>'):
+        assert html_extract.main_text(f"<body><ul><li><a href=x>one</a></ul>{holder % c}</body>") == c, holder
+    assert html_extract.main_text(f'<body><p>{a}</p><div id="comments"><p>{c}</p></div><div class="cookieNotice">{b}</div></body>') == a
+
+
+def test_html_long_pages_are_linear():
+    import time
+
+    began = time.time()
+    short = "<p>few words</p>" * 100_000
+    assert html_extract.main_text(f"<article>{short}</article>").count("few") == 100_000
+    deep = "<div>" * 50_000 + "<article><p>" + "the sea and the land " * 9 + "</p></article>" + "</div>" * 50_000 + "<footer>" + "the end of it " * 9 + "</footer>"
+    assert html_extract.main_text(deep).split() == ("the sea and the land " * 9).split()
+    assert time.time() - began < 30
+
+
+def test_html_rows_and_columns(spark):
+    rows = [(1, "u", "<p>" + "the sea and the land " * 9, "x", 5), (1, "u", "<p>" + "the sea and the land " * 9, "x", 5), (None, None, None, None, None)]
+    got = html_extract.extract(spark.createDataFrame(rows, "page_id long, url string, html string, text string, n_chars int")).collect()
+    assert sorted((r["page_id"] or 0, r["n_chars"]) for r in got) == [(0, 0), (1, 188), (1, 188)]
+
+
 def test_html_pages_are_their_articles(spark):
     import html
     import re
