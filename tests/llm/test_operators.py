@@ -109,6 +109,22 @@ def test_minimizer_runs_cover_every_string_once():
             assert key.setdefault(raw[s + k : s + k + 50], m) == m
 
 
+def test_equal_digests_are_compared_by_bytes():
+    buf = np.frombuffer(b"abcdeXabcdeYabcdfZabcdeWxbcde", np.uint8)
+    start, size = np.array([0, 6, 12, 18, 24]), np.full(5, 5)
+    order, new = suffix_dedup.equal_groups(buf, start, size, np.arange(5), np.array([True, False, False, False, False]))
+    groups = {tuple(sorted(order[np.cumsum(new) - 1 == g])) for g in range(new.sum())}
+    assert groups == {(0, 1, 3), (2,), (4,)}
+    a = suffix_dedup.Batch(np.arange(2).astype("<i8").tobytes(), np.array([120, 120], "<i8").tobytes(), zstandard.ZstdCompressor().compress(bytes(range(100, 220)) + bytes(range(60, 180))), 240)
+    plan = suffix_dedup.SubstringPlan()
+    runs = a.anchors(plan)
+    same = suffix_dedup.Anchors(runs.doc, runs.start, runs.n, np.full_like(runs.m, 7), np.full_like(runs.s, 9), runs.grams)
+    bits = {k: (b"\xff" * 8, b"") for k in range(4)}
+    c, head, place = suffix_dedup._candidates(a.buf, same, bits, 4, plan)
+    for k, h in enumerate(head[place]):
+        assert bytes(a.buf[c.start[k] : c.start[k] + c.n[k] + 49]) == bytes(a.buf[c.start[h] : c.start[h] + c.n[h] + 49])
+
+
 def test_without_repeats_keeps_columns(spark, edge):
     got = suffix_dedup.without_repeats(edge)
     assert got.columns == edge.columns
