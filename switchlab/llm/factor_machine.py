@@ -12,7 +12,8 @@ fixed table of 2**bits * (rank + 1) floats.
 
 Defined cases: null texts are empty and get a score; null n_chars is a value of
 its own; null labels are not learnt from; without labelled rows every score is
-0.5; repeated rows are scored row by row; an empty table gives no row.
+0.5; repeated rows are scored row by row, and of the texts that share an id one
+is learnt from; an empty table gives no row.
 """
 
 from __future__ import annotations
@@ -151,9 +152,10 @@ def fit(docs: DataFrame, labels: DataFrame, cfg: FMConfig = FMConfig()) -> FM:
         .orderBy("h", "k", "label").limit(cfg.sample_rows)
     )
     body = only(docs, ["doc_id", "text", "n_chars"])
-    joined = body.join(F.broadcast(picked), body.doc_id == picked.k).select(F.col("k").alias("key"), F.col("label").cast("long").alias("label"), "text", F.col("n_chars").cast("double").alias("n_chars"))
-    rows = joined.mapInArrow(_sparse(cfg), "key long, label long, idx array<long>, val array<double>").toPandas()
-    rows = rows.sort_values(["key", "label"], kind="stable").iloc[: 2 * cfg.sample_rows]
+    joined = body.join(F.broadcast(picked), body.doc_id == picked.k)  # ``sample_rows`` rows at most
+    # ids that documents share: one text each, by its hash, so the driver gets a row a picked label
+    one = joined.groupBy(F.col("k").alias("key"), F.col("label").cast("long").alias("label")).agg(F.min_by(F.struct("text", F.col("n_chars").cast("double").alias("n_chars")), F.xxhash64("text", "n_chars")).alias("o"))
+    rows = one.select("key", "label", "o.text", "o.n_chars").mapInArrow(_sparse(cfg), "key long, label long, idx array<long>, val array<double>").toPandas().sort_values(["key", "label"], kind="stable")
     return train([(np.asarray(i, np.int64), np.asarray(v)) for i, v in zip(rows["idx"], rows["val"], strict=True)], rows["label"].to_numpy(np.float64), cfg)
 
 

@@ -2,10 +2,12 @@
 
 Documents go out in ascending doc_id order. The id stream of a file is cut into
 sequences of equal length; a file holds record batches with two fixed-size-list
-columns, ``ids`` (16 or 32 bits) and ``mask`` (true for a real id), so a reader
-maps the file and finds sequence k without a copy: a list column's values are
-one buffer. Beside each file stands an index table (a row per document with file,
-place in the file and global start), which Spark writes.
+columns, ``ids`` (16 or 32 bits) and ``mask`` (a byte, 1 for a real id), so a reader
+maps the file and finds a sequence and its mask without a copy: a list column's
+values are one buffer. A small file beside it tells where each record batch
+begins, so that a reader of any store loads the batches that it needs, one at a
+time. An index table (a row per document with file, place in the file and global
+start) is written by Spark.
 
 Plan: one range exchange by doc_id (with the row as a second key, so that
 repeated ids can't land in one task), one pass that encodes a partition and
@@ -39,8 +41,8 @@ BATCH = 256  # sequences in a record batch
 
 
 def file_schema(width: int, wide: bool) -> pa.Schema:
-    """16 bits an id where the vocabulary allows it, else 32; the mask takes a bit an id."""
-    return pa.schema([("ids", pa.list_(pa.uint32() if wide else pa.uint16(), width)), ("mask", pa.list_(pa.bool_(), width))], metadata={"width": str(width)})
+    """16 bits an id where the vocabulary allows it, else 32; the mask takes a byte an id, so that it needs no unpacking."""
+    return pa.schema([("ids", pa.list_(pa.uint32() if wide else pa.uint16(), width)), ("mask", pa.list_(pa.uint8(), width))], metadata={"width": str(width)})
 
 
 def _open(path: str, mode: str):  # noqa: ANN202
@@ -60,6 +62,7 @@ class SequenceWriter:
     def __init__(self, sink, width: int = WIDTH, wide: bool = True):  # noqa: ANN001
         self.width, self.schema, self.held, self.size = width, file_schema(width, wide), [], 0
         self.kind = np.uint32 if wide else np.uint16
+        self.sink, self.begins, self.rows = sink, [], 0
         self.out = pa.ipc.new_stream(sink, self.schema)
 
     def add(self, ids: bytes) -> None:
@@ -71,37 +74,57 @@ class SequenceWriter:
     def _flush(self, last: bool) -> None:
         ids = np.frombuffer(b"".join(self.held), "<u4")
         n = -(-len(ids) // self.width) if last else len(ids) // self.width
-        full, mask = np.zeros(n * self.width, self.kind), np.zeros(n * self.width, bool)
+        full, mask = np.zeros(n * self.width, self.kind), np.zeros(n * self.width, np.uint8)
         own = min(len(ids), len(full))
-        full[:own], mask[:own] = ids[:own], True
+        full[:own], mask[:own] = ids[:own], 1
         for k in range(0, n, BATCH):
             s = slice(k * self.width, min(n, k + BATCH) * self.width)
             arrays = [pa.FixedSizeListArray.from_arrays(pa.array(x[s]), self.width) for x in (full, mask)]
+            self.begins.append((self.sink.tell(), self.rows))
+            self.rows += len(arrays[0])
             self.out.write_batch(pa.RecordBatch.from_arrays(arrays, schema=self.schema))
         rest = ids[own:].tobytes()
         self.held, self.size = [rest] if rest else [], len(rest) // 4
 
-    def close(self) -> None:
+    def close(self) -> bytes:
+        """Ends the file; returns where each record batch begins, its first sequence, and the number of sequences."""
         self._flush(True)
         self.out.close()
+        return np.array([*self.begins, (self.sink.tell(), self.rows)], "<i8").tobytes()
 
 
 class SequenceFile:
-    """Random access to the sequences of a mapped file; no copy of its ids."""
+    """Random access to the sequences of a file; no copy of its ids or masks where it is mapped.
 
-    def __init__(self, source):  # noqa: ANN001
+    With ``begins`` (what the writer's ``close`` told) a batch is read when it is
+    asked for, and one is held at a time; without, the file must be mapped.
+    """
+
+    def __init__(self, source, begins: bytes | None = None):  # noqa: ANN001
+        self.source, self.at, self.batch = source, -1, None
         with pa.ipc.open_stream(source) as reader:
-            self.batches = list(reader)
-            self.width = int(reader.schema.metadata[b"width"])
-        self.starts = np.cumsum([0] + [b.num_rows for b in self.batches])
+            self.schema = reader.schema
+            self.batches = list(reader) if begins is None else None
+        self.width = int(self.schema.metadata[b"width"])
+        if begins is None:
+            self.starts = np.cumsum([0] + [b.num_rows for b in self.batches])
+        else:
+            self.offsets, self.starts = np.frombuffer(begins, "<i8").reshape(-1, 2).T
 
     def __len__(self) -> int:
         return int(self.starts[-1])
 
+    def _batch(self, b: int) -> pa.RecordBatch:
+        if self.batches is not None:
+            return self.batches[b]
+        if b != self.at:
+            self.source.seek(int(self.offsets[b]))
+            self.at, self.batch = b, pa.ipc.read_record_batch(pa.ipc.read_message(self.source), self.schema)
+        return self.batch
+
     def sequence(self, k: int, column: str = "ids") -> np.ndarray:
         b = int(np.searchsorted(self.starts, k, "right")) - 1
-        values = self.batches[b].column(column).values.slice((k - int(self.starts[b])) * self.width, self.width)
-        return values.to_numpy(zero_copy_only=column == "ids")
+        return self._batch(b).column(column).values.slice((k - int(self.starts[b])) * self.width, self.width).to_numpy(zero_copy_only=True)
 
     def ids(self, start: int, n: int) -> np.ndarray:
         """Ids at a place of the file, across sequences."""
@@ -142,11 +165,14 @@ def _files(folder: str, width: int, wide: bool) -> object:
 
         def close() -> None:
             if writer:
-                writer.close()
+                begins = writer.close()
                 sink.close()
-                system, inner = fs.FileSystem.from_uri(name)
-                final = fs.FileSystem.from_uri(f"{folder}/{part:08d}.arrows")[1]
-                system.move(inner, final)
+                beside = _open(f"{name}.begins", "wb")
+                beside.write(begins)
+                beside.close()
+                for end in (".begins", ""):
+                    system, inner = fs.FileSystem.from_uri(name + end)
+                    system.move(inner, fs.FileSystem.from_uri(f"{folder}/{part:08d}.arrows{end}")[1])
 
         for b in batches:
             for p, ids in zip(b.column("part").to_pylist(), b.column("ids").to_pylist(), strict=True):
@@ -201,7 +227,8 @@ def read_back(index: DataFrame, folder: str) -> DataFrame:
             sums = []
             for p, at, n in zip(*(b.column(c).to_pylist() for c in ("part", "at", "n")), strict=True):
                 if p != part:
-                    part, file = p, SequenceFile(_open(f"{folder}/{p:08d}.arrows", "rb"))
+                    name = f"{folder}/{p:08d}.arrows"
+                    part, file = p, SequenceFile(_open(name, "rb"), _open(f"{name}.begins", "rb").read())
                 sums.append(zlib.crc32(np.ascontiguousarray(file.ids(at, n), "<u4")))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("start"), b.column("n"), pa.array(sums, pa.int64())], schema=kinds)
 

@@ -255,6 +255,67 @@ def test_large_buckets_of_near_copies_match_brute_force(spark):
     assert got == {min(i for i, r in enumerate(root) if r == k) for k in set(root)}
 
 
+def brute_near(docs, alike=0.8):
+    """Ids that stay, by comparing every document with every other."""
+    sets = [five_words(t or "") if (t or "").split() else set() for _, t in docs]
+    root = list(range(len(docs)))
+    for i in range(len(docs)):
+        for j in range(i):
+            both = len(sets[i] & sets[j]) / max(1, len(sets[i] | sets[j]))
+            if root[i] != root[j] and (both >= alike or not sets[i] and not sets[j]):
+                root = [root[j] if r == root[i] else r for r in root]
+    return {min(docs[i][0] for i, r in enumerate(root) if r == k) for k in set(root)}
+
+
+@pytest.mark.parametrize("plan", [simhash.NearCopies(), simhash.NearCopies(hot_rows=4, dense=3, leaders=1, slots=64), simhash.NearCopies(broadcast_rows=0)])
+def test_near_copies_match_brute_force(spark, plan):
+    rng = random.Random(21)
+    vocabulary = [f"v{i}" for i in range(300)]
+    docs = [(0, None), (1, ""), (2, "one"), (3, "One"), (4, "two words"), (5, "two  words")]
+    for g in range(12):
+        base = [rng.choice(vocabulary) for _ in range(rng.choice([6, 9, 30, 120]))]
+        for _ in range(rng.choice([1, 2, 5, 40])):
+            words = list(base)
+            for _ in range(rng.choice([0, 0, 1, 2])):
+                words[rng.randrange(len(words))] = rng.choice(vocabulary)
+            if rng.random() < 0.2:
+                words = block_edit(rng, words, max(1, len(words) // 12)) if len(words) > 2 else words
+            docs.append((len(docs), " ".join(words)))
+    # a bucket that a third of the documents share without being alike
+    docs += [(len(docs) + i, " ".join(["the same five words here"] + [f"x{i}y{k}" for k in range(6)])) for i in range(60)]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(7)
+    assert {r["doc_id"] for r in simhash.near_copies(df, plan).collect()} == brute_near(docs)
+
+
+def test_stages_keep_clashing_columns_and_repeated_rows(spark):
+    line = "some words that are said once and once only in this place of the world"
+    names = ["__row", "__text", "__kept", "__r", "row", "host", "key_1", "key_2", "one", "pack_id", "pack_text", "pack_null", "k1", "node", "lines"]
+    rows = [(i, f"{line} {i} " + " ".join(f"w{i}x{k}" for k in range(40)), "s", 9, *[f"c{i}"] * len(names)) for i in range(6)]
+    rows += [rows[2], rows[2], (None, rows[3][1], None, None, *[None] * len(names)), (None, None, None, None, *[None] * len(names))]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, n_chars int, " + ", ".join(f"`{n}` string" for n in names))
+    for f, n in ((quality_rules.keep_good, 9), (simhash.near_copies, 7), (suffix_dedup.without_repeats, 9)):
+        got = f(df).collect()
+        assert len(got) == n, f
+        assert got[0].asDict().keys() == set(df.columns) and all(r["__row"] == f"c{r['doc_id']}" for r in got if r["doc_id"] is not None)
+    assert [r["doc_id"] for r in simhash.near_copies(df).filter("doc_id = 2").collect()] == [2]
+    wide = df.withColumn("url", F_lit("http://a.com/x")).withColumn("page_id", df.doc_id).withColumn("rule", df.text).withColumn("verdict", df.text)
+    assert {r["verdict"] for r in url_filter.judge(wide, [url_filter.parse_rule("block", "com/")]).collect()} == {"block"}
+
+
+def F_lit(x):
+    from pyspark.sql import functions as F
+
+    return F.lit(x)
+
+
+def test_long_urls_and_repeated_pages(spark):
+    rules = [url_filter.parse_rule("block", "com/a"), url_filter.parse_rule("allow", "www.com/ab")]
+    long = "http://" + "www." * 500 + "com/" + "ab" * 50_000
+    rows = [(1, long), (1, long), (1, "http://www.com/abc"), (2, "http://" + "x" * 100_000 + ".com/a"), (3, "://"), (4, "")]
+    got = Counter((r["page_id"], r["rule"], r["verdict"]) for r in url_filter.judge(spark.createDataFrame(rows, "page_id long, url string"), rules).collect())
+    assert got == Counter({(1, "www.com/ab", "allow"): 3, (2, "com/a", "block"): 1, (3, None, "allow"): 1, (4, None, "allow"): 1})
+
+
 def test_documents_below_the_similarity_stay(spark):
     rng = random.Random(20)
     docs = []
@@ -295,7 +356,10 @@ def test_kept_documents_lose_the_frequent_lines(spark):
     own = ["\n".join(" ".join(f"w{i}x{k}x{j}" for j in range(12)) for k in range(2)) for i in range(60)]
     rows = [(i, t.replace("\n", f"\n{line.upper()}  \n") + f"\n{line}" if i < 50 else t + " ", "h", 7) for i, t in enumerate(own)]
     rows.append((100, f"{line}\n{own[0]}", "g", 7))
-    got = {r["doc_id"]: (r["text"], r["n_chars"]) for r in quality_rules.keep_good(spark.createDataFrame(rows, "doc_id long, text string, source string, n_chars int")).collect()}
+    df, joined = spark.createDataFrame(rows, "doc_id long, text string, source string, n_chars int"), quality_rules.LineLimits(broadcast_rows=0)
+    got = {r["doc_id"]: (r["text"], r["n_chars"]) for r in quality_rules.keep_good(df).collect()}
+    assert got == {r["doc_id"]: (r["text"], r["n_chars"]) for r in quality_rules.keep_good(df, joined).collect()}
+    assert sorted(quality_rules.judge(df).drop("row").collect()) == sorted(quality_rules.judge(df, joined).drop("row").collect())
     assert got == {i: (t, len(t)) if i < 50 else (t + " ", 7) for i, t in enumerate(own)} | {100: (rows[-1][1], 7)}
 
 
@@ -320,6 +384,21 @@ def test_factor_machine_learns_and_is_linear(spark):
     assert np.isclose(m.raw(idx, val, np.array([0]))[0], 0.3 + m.w[idx] @ val + pairs)
 
 
+def test_factor_machine_learns_one_text_an_id(spark):
+    rows = [(1, f"text number {i}", i) for i in range(500)] + [(k, "good words here" if k % 2 else "BAD!!! words $$$", 9) for k in range(2, 60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, n_chars long").repartition(4)
+    labels = spark.createDataFrame([(k, k % 2) for k in range(1, 60)] + [(4, 1), (4, 1)], "doc_id long, quality int")
+    seen = []
+    keep = factor_machine.train
+    try:
+        factor_machine.train = lambda rows, y, cfg: seen.append(len(rows)) or keep(rows, y, cfg)
+        one = factor_machine.fit(docs, labels)
+        two = factor_machine.fit(docs.orderBy("text"), labels)
+    finally:
+        factor_machine.train = keep
+    assert seen[0] <= 61 and np.array_equal(one.w, two.w)
+
+
 def test_factor_machine_edges(spark, edge, empty):
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     m = factor_machine.fit(edge, none)
@@ -517,6 +596,23 @@ def test_sequence_file_is_zero_copy(tmp_path):
     assert not f.sequence(3).flags.owndata and f.sequence(len(f) - 1, "mask").sum() == len(every) - 16 * (len(f) - 1)
 
 
+def test_sequence_file_reads_batch_by_batch(tmp_path):
+    import pyarrow as pa
+
+    path = str(tmp_path / "x.arrows")
+    with pa.OSFile(path, "wb") as sink:
+        w = token_files.SequenceWriter(sink, 16, True)
+        for k in range(400):
+            w.add(np.arange(k, dtype="<u4").tobytes())
+        begins = w.close()
+    every = np.concatenate([np.arange(k) for k in range(400)])
+    for source in (pa.memory_map(path), pa.OSFile(path, "rb")):
+        f = token_files.SequenceFile(source, begins)
+        assert len(f) == -(-len(every) // 16) and f.ids(40_000, 9000).tolist() == every[40_000:49_000].tolist()
+        assert f.ids(5, 3).tolist() == every[5:8].tolist() and f.sequence(0, "mask").all()
+        assert f.sequence(len(f) - 1, "mask").sum() == len(every) - 16 * (len(f) - 1)
+
+
 def check_packing(docs, rows, size):
     want = {k: [*ids, 2] for k, ids in enumerate(library_ids([t for _, t in docs]))}
     by_doc = Counter((i, len(want[k]), zlib.crc32(np.array(want[k], "<u4").tobytes())) for k, (i, _) in enumerate(docs))
