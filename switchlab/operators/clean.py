@@ -6,7 +6,7 @@ found on digests, never on whole texts. Posts have ``post_id`` and ``text``.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from switchlab.functions.text import latin_share
@@ -60,14 +60,20 @@ def drop_promotional(posts: DataFrame, min_docs: int = 3) -> DataFrame:
 
 
 def flags(posts: DataFrame, min_words: int = 3, max_share: float = 0.0, min_docs: int = 3) -> DataFrame:
-    """``posts`` with a flag per filter, true where the post passes; the two that compare posts use windows over digests."""
+    """``posts`` with a flag per filter, true where the post passes.
+
+    The two that compare posts take partial sums by digest; only digests that more
+    than one post has come back, by a join that is split where one text is hot.
+    """
     t = F.col("text")
-    same = Window.partitionBy("d")
-    flagged = posts.withColumn("d", digest(t)).withColumn("docs", F.size(F.collect_set("doc_id").over(same))).withColumn("first", F.min("post_id").over(same))
+    repeated = posts.groupBy(digest(t).alias("d")).agg(F.count("*").alias("n"), F.countDistinct("doc_id").alias("docs"), F.min("post_id").alias("first")).filter("n > 1").drop("n")
+    flagged = posts.withColumn("own", digest(t)).join(repeated, F.col("own") == F.col("d"), "left")
+    single = F.col("d").isNull()
     return flagged.select(
-        *posts.columns,
+        *[posts[c] for c in posts.columns],
         has_words(t, min_words).alias("long_enough"), (~t.rlike(URL)).alias("no_url"), in_script(t, max_share).alias("script"),
-        (~t.rlike(PROMOTION) & (F.col("docs") < min_docs)).alias("no_promotion"), (F.col("post_id") == F.col("first")).alias("not_duplicate"),
+        (~t.rlike(PROMOTION) & (F.when(single, F.col("doc_id").isNotNull().cast("int")).otherwise(F.col("docs")) < min_docs)).alias("no_promotion"),
+        (single | (F.col("post_id") == F.col("first"))).alias("not_duplicate"),
     )
 
 

@@ -10,6 +10,7 @@ L-BFGS step a round runs on the driver on the weight vector alone.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
@@ -401,4 +402,43 @@ def count_weights(tokens: DataFrame, alpha: float = 1.0) -> tuple[DataFrame, Dat
     return words, moves
 
 
-__all__ = ["CRFConfig", "CRFModel", "Sequences", "count_weights", "fit", "fit_local", "load_model"]
+def count_decode(tokens: DataFrame, labels: tuple[str, ...] = LABELS, alpha: float = 1.0, places: int = 6) -> DataFrame:
+    """corpus, post_id, pos, pred of the test posts: best paths under the count weights, rounded to ``places``.
+
+    Emissions are log P(word | label), a word that a label lacks having the label's
+    smoothed weight; moves are log P(label | label before). The labels of a corpus
+    are those of its training posts. One word join and one post exchange; the
+    moves and the label totals (at most labels squared numbers a corpus) pass the
+    driver as constants of the plan.
+    """
+    words, moves = count_weights(tokens, alpha)
+    train = tokens.filter("split = 'train'").withColumn("word", F.lower("tok"))
+    n = train.groupBy("corpus", "gold").agg(F.count("*").alias("n")).join(train.groupBy("corpus").agg(F.countDistinct("word").alias("v")), "corpus")
+    unseen = {(r["corpus"], r["gold"]): r["w"] for r in n.select("corpus", "gold", F.round(F.log(F.lit(alpha) / (F.col("n") + alpha * (F.col("v") + 1))), places).alias("w")).collect()}
+    totals = moves.select("corpus", "before", "gold", F.round("w", places).alias("w")).collect()
+    counts = train.withColumn("before", F.lag("gold").over(_in_post())).filter("before IS NOT NULL").groupBy("corpus", "before").agg(F.count("*").alias("t"))
+    k = {c: sum(x == c for x, _ in unseen) for c, _ in unseen}
+    left = {(r["corpus"], r["before"]): r["t"] for r in counts.collect()}
+    seen = {(r["corpus"], r["before"], r["gold"]): r["w"] for r in totals}
+    out = None
+    for corpus in sorted(k):
+        own = [x for x in labels if (corpus, x) in unseen]
+        a = [[seen.get((corpus, x, y), round(math.log(alpha / (left.get((corpus, x), 0) + alpha * k[corpus])), places)) for y in own] for x in own]
+        by_word = words.filter(F.col("corpus") == corpus).groupBy("word").agg(*[F.max(F.when(F.col("gold") == x, F.round("w", places))).alias(f"w{i}") for i, x in enumerate(own)])
+        test = tokens.filter((F.col("corpus") == corpus) & (F.col("split") == "test")).select("post_id", "pos", F.lower("tok").alias("word")).join(by_word, "word", "left")
+        score = F.array(*[F.coalesce(f"w{i}", F.lit(unseen[corpus, x])) for i, x in enumerate(own)])
+        rows = test.groupBy("post_id").agg(F.array_sort(F.collect_list(F.struct("pos", score.alias("e")))).alias("x"))
+        best = rows.select("post_id", F.transform("x", lambda v: v["pos"]).alias("pos"), viterbi_column(F.transform("x", lambda v: v["e"]), a).alias("y"))
+        each = best.select("post_id", F.explode(F.arrays_zip("pos", "y")).alias("x"))
+        got = each.select(F.lit(corpus).alias("corpus"), "post_id", "x.pos", F.get(F.array(*[F.lit(x) for x in own]), F.col("x.y")).alias("pred"))
+        out = got if out is None else out.unionByName(got)
+    return out if out is not None else tokens.limit(0).select("corpus", "post_id", "pos", F.col("gold").alias("pred"))
+
+
+def _in_post():  # noqa: ANN202
+    from pyspark.sql import Window
+
+    return Window.partitionBy("corpus", "post_id").orderBy("pos")
+
+
+__all__ = ["CRFConfig", "CRFModel", "Sequences", "count_decode", "count_weights", "fit", "fit_local", "load_model"]

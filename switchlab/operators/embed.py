@@ -21,11 +21,25 @@ from pyspark.sql import functions as F
 
 from switchlab.functions.text import token_list, word_form
 from switchlab.session import staged
+from switchlab.sources.lexicon import transliterate
 from switchlab.sources.posts import SENTENCE_END, read
 
 
-def training_mix(spark: SparkSession, sf_dir: str, tokens: DataFrame) -> DataFrame:
-    """source, words: all sentences of each language and the switched training posts."""
+# fixed values: the languages of each corpus
+MIXED_FROM = {"spa_eng": ("en", "es"), "hin_eng": ("en", "de"), "multi": ("en", "es", "de")}
+
+
+def training_mix(spark: SparkSession, sf_dir: str, tokens: DataFrame, corpus: str | None = None) -> DataFrame:
+    """source, words: all sentences of each language and the switched training posts.
+
+    With ``corpus``, what its own vectors are learnt from: its languages (the
+    second one of ``hin_eng`` in the ASCII spelling of the posts) and its posts.
+    """
+    if corpus:
+        own = training_mix(spark, sf_dir, tokens)
+        names = [f"mono_{x}" for x in MIXED_FROM[corpus]] + [f"switched_{c}" for c in (("spa_eng", "hin_eng") if corpus == "multi" else (corpus,))]
+        ascii_ = F.when(F.col("source") == "mono_de", F.transform("words", transliterate)).otherwise(F.col("words"))
+        return own.filter(F.col("source").isin(*names)).select("source", ascii_.alias("words"))
     docs = read(spark, sf_dir, "documents").filter(F.col("lang").isin("en", "es", "de"))
     sent = docs.select(F.concat(F.lit("mono_"), "lang").alias("source"), F.explode(F.split("text", SENTENCE_END)).alias("s"))
     mono = sent.select("source", F.transform(F.filter(token_list(F.col("s")), lambda t: t.rlike("^[\\p{L}]")), word_form).alias("words"))

@@ -1,20 +1,24 @@
-"""Model experiments on a bounded, documented sample of training posts.
-
-One model is one Spark group: the grid of feature sets, contexts, systems and
-corpora trains side by side, each cell on the same encoded superset from which
-it takes its feature families. ``Sample`` bounds the training posts of a corpus
-(the first by hash), all development and test posts are scored, in the cell's
-group; distributed training of one large model is in ``crf.fit`` and
+"""Model experiments: cells that learn from a bounded, documented sample and label every post.
+
+A cell is a system with its settings on one corpus. Cells learn side by side, one
+Spark group each, from ``Sample.train`` training posts of the corpus (the first by
+hash) and, for early stopping, ``Sample.stop`` development posts; both bounds are
+parameters. What a cell has learnt (a model, bounded by its sample) is broadcast,
+and all development and test posts are labelled where they lie, in one narrow
+pass. Distributed training of one large model is in ``crf.fit`` and
 ``nn.fit_distributed``.
 """
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+import pickle
+import re
+from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -31,21 +35,35 @@ SETS = {1: "wg", 2: "wgf", 3: "wgfps", 4: "wgfpsx", 5: "wgfpsxt", 6: "wgfpsxu"}
 
 @dataclass(frozen=True)
 class Sample:
+    """What a cell learns from, and how; scores are over all posts."""
+
     train: int = 400
+    stop: int = 100
     evaluations: int = 30
     epochs: int = 12
     dim: int = 24
-    vector_epochs: int = 5
-    hidden: int = 32
+    vector_epochs: int = 2
+    blstm_hidden: int = 80
+    wordchar_hidden: int = 100
 
 
 def sample_posts(tokens: DataFrame, s: Sample) -> DataFrame:
     """The first training posts of each corpus by hash, and all posts of the other parts."""
-    posts = tokens.filter("split = 'train'").select("corpus", "post_id").distinct()
-    w = Window.partitionBy("corpus").orderBy(hash_bucket(F.col("post_id"), "model", 1 << 27), "post_id")
-    picked = posts.withColumn("r", F.row_number().over(w)).filter(F.col("r") <= s.train).drop("r")
     rest = tokens.filter("split <> 'train'")
-    return tokens.filter("split = 'train'").join(picked, ["corpus", "post_id"], "left_semi").select(*tokens.columns).unionByName(rest)
+    return tokens.filter("split = 'train'").join(_first(tokens, "train", s.train), ["corpus", "post_id"], "left_semi").select(*tokens.columns).unionByName(rest)
+
+
+def _first(posts: DataFrame, split: str, most: int) -> DataFrame:
+    """corpus, post_id of the first posts of a part by hash."""
+    ids = posts.filter(F.col("split") == split).select("corpus", "post_id").distinct()
+    w = Window.partitionBy("corpus").orderBy(hash_bucket(F.col("post_id"), "model", 1 << 27), "post_id")
+    return ids.withColumn("r", F.row_number().over(w)).filter(F.col("r") <= most).drop("r")
+
+
+def to_learn_from(superset: DataFrame, s: Sample) -> DataFrame:
+    """The posts of ``superset`` that cells see while they learn: all its training posts and the first of the development posts."""
+    stop = superset.filter("split = 'dev'").join(F.broadcast(_first(superset, "dev", s.stop)), ["corpus", "post_id"], "left_semi")  # ``stop`` rows a corpus
+    return superset.filter("split = 'train'").unionByName(stop.select(*superset.columns))
 
 
 def encoded_superset(tokens: DataFrame, lexicon: DataFrame, accent: bool = True) -> DataFrame:
@@ -67,18 +85,14 @@ def _family(f: F.Column) -> F.Column:
     return F.position(F.substring(f, 1, 1), F.lit(FAMILIES)) - 1
 
 
-RESULT = "corpus string, system string, level int, context int, kind string, a string, b string, value double"
+LEARNT = "corpus string, system string, level int, context int, kind string, a string, b string, value double, model binary"
+CELL = ["corpus", "system", "level", "context"]
 
 
 def cells(spark: SparkSession, rows: Sequence[tuple[str, str, int, int]]) -> DataFrame:
     return spark.createDataFrame(list(rows), "c string, system string, level int, context int")
 
 
-def _confusion(gold: np.ndarray, pred: np.ndarray) -> list[tuple[str, str, float]]:
-    pairs, n = np.unique(np.stack([gold, pred]), axis=1, return_counts=True)
-    return [(LABELS[g], LABELS[p], float(c)) for (g, p), c in zip(pairs.T, n, strict=True)]
-
-
 def _encode(pdf: pd.DataFrame, keep: np.ndarray | None, families: set[int], min_count: int = 5) -> tuple[crf.Sequences, np.ndarray]:
     counts = np.concatenate([np.asarray(x, np.int64) for x in pdf["n"]])
     h = np.concatenate([np.asarray(x, np.int64) for x in pdf["h"]])
@@ -96,134 +110,256 @@ def _encode(pdf: pd.DataFrame, keep: np.ndarray | None, families: set[int], min_
     return crf.Sequences(at[ok], np.bincount(token[ok], minlength=len(counts)), lengths, np.concatenate([np.asarray(g, np.int64) for g in pdf["gold"]])), keep
 
 
-def run_crf(pdf: pd.DataFrame, level: int, context: int, s: Sample) -> list[tuple[str, str, str, float]]:
+@dataclass
+class CRFCell:
+    keep: np.ndarray
+    w: np.ndarray
+    a: np.ndarray
+    families: set[int]
+
+    def predict(self, pdf: pd.DataFrame, vectors) -> np.ndarray:  # noqa: ANN001
+        """Label numbers of all tokens, post by post."""
+        own, _ = _encode(pdf, self.keep, self.families)
+        return crf.viterbi(own.emissions(self.w.astype(np.float64)), self.a, own.lengths)
+
+
+def learn_crf(pdf: pd.DataFrame, level: int, context: int, s: Sample) -> tuple[CRFCell, list[tuple[str, str, str, float]]]:
     families = {FAMILIES.index(c) for c in SETS[level]} | {8 + d for d in range(1, context + 1)}
-    train, keep = _encode(pdf[pdf["split"] == "train"], None, families)
+    pdf = pdf[pdf["split"] == "train"]
+    train, keep = _encode(pdf, None, families)
     w, a, _ = crf.fit_local(train, len(keep), len(LABELS), 10.0, s.evaluations)
-    test, _ = _encode(pdf[pdf["split"] == "test"], keep, families)
-    pred = crf.viterbi(test.emissions(w), a, test.lengths)
-    out = [("confusion", g, p, n) for g, p, n in _confusion(test.gold, pred)]
-    out += [("transition", LABELS[i], LABELS[j], float(a[i, j])) for i in range(len(LABELS)) for j in range(len(LABELS))]
+    out = [("transition", LABELS[i], LABELS[j], float(a[i, j])) for i in range(len(LABELS)) for j in range(len(LABELS))]
     fam_of = dict(zip(np.concatenate([np.asarray(x) for x in pdf["h"]]), np.concatenate([np.asarray(x) for x in pdf["fam"]]), strict=True))
     fam = np.array([fam_of[x] for x in keep])
     for f in sorted(families):
         own = np.abs(w[fam == f])
         if own.size:
             out.append(("family", FAMILIES[f] if f < 8 else f"context{f - 8}", "mean_abs_weight", float(own.max(axis=1).mean())))
-    return out
+    return CRFCell(keep, w.astype(np.float32), a, families), out
+
 
+_FACE = re.compile(f"^(?:{EMOTICON.replace(chr(92) + 'x{1F300}-' + chr(92) + 'x{1FAFF}', chr(0x1F300) + '-' + chr(0x1FAFF))})$")
 
-def word_rows(pdf: pd.DataFrame, vectors, mask: bool) -> tuple[dict[str, int], np.ndarray, list[list[str]]]:  # noqa: ANN001
-    """Word ids (0 pads, 1 is unknown) and their vectors; words outside training have theirs from subwords."""
-    import re
 
-    face = re.compile(f"^(?:{EMOTICON.replace(chr(92) + 'x{1F300}-' + chr(92) + 'x{1FAFF}', chr(0x1F300) + '-' + chr(0x1FAFF))})$")
-    toks = [[EMOTICON_MARK if mask and face.match(t) else t for t in row] for row in pdf["toks"]]
+def masked(rows: Sequence[Sequence[str]], mask: bool) -> list[list[str]]:
+    return [[EMOTICON_MARK if mask and _FACE.match(t) else t for t in row] for row in rows]
+
+
+def word_table(toks: list[list[str]], vectors) -> tuple[dict[str, int], np.ndarray, float]:  # noqa: ANN001
+    """Word ids (0 pads, 1 is unknown), their vectors, and the scale that these have got."""
     names = sorted({t.lower() for row in toks for t in row})
     index = {w: i + 2 for i, w in enumerate(names)}
     table = np.stack([np.zeros_like(vectors.vector("")), np.zeros_like(vectors.vector("")), *(vectors.vector(w) for w in names)])
-    table *= 0.3 / max(1e-9, float(table[2:].std()) if len(names) else 1.0)
+    scale = 0.3 / max(1e-9, float(table[2:].std()) if len(names) else 1.0)
+    table *= scale
     table[1:] += np.random.default_rng(3).normal(0, 0.02, table[1:].shape)  # words without a vector differ, too
-    return index, table, toks
+    return index, table, scale
+
+
+@dataclass
+class NetCell:
+    kind: str
+    cfg: nn.BLSTMConfig | nn.WordCharConfig
+    p: nn.Params
+    index: dict[str, int]
+    scale: float
+    letters: dict[str, int]
+
+    def with_words(self, words: set[str], vectors) -> tuple[dict[str, int], nn.Params]:  # noqa: ANN001
+        """Ids and parameters with rows for words outside training, from their subwords."""
+        new = sorted(words - self.index.keys())
+        if not new or "emb" not in self.p:
+            return self.index, self.p
+        more = np.stack([vectors.vector(w) for w in new]) * self.scale
+        index = self.index | {w: len(self.p["emb"]) + i for i, w in enumerate(new)}
+        return index, {**self.p, "emb": np.concatenate([self.p["emb"], more])}
+
+    def predict(self, pdf: pd.DataFrame, vectors) -> np.ndarray:  # noqa: ANN001
+        toks = masked(pdf["toks"], self.kind == "wordchar")
+        index, p = self.with_words({t.lower() for row in toks for t in row}, vectors)
+        ids = [[index.get(t.lower(), 1) for t in row] for row in toks]
+        return (blstm_labels if self.kind == "blstm" else wordchar_labels)(self, p, ids, toks)
+
+
+def blstm_labels(cell: NetCell, p: nn.Params, ids: list[list[int]], toks: list[list[str]]) -> np.ndarray:
+    """Posts of like length share a batch."""
+    out: list[np.ndarray] = [np.zeros(0, np.int64)] * len(ids)
+    order = sorted(range(len(ids)), key=lambda i: len(ids[i]))
+    for k in range(0, len(order), 128):
+        part = order[k : k + 128]
+        x = nn.pad([ids[i] for i in part])
+        best = nn.blstm_run(p, x, (x > 0).astype(float), None, cell.cfg)[0].argmax(axis=2)
+        for i, row in zip(part, best, strict=True):
+            out[i] = row[: len(ids[i])]
+    return np.concatenate(out) if out else np.zeros(0, np.int64)
+
+
+def wordchar_labels(cell: NetCell, p: nn.Params, ids: list[list[int]], toks: list[list[str]]) -> np.ndarray:
+    """Words of like length share a batch of some 2**17 characters at most; no word is cut."""
+    win = np.array([w for row in ids for w in nn.windows(row, cell.cfg.window)], np.int64).reshape(-1, 2 * cell.cfg.window + 1)
+    chars = [[cell.letters.get(c, 1) for c in t] for row in toks for t in row]
+    order = np.argsort([len(c) for c in chars], kind="stable")
+    out, at = np.zeros(len(chars), np.int64), 0
+    while at < len(order):
+        to = at + 1
+        while to < len(order) and to - at < 4096 and (to - at + 1) * len(chars[order[to]]) <= 1 << 17:
+            to += 1
+        part = order[at:to]
+        out[part] = nn.wordchar_run(p, win[part], nn.pad([chars[i] for i in part]), None, cell.cfg)[0].argmax(axis=1)
+        at = to
+    return out
 
 
-def run_blstm(pdf: pd.DataFrame, vectors, s: Sample, **kw) -> list[tuple[str, str, str, float]]:  # noqa: ANN001, ANN003
-    cfg = nn.BLSTMConfig(hidden=s.hidden, epochs=s.epochs, labels=len(LABELS), rate=1e-2, drop_embedding=0.2, **kw)
-    index, table, toks = word_rows(pdf, vectors, False)
-    ids = [[index.get(t.lower(), 1) for t in row] for row in toks]
+def learn_blstm(pdf: pd.DataFrame, vectors, s: Sample, **kw) -> NetCell:  # noqa: ANN001, ANN003
+    cfg = nn.BLSTMConfig(hidden=s.blstm_hidden, epochs=s.epochs, labels=len(LABELS), rate=1e-2, drop_embedding=0.2, **kw)
+    toks = masked(pdf["toks"], False)
+    index, table, scale = word_table(toks, vectors)
+    ids = [[index[t.lower()] for t in row] for row in toks]
     gold, part = [list(g) for g in pdf["gold"]], pdf["split"].to_numpy()
-    p = nn.blstm_params(table, cfg)
-
-    def data(at: np.ndarray) -> tuple:
-        x = nn.pad([ids[i] for i in at])
-        return x, (x > 0).astype(float), nn.pad([gold[i] for i in at], x.shape[1])
+    cell = NetCell("blstm", cfg, nn.blstm_params(table, cfg), index, scale, {})
 
-    def batches(rng: np.random.Generator):  # noqa: ANN202
+    def batches(rng: np.random.Generator) -> Iterator[tuple]:
         own = rng.permutation(np.nonzero(part == "train")[0])
         for k in range(0, len(own), cfg.batch):
-            yield data(own[k : k + cfg.batch])
-
-    def predict(p: nn.Params, which: str) -> tuple[np.ndarray, np.ndarray]:
-        own, out = np.nonzero(part == which)[0], []
-        for k in range(0, len(own), 256):
-            x, m, g = data(own[k : k + 256])
-            z, _, _ = nn.blstm_run(p, x, m, None, cfg)
-            out.append((g[m > 0], z.argmax(axis=2)[m > 0]))
-        return np.concatenate([g for g, _ in out]), np.concatenate([z for _, z in out])
-
-    nn.train(p, batches, nn.blstm_run, cfg, lambda p: float(np.mean(np.equal(*predict(p, "dev")))))
-    return [("confusion", *x) for x in _confusion(*predict(p, "test"))]
-
-
-def run_wordchar(pdf: pd.DataFrame, vectors, s: Sample, window: int = 2, parts: str = "both") -> list[tuple[str, str, str, float]]:  # noqa: ANN001
-    cfg = nn.WordCharConfig(hidden=s.hidden, epochs=s.epochs, labels=len(LABELS), window=window, parts=parts, rate=1e-2, drop_embedding=0.2)
-    index, table, toks = word_rows(pdf, vectors, True)
-    letters = {c: i + 2 for i, c in enumerate(sorted({c for row, q in zip(toks, pdf["split"], strict=True) if q == "train" for t in row for c in t}))}
-    data = {}
-    for which in ("train", "dev", "test"):
-        rows = [i for i, q in enumerate(pdf["split"]) if q == which]
-        win = [w for i in rows for w in nn.windows([index.get(t.lower(), 1) for t in toks[i]], window)]
-        chars = [[letters.get(c, 1) for c in t] for i in rows for t in toks[i]]
-        gold = [g for i in rows for g in pdf["gold"].iloc[i]]
-        # characters stand at the end, so the last state has read them all
-        data[which] = np.array(win, np.int64).reshape(-1, 2 * window + 1), nn.pad([r[: cfg.max_chars] for r in chars], cfg.max_chars), np.array(gold, np.int64)
-    p = nn.wordchar_params(table, len(letters) + 2, cfg)
-
-    def batches(rng: np.random.Generator):  # noqa: ANN202
-        own = rng.permutation(len(data["train"][2]))
-        for k in range(0, len(own), cfg.batch):
-            yield tuple(x[own[k : k + cfg.batch]] for x in data["train"])
-
-    def predict(p: nn.Params, which: str) -> np.ndarray:
-        win, chars, gold = data[which]
-        return np.concatenate([nn.wordchar_run(p, win[k : k + 4096], chars[k : k + 4096], None, cfg)[0].argmax(axis=1) for k in range(0, len(gold), 4096)])
-
-    nn.train(p, batches, nn.wordchar_run, cfg, lambda p: float((predict(p, "dev") == data["dev"][2]).mean()))
-    return [("confusion", *x) for x in _confusion(data["test"][2], predict(p, "test"))]
-
-
-def train_cells(superset: DataFrame, grid: DataFrame, s: Sample, vectors=None) -> DataFrame:  # noqa: ANN001
-    """Results of all cells of ``grid``; each cell is a group of one corpus's sample (of bounded size)."""
+            at = own[k : k + cfg.batch]
+            x = nn.pad([ids[i] for i in at])
+            yield x, (x > 0).astype(float), nn.pad([gold[i] for i in at], x.shape[1])
+
+    stop = np.nonzero(part == "dev")[0]
+    want = np.array([g for i in stop for g in gold[i]], np.int64)
+    nn.train(cell.p, batches, nn.blstm_run, cfg, lambda p: float((blstm_labels(cell, p, [ids[i] for i in stop], []) == want).mean()) if len(want) else 0.0)
+    return cell
+
+
+def learn_wordchar(pdf: pd.DataFrame, vectors, s: Sample, window: int = 2, parts: str = "both") -> NetCell:  # noqa: ANN001
+    cfg = nn.WordCharConfig(hidden=s.wordchar_hidden, epochs=s.epochs, labels=len(LABELS), window=window, parts=parts, rate=1e-2, drop_embedding=0.2)
+    toks, part = masked(pdf["toks"], True), pdf["split"].to_numpy()
+    index, table, scale = word_table(toks, vectors)
+    letters = {c: i + 2 for i, c in enumerate(sorted({c for row, q in zip(toks, part, strict=True) if q == "train" for t in row for c in t}))}
+    cell = NetCell("wordchar", cfg, nn.wordchar_params(table, len(letters) + 2, cfg), index, scale, letters)
+    ids = [[index[t.lower()] for t in row] for row in toks]
+    fit, stop = np.nonzero(part == "train")[0], np.nonzero(part == "dev")[0]
+    win = np.array([w for i in fit for w in nn.windows(ids[i], window)], np.int64).reshape(-1, 2 * window + 1)
+    chars = [[letters.get(c, 1) for c in t] for i in fit for t in toks[i]]
+    gold = np.array([g for i in fit for g in pdf["gold"].iloc[i]], np.int64)
+    want = np.array([g for i in stop for g in pdf["gold"].iloc[i]], np.int64)
+
+    def batches(rng: np.random.Generator) -> Iterator[tuple]:
+        # words of like length share a batch, batches come in any order
+        order = rng.permutation(len(gold))
+        order = order[np.argsort([len(chars[i]) for i in order], kind="stable")]
+        for k in rng.permutation(range(0, len(order), cfg.batch)):
+            at = order[k : k + cfg.batch]
+            yield win[at], nn.pad([chars[i] for i in at]), gold[at]
+
+    nn.train(cell.p, batches, nn.wordchar_run, cfg, lambda p: float((wordchar_labels(cell, p, [ids[i] for i in stop], [toks[i] for i in stop]) == want).mean()) if len(want) else 0.0)
+    return cell
+
+
+def train_cells(superset: DataFrame, grid: DataFrame, s: Sample, vectors: dict | None = None) -> DataFrame:
+    """What the cells of ``grid`` learn: a model a cell, and a CRF's transitions and feature families as rows. ``vectors``: by corpus."""
     shared = superset.sparkSession.sparkContext.broadcast(vectors)
-    j = superset.join(F.broadcast(grid), F.col("corpus") == F.col("c")).drop("c")  # a grid is some dozens of rows
+    j = to_learn_from(superset, s).join(F.broadcast(grid), F.col("corpus") == F.col("c")).drop("c")  # a grid is some dozens of rows
 
     def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         corpus, system, level, context = key
-        pdf = pdf.sort_values("post_id", ignore_index=True)
+        pdf = pdf.sort_values(["split", "post_id"], ignore_index=True)
         if system.startswith("half_"):
             pdf = pdf[(pdf["split"] != "train") | pdf["half"]].reset_index(drop=True)
-        name = system.removeprefix("half_")
-        v = shared.value
+        name, rows = system.removeprefix("half_"), []
+        v = shared.value[corpus] if shared.value else None
         if name == "crf":
-            rows = run_crf(pdf, level, context, s)
+            cell, rows = learn_crf(pdf, level, context, s)
         elif name.startswith("blstm"):
-            kw = {"blstm_random": {"init": "random"}, "blstm_one_way": {"directions": 1}}.get(name, {})
-            rows = run_blstm(pdf, v, s, **kw)
+            cell = learn_blstm(pdf, v, s, **{"blstm_random": {"init": "random"}, "blstm_one_way": {"directions": 1}}.get(name, {}))
         else:
-            rows = run_wordchar(pdf, v, s, context or 2, {"wordchar_word": "word", "wordchar_char": "char"}.get(name, "both"))
-        return pd.DataFrame([(corpus, system, level, context, *r) for r in rows], columns=["corpus", "system", "level", "context", "kind", "a", "b", "value"])
+            cell = learn_wordchar(pdf, v, s, context or 2, {"wordchar_word": "word", "wordchar_char": "char"}.get(name, "both"))
+        rows = [(*r, None) for r in rows] + [("model", None, None, None, pickle.dumps(cell))]
+        return pd.DataFrame([(corpus, system, level, context, *r) for r in rows], columns=[*CELL, "kind", "a", "b", "value", "model"])
+
+    return j.groupBy(*CELL).applyInPandas(run, LEARNT)
+
+
+PREDICTED = "corpus string, system string, level int, context int, split string, post_id long, pos int, gold string, pred string, n long"
+
+
+def label_posts(superset: DataFrame, learnt: DataFrame, vectors: dict | None = None, counts: bool = False) -> DataFrame:
+    """All development and test posts as every cell labels them: a row a token, or (``counts``) its part of a confusion table.
+
+    The cells' models are broadcast; their number and their samples bound them.
+    """
+    spark = superset.sparkSession
+    models = [((r["corpus"], r["system"], r["level"], r["context"]), bytes(r["model"])) for r in learnt.filter("kind = 'model'").select(*CELL, "model").collect()]
+    shared = spark.sparkContext.broadcast((models, vectors))
+    names = np.array(LABELS, object)
+    kinds = pa.schema([("corpus", pa.string()), ("system", pa.string()), ("level", pa.int32()), ("context", pa.int32()), ("split", pa.string()), ("post_id", pa.int64()), ("pos", pa.int32()), ("gold", pa.string()), ("pred", pa.string()), ("n", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = [(key, pickle.loads(raw)) for key, raw in shared.value[0]]
+        for b in batches:
+            for k in range(0, b.num_rows, 1024):
+                whole = b.slice(k, 1024).to_pandas()
+                for key, cell in own:
+                    for split in ("dev", "test"):
+                        pdf = whole[(whole["corpus"] == key[0]) & (whole["split"] == split)]
+                        if not len(pdf):
+                            continue
+                        pred = cell.predict(pdf, shared.value[1][key[0]] if shared.value[1] else None)
+                        gold = np.concatenate([np.asarray(g, np.int64) for g in pdf["gold"]])
+                        sizes = [len(g) for g in pdf["gold"]]
+                        post, pos, n = np.repeat(pdf["post_id"].to_numpy(), sizes), np.concatenate([np.arange(1, m + 1) for m in sizes]), np.ones(len(gold), np.int64)
+                        if counts:
+                            (gold, pred), n = np.unique(np.stack([gold, pred]), axis=1, return_counts=True)
+                            post = pos = np.zeros(len(n), np.int64)
+                        m = len(n)
+                        cols = [[key[0]] * m, [key[1]] * m, [key[2]] * m, [key[3]] * m, [split] * m, post, pos, names[gold], names[pred], n]
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds.types, strict=True)], schema=kinds)
+
+    rows = superset.filter("split <> 'train'").select("corpus", "post_id", "split", "toks", "gold", "n", "h", "fam").mapInArrow(run, PREDICTED)
+    return rows.groupBy(*CELL, "split", "gold", "pred").agg(F.sum("n").alias("n")) if counts else rows.drop("n")
+
+
+def word_vectors(learnt: DataFrame, words: DataFrame, vectors) -> DataFrame:  # noqa: ANN001
+    """system, word, label, vec: the embeddings that the networks of ``learnt`` have learnt, for ``words`` (word, label)."""
+    spark = learnt.sparkSession
+    shared = spark.sparkContext.broadcast(([(r["system"], bytes(r["model"])) for r in learnt.filter("kind = 'model'").collect()], vectors))
+    kinds = pa.schema([("system", pa.string()), ("word", pa.string()), ("label", pa.string()), ("vec", pa.list_(pa.float64()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        nets = [(name, pickle.loads(raw)) for name, raw in shared.value[0]]
+        for b in batches:
+            own = b.column("word").to_pylist()
+            for name, net in nets:
+                index, p = net.with_words(set(own), shared.value[1])
+                vecs = [p["emb"][index[w]].tolist() for w in own]
+                yield pa.RecordBatch.from_arrays([pa.array([name] * len(own)), b.column("word"), b.column("label"), pa.array(vecs, kinds.field("vec").type)], schema=kinds)
+
+    return words.select("word", "label").mapInArrow(run, "system string, word string, label string, vec array<double>")
+
 
-    return j.groupBy("corpus", "system", "level", "context").applyInPandas(run, RESULT)
+def small_vectors(spark: SparkSession, sf_dir: str, tokens: DataFrame, s: Sample, corpus: str | None = None):  # noqa: ANN201
+    """Vectors for the experiments, of few dimensions and epochs, from all sentences of the mix of one corpus, or of all."""
+    return SubwordSkipGram(dim=s.dim, epochs=s.vector_epochs, rate=0.05, buckets=1 << 14, batch=512).fit(training_mix(spark, sf_dir, tokens, corpus))
 
 
-def small_vectors(spark: SparkSession, sf_dir: str, tokens: DataFrame, s: Sample):  # noqa: ANN201
-    """Vectors for the experiments, of few dimensions and epochs, from all sentences of the mix."""
-    return SubwordSkipGram(dim=s.dim, epochs=s.vector_epochs, rate=0.05, buckets=1 << 14, batch=128).fit(training_mix(spark, sf_dir, tokens))
+def scores(counts: DataFrame, split: str = "test", by: Sequence[str] = CELL) -> DataFrame:
+    """by, label, f1, support from confusion rows (gold, pred, n)."""
+    c = counts.filter(F.col("split") == split)
+    hit = F.when(F.col("gold") == F.col("pred"), F.col("n")).otherwise(0)
+    gold = c.groupBy(*by, F.col("gold").alias("label")).agg(F.sum("n").alias("support"), F.sum(hit).alias("tp"))
+    made = c.groupBy(*by, F.col("pred").alias("label")).agg(F.sum("n").alias("predicted"))
+    j = gold.join(made, [*by, "label"], "full").na.fill(0, ["support", "tp", "predicted"])
+    return j.select(*by, "label", (2.0 * F.col("tp") / (F.col("support") + F.col("predicted"))).alias("f1"), "support")
 
 
-def scores(results: DataFrame) -> DataFrame:
-    """corpus, system, level, context, label, f1, support of each cell from its confusion rows."""
-    c = results.filter("kind = 'confusion'")
-    by = ["corpus", "system", "level", "context"]
-    hit = F.when(F.col("a") == F.col("b"), F.col("value")).otherwise(0.0)
-    gold = c.groupBy(*by, F.col("a").alias("label")).agg(F.sum("value").alias("support"), F.sum(hit).alias("tp"))
-    made = c.groupBy(*by, F.col("b").alias("label")).agg(F.sum("value").alias("predicted"))
-    j = gold.join(made, [*by, "label"], "full").na.fill(0.0)
-    return j.select(*by, "label", (2 * F.col("tp") / (F.col("support") + F.col("predicted"))).alias("f1"), F.col("support").cast("long").alias("support"))
+def weighted(counts: DataFrame, split: str = "test", by: Sequence[str] = CELL) -> DataFrame:
+    return scores(counts, split, by).groupBy(*by).agg((F.sum(F.col("f1") * F.col("support")) / F.sum("support")).alias("f1_weighted"))
 
 
-def weighted(results: DataFrame) -> DataFrame:
-    return scores(results).groupBy("corpus", "system", "level", "context").agg((F.sum(F.col("f1") * F.col("support")) / F.sum("support")).alias("f1_weighted"))
+def best_cells(counts: DataFrame, split: str = "dev") -> DataFrame:
+    """The cell of best development score of each corpus; ties go to the smaller feature set and context."""
+    order = F.struct((-F.round("f1_weighted", 9)).alias("m"), "level", "context", "system")
+    return weighted(counts, split).groupBy("corpus").agg(F.min(order).alias("o")).select("corpus", "o.system", "o.level", "o.context")
 
 
 def with_halves(superset: DataFrame, half: DataFrame) -> DataFrame:
@@ -232,4 +368,4 @@ def with_halves(superset: DataFrame, half: DataFrame) -> DataFrame:
     return superset.join(h, (F.col("corpus") == F.col("hc")) & (F.col("post_id") == F.col("hp")), "left").withColumn("half", F.col("hp").isNotNull()).drop("hc", "hp")
 
 
-__all__ = ["Sample", "cells", "encoded_superset", "sample_posts", "scores", "train_cells", "weighted"]
+__all__ = ["Sample", "best_cells", "cells", "encoded_superset", "label_posts", "sample_posts", "scores", "train_cells", "weighted"]

@@ -99,7 +99,6 @@ class WordCharConfig:
     labels: int = 9
     window: int = 2
     char_width: int = 25
-    max_chars: int = 20
     parts: str = "both"  # word, char or both
     drop_embedding: float = 0.5
     drop_hidden: float = 0.25
@@ -263,11 +262,16 @@ def fit_distributed(table: DataFrame, p: Params, make: Callable[[pa.RecordBatch]
         def part(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:  # noqa: ANN001
             own, number = shared.value
             rng = np.random.default_rng([cfg.seed, number, TaskContext.get().partitionId()])
-            rows = pa.Table.from_batches(list(batches))
-            if not rows.num_rows:
+            # the rows of smallest random number, held as a batch and its rival only
+            held, marks = None, np.zeros(0)
+            for b in batches:
+                every = b if held is None else pa.Table.from_batches([held, b]).combine_chunks().to_batches()[0] if b.num_rows else held
+                marks = np.concatenate([marks, rng.random(b.num_rows)])
+                pick = np.sort(np.argsort(marks, kind="stable")[: cfg.batch])
+                held, marks = every.take(pa.array(pick)), marks[pick]
+            if held is None or not held.num_rows:
                 return
-            pick = np.sort(rng.permutation(rows.num_rows)[: cfg.batch])
-            data = make(rows.take(pa.array(pick)).combine_chunks().to_batches()[0])
+            data = make(held)
             _, loss, g = run(own, *data, cfg, rng)
             x = np.concatenate([[loss, len(data[0])], flat(g)])
             starts = range(0, len(x), block)

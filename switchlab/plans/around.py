@@ -98,4 +98,6 @@ add("stream_sessions", lambda s, d: ntz(live.sessions(s, d), "session_start"), f
 add("stream_user_switch_rate", lambda s, d: live.user_switch_rate(s, d), f"WITH {ARR}, l AS (SELECT user_id, tag, lag(tag) OVER (PARTITION BY user_id ORDER BY ts, tag) AS b FROM arr) SELECT user_id, count(*)::bigint AS n, count(*) FILTER (tag <> b)::bigint AS switches FROM l GROUP BY user_id")
 add("stream_dedup", lambda s, d: live.live_dedup(s, d), f"WITH {ARR} SELECT user_id, count(DISTINCT md5(text))::bigint AS n FROM arr GROUP BY user_id")
 add("stream_label", lambda s, d: live.live_labels(s, d, lexicon.by_form(lexicon.lexicon(s, d))), f"WITH {ARR}, {LEX} SELECT event_id, lower(regexp_extract(text, '^[\\p{{L}}]+')) AS first, coalesce(en > 0, false) AS english FROM arr LEFT JOIN lexf ON lexf.form = lower(regexp_extract(text, '^[\\p{{L}}]+'))")
+add("stream_late_data", lambda s, d: ntz(live.late_data(s, d), "day"), """WITH top AS (SELECT max(ts) - INTERVAL 1 HOUR AS w FROM events), d AS (SELECT date_trunc('day', ts)::timestamp AS day, count(*)::bigint AS n FROM events GROUP BY ALL)
+ SELECT day, n, count(*) OVER ()::bigint AS dropped FROM d, top WHERE day + INTERVAL 1 DAY <= w""")
 add("metrics_by_day", lambda s, d: rounded(ntz(surround.metrics_by_day(live.arrivals(s, d, stream=False)), "day")), f"WITH {ARR}, c AS (SELECT date_trunc('day', ts)::timestamp AS day, tag, count(*) AS n FROM arr GROUP BY ALL)" + MW.replace("window_start", "day"))

@@ -240,7 +240,7 @@ add("mask_emoticons", lambda s, d: gold(s, d).select("corpus", "post_id", "pos",
 LEX = f"""lexd AS (SELECT lang, unnest(regexp_extract_all(text, '{RX}')) AS tok FROM documents WHERE lang IN ('en','es','de') AND cast('0x' || substr(md5('lex:' || doc_id), 1, 7) AS bigint) % 10000 < 3000),
 lexn AS (SELECT lang, {FORM} AS target, count(*)::bigint AS n FROM lexd WHERE regexp_matches(tok, '^[\\p{{L}}]') GROUP BY ALL),
 lex AS (SELECT 'general_' || lang AS name, CASE WHEN lang = 'de' THEN replace(translate(target, 'äöüÄÖÜ', 'aouAOU'), 'ß', 's') ELSE target END AS form, min(target) AS target, sum(n)::bigint AS n FROM lexn GROUP BY ALL HAVING sum(n) >= 2),
-lexf AS (SELECT form, max(f) FILTER (name = 'general_en') AS en, max(f) FILTER (name = 'general_es') AS es, max(f) FILTER (name = 'general_de') AS de FROM (SELECT form, name, n::double / sum(n) OVER (PARTITION BY name) AS f FROM lex) GROUP BY form)"""
+lexf AS MATERIALIZED (SELECT form, max(f) FILTER (name = 'general_en') AS en, max(f) FILTER (name = 'general_es') AS es, max(f) FILTER (name = 'general_de') AS de FROM (SELECT form, name, n::double / sum(n) OVER (PARTITION BY name) AS f FROM lex) GROUP BY form)"""
 add("lexicon", lexicon.lexicon, f"WITH {LEX} SELECT name, form, target, n FROM lex")
 LAB = f"labd AS (SELECT p.*, coalesce(en, 0) AS a, coalesce(CASE WHEN corpus = 'hin_eng' THEN de ELSE es END, 0) AS b FROM pairs p LEFT JOIN lexf ON lexf.form = {FORM}), labl AS (SELECT corpus, post_id, pos, tok, gold, split, CASE WHEN {OTHER} THEN 'other' END AS rule_label, CASE WHEN a > 0 AND a >= b THEN 'lang1' WHEN b > 0 THEN 'lang2' END AS lex_label FROM labd)"
 add("lexicon_labels", lambda s, d: annotate.lexicon_labels(gold(s, d), lexicon.lexicon(s, d)), T + ", " + LEX + ", " + LAB + " SELECT corpus, post_id, pos, tok, gold, split, lex_label FROM labl")
@@ -255,10 +255,11 @@ def corrections(spark: SparkSession, d: str) -> DataFrame:
     return base.unionByName(picked.select("corpus", "post_id", "pos", F.lit("unk").alias("label"), F.lit(1).alias("version"), F.lit("2024-01-01").cast("timestamp").alias("ts")))
 
 
-FIXED = "fx AS (SELECT corpus, post_id, pos, gold AS fixed FROM pairs WHERE gold IN ('ne','fw','mixed','ambiguous','unk') AND cast('0x' || substr(md5('fix:' || corpus || ':' || post_id || ':' || pos), 1, 7) AS bigint) % 10000 < 9000)"
-add("apply_corrections", lambda s, d: annotate.apply_corrections(gold(s, d).select("corpus", "post_id", "pos", F.lit("unk").alias("label")), corrections(s, d)), T + ", " + FIXED + " SELECT p.corpus, p.post_id, p.pos, coalesce(fixed, 'unk') AS label FROM pairs p LEFT JOIN fx USING (corpus, post_id, pos)")
-add("join_asof_corrections", lambda s, d: annotate.apply_corrections(gold(s, d).select("corpus", "post_id", "pos", F.lit("other").alias("label")), corrections(s, d), as_of="2024-01-15"), T + ", " + FIXED + " SELECT p.corpus, p.post_id, p.pos, CASE WHEN fixed IS NOT NULL THEN 'unk' ELSE 'other' END AS label FROM pairs p LEFT JOIN fx USING (corpus, post_id, pos)")
-SEMI = T + ", " + LEX + ", " + LAB + ", " + FIXED + ", sa AS (SELECT l.corpus, l.post_id, l.pos, l.tok, l.gold, l.split, coalesce(fixed, rule_label, lex_label, 'unk') AS label FROM labl l LEFT JOIN fx USING (corpus, post_id, pos))"
+REVIEWED = "gold IN ('ne','fw','mixed','ambiguous','unk') AND cast('0x' || substr(md5('fix:' || corpus || ':' || post_id || ':' || pos), 1, 7) AS bigint) % 10000 < 9000"
+FIXED = f"fx AS (SELECT corpus, post_id, pos, gold AS fixed FROM pairs WHERE {REVIEWED})"
+add("apply_corrections", lambda s, d: annotate.apply_corrections(gold(s, d).select("corpus", "post_id", "pos", F.lit("unk").alias("label")), corrections(s, d)), T + f" SELECT corpus, post_id, pos, CASE WHEN {REVIEWED} THEN gold ELSE 'unk' END AS label FROM pairs")
+add("join_asof_corrections", lambda s, d: annotate.apply_corrections(gold(s, d).select("corpus", "post_id", "pos", F.lit("other").alias("label")), corrections(s, d), as_of="2024-01-15"), T + f" SELECT corpus, post_id, pos, CASE WHEN {REVIEWED} THEN 'unk' ELSE 'other' END AS label FROM pairs")
+SEMI = T + ", " + LEX + ", " + LAB + f", sa AS (SELECT corpus, post_id, pos, tok, gold, split, CASE WHEN {REVIEWED} THEN gold ELSE coalesce(rule_label, lex_label, 'unk') END AS label FROM labl)"
 
 
 def semi(spark: SparkSession, d: str) -> DataFrame:

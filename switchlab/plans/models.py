@@ -11,7 +11,7 @@ from switchlab.operators import experiments as X
 from switchlab.session import kept
 from switchlab.sources import lexicon, posts
 
-from .corpus import CLASS, HALF, T, base_pred, gold, gold_all, halve
+from .corpus import CLASS, HALF, SEMI, T, base_pred, corrections, foreign_tokens, gold, gold_all, halve, semi
 from .registry import add, rounded
 
 S = X.Sample()
@@ -66,18 +66,16 @@ add("count_model_weights", lambda s, d: rounded(crf.count_weights(gold(s, d))[0]
 add("transition_logodds", lambda s, d: rounded(crf.count_weights(gold(s, d))[1]), CW + " SELECT corpus, before, gold, round(w, 6) AS w FROM wtr")
 
 
-def count_decode(spark: SparkSession, d: str) -> DataFrame:
-    """Best single label of each test token by the count weights alone: unseen words by the label's own smoothed weight."""
-    t = gold(spark, d)
-    words, _ = crf.count_weights(t)
-    n = t.filter("split = 'train'").groupBy("corpus", "gold").agg(F.count("*").alias("n"))
-    top = words.groupBy("corpus", "word").agg(F.min(F.struct((-F.round("w", 9)).alias("m"), F.col("gold"))).alias("x")).select("corpus", "word", F.col("x.gold").alias("known"))
-    most = n.groupBy("corpus").agg(F.min(F.struct((-F.col("n")).alias("m"), F.col("gold"))).alias("x")).select("corpus", F.col("x.gold").alias("fallback"))
-    test = t.filter("split = 'test'").withColumn("word", F.lower("tok"))
-    return test.join(top, ["corpus", "word"], "left").join(F.broadcast(most), "corpus").select("corpus", "post_id", "pos", F.coalesce("known", "fallback").alias("pred"))
-
-
-add("count_model_decode", count_decode, CW + ", tw AS (SELECT corpus, word, arg_min(gold, (-round(w, 9), gold)) AS known FROM wst GROUP BY ALL), fb AS (SELECT corpus, arg_min(gold, (-n, gold)) AS fallback FROM cn GROUP BY ALL) SELECT p.corpus, post_id, pos, coalesce(known, fallback) AS pred FROM pairs p JOIN fb ON fb.corpus = p.corpus LEFT JOIN tw ON tw.corpus = p.corpus AND tw.word = lower(p.tok) WHERE split = 'test'")
+# best paths by recursion over places; ties go to the first label of the fixed order
+DECODE = CW.replace("WITH", "WITH RECURSIVE", 1) + """, lb AS MATERIALIZED (SELECT cn.corpus, cn.gold, list_position(['lang1','lang2','lang3','ne','other','mixed','ambiguous','fw','unk'], cn.gold) AS y, round(ln(1.0 / (n + 1.0 * (v + 1))), 6) AS miss FROM cn JOIN cv ON cv.corpus = cn.corpus),
+ bt AS (SELECT corpus, before, sum(c) AS t FROM (SELECT corpus, before, count(*) AS c FROM trn WHERE before IS NOT NULL GROUP BY ALL) GROUP BY ALL),
+ mv AS MATERIALIZED (SELECT a.corpus, a.y AS x, b.y, coalesce(round(w, 6), round(ln(1.0 / (coalesce(t, 0) + 1.0 * k)), 6)) AS w FROM lb a JOIN lb b ON a.corpus = b.corpus JOIN ck ON ck.corpus = a.corpus LEFT JOIN bt ON bt.corpus = a.corpus AND bt.before = a.gold LEFT JOIN wtr ON wtr.corpus = a.corpus AND wtr.before = a.gold AND wtr.gold = b.gold),
+ em AS MATERIALIZED (SELECT p.corpus, post_id, pos AS t, lb.y, coalesce(round(w, 6), miss) AS e FROM pairs p JOIN lb ON lb.corpus = p.corpus LEFT JOIN wst ON wst.corpus = p.corpus AND wst.word = lower(p.tok) AND wst.gold = lb.gold WHERE split = 'test'),
+ rec AS (SELECT corpus, post_id, t, y, e AS s, [y] AS path FROM em WHERE t = 1
+ UNION ALL SELECT corpus, post_id, t, y, s, path FROM (SELECT em.corpus, em.post_id, em.t, em.y, r.s + a.w + em.e AS s, list_append(r.path, em.y) AS path, row_number() OVER (PARTITION BY em.corpus, em.post_id, em.t, em.y ORDER BY r.s + a.w DESC, r.y) AS k FROM rec r JOIN em ON em.corpus = r.corpus AND em.post_id = r.post_id AND em.t = r.t + 1 JOIN mv a ON a.corpus = em.corpus AND a.x = r.y AND a.y = em.y) WHERE k = 1),
+ fin AS (SELECT corpus, post_id, path FROM (SELECT *, row_number() OVER (PARTITION BY corpus, post_id ORDER BY t DESC, s DESC, y) AS k FROM rec) WHERE k = 1)
+ SELECT corpus, post_id, unnest(range(1, len(path) + 1))::int AS pos, unnest(list_transform(path, lambda y: ['lang1','lang2','lang3','ne','other','mixed','ambiguous','fw','unk'][y])) AS pred FROM fin"""
+add("count_model_decode", lambda s, d: crf.count_decode(gold(s, d)), DECODE)
 add("feature_logodds", lambda s, d: rounded(annotate.ranked(crf.count_weights(gold(s, d))[0].filter(F.col("gold").isin("lang1", "lang2")).withColumn("w", F.round("w", 6)), ["corpus", "gold"], [F.desc("w"), F.col("word")], 20)), CW + " SELECT * FROM (SELECT corpus, word, gold, round(w, 6) AS w, row_number() OVER (PARTITION BY corpus, gold ORDER BY round(w, 6) DESC, word)::int AS rank FROM wst WHERE gold IN ('lang1', 'lang2')) WHERE rank <= 20")
 
 
@@ -121,18 +119,71 @@ add("crf_cross_rank", crf_cross_rank)
 add("crf_top_features", crf_top_features)
 
 
+def bootstrap_sources(spark: SparkSession, d: str) -> DataFrame:
+    """corpus, post_id, pos, tok, source, label: training posts with labels of three origins.
+
+    A hashed third of the training posts is annotated by rules, lists and
+    corrections (``own``), a third comes under each of two foreign label schemes
+    and is mapped by hand.
+    """
+    t = gold(spark, d).filter("split = 'train'").withColumn("third", hash_bucket(F.col("post_id"), "origin", 3))
+    own = semi(spark, d).join(t.filter("third = 0").select("corpus", "post_id", "pos"), ["corpus", "post_id", "pos"], "left_semi")
+    mapped = annotate.map_labels(foreign_tokens(spark, d), annotate.label_map(spark)).select("corpus", "post_id", "pos", "source", "label")
+    other = t.filter("third > 0").select("corpus", "post_id", "pos", "tok").join(mapped, ["corpus", "post_id", "pos"])
+    cols = ["corpus", "post_id", "pos", "tok", "source", "label"]
+    return own.withColumn("source", F.lit("own")).select(*cols).unionByName(other.select(*cols))
+
+
+ORIGIN = "cast('0x' || substr(md5('origin:' || post_id), 1, 7) AS bigint) % 3"
+add("bootstrap_sources", bootstrap_sources, SEMI + f""" SELECT corpus, post_id, pos, tok, CASE WHEN {ORIGIN} = 0 THEN 'own' WHEN corpus = 'spa_eng' THEN 'query' ELSE 'chat' END AS source,
+ CASE WHEN {ORIGIN} = 0 THEN label WHEN gold IN ('lang1', 'lang2', 'ne', 'other') THEN gold ELSE 'unk' END AS label FROM sa WHERE split = 'train'""")
+_BOOT: dict[tuple[str, str], crf.CRFModel] = {}
+GRAMS = features.FeatureSpec(level=1, context=0)
+
+
+def bootstrap_model(spark: SparkSession, d: str) -> crf.CRFModel:
+    """The character-n-gram labeller learnt from the three origins."""
+    key = (spark.sparkContext.applicationId, d)
+    if key not in _BOOT:
+        whole = bootstrap_sources(spark, d).select(F.lit("both").alias("corpus"), _own_id().alias("post_id"), "pos", "tok", F.col("label").alias("gold"), F.lit("train").alias("split"))
+        f = crf.nested_features(X.sample_posts(whole, S), GRAMS)
+        _BOOT[key] = crf.fit(crf.hashed(f), crf.kept_hashes(f, GRAMS), crf.CRFConfig(evaluations=15))
+    return _BOOT[key]
+
+
+def _own_id() -> F.Column:
+    """Posts of both corpora in one: ids apart."""
+    return F.when(F.col("corpus") == "hin_eng", F.col("post_id") + 1_000_000_000).otherwise(F.col("post_id"))
+
+
 def bootstrap(spark: SparkSession, d: str) -> DataFrame:
-    """Label the unlabelled pool (conversation turns) with a model trained on gold posts; keep switched posts."""
-    model, _, _ = trained(spark, d)
-    pool = posts.posts_from_conversations(spark, d).select(F.lit("spa_eng").alias("corpus"), (F.col("thread") * 1000 + F.col("turn")).alias("post_id"), "text")
+    """The unlabelled pool (conversation turns) as that labeller labels it; posts that it finds switched stay."""
+    pool = posts.posts_from_conversations(spark, d).select(F.lit("pool").alias("corpus"), (F.col("thread") * 1000 + F.col("turn")).alias("post_id"), "text")
     toks = posts.tokens(pool, "corpus", "post_id").withColumn("gold", F.lit("unk")).withColumn("split", F.lit("pool"))
-    spec = features.FeatureSpec(level=3, context=2, accent=True)
-    pred = model.predict(crf.hashed(crf.nested_features(toks, spec)))
+    pred = bootstrap_model(spark, d).predict(crf.hashed(crf.nested_features(toks, GRAMS)))
     return annotate.select_switched(pred).select("corpus", "post_id", "pos", "pred")
 
 
+def bootstrap_grown(spark: SparkSession, d: str) -> DataFrame:
+    """The annotated corpus, and the test posts that the labeller finds switched, with their corrections."""
+    t = gold(spark, d).filter("split = 'test'")
+    pred = bootstrap_test(spark, d).select("corpus", "post_id", "pos", "pred").join(t.select("corpus", "post_id", "pos", "tok"), ["corpus", "post_id", "pos"])
+    start = bootstrap_sources(spark, d).withColumnRenamed("label", "gold")
+    return annotate.grow(start, pred, corrections(spark, d))
+
+
+def bootstrap_test(spark: SparkSession, d: str) -> DataFrame:
+    """Predictions for the whole test part of both corpora, with corpus and gold label."""
+    t = gold(spark, d).filter("split = 'test'")
+    both = t.withColumn("own", F.col("corpus")).withColumn("corpus", F.lit("both")).withColumn("post_id", F.when(F.col("own") == "hin_eng", F.col("post_id") + 1_000_000_000).otherwise(F.col("post_id"))).drop("own")
+    pred = bootstrap_model(spark, d).predict(crf.hashed(crf.nested_features(both, GRAMS)))
+    second = F.col("post_id") >= 1_000_000_000
+    return pred.withColumn("corpus", F.when(second, "hin_eng").otherwise("spa_eng")).withColumn("post_id", F.when(second, F.col("post_id") - 1_000_000_000).otherwise(F.col("post_id")))
+
+
 add("bootstrap", bootstrap)
-add("w_bootstrap", lambda s, d: rounded(evaluate.weighted_f1((lambda m: m[0].predict(m[1].filter("split = 'test'")))(trained(s, d))).withColumn("system", F.lit("bootstrap crf"))))
+add("bootstrap_grown", bootstrap_grown)
+add("w_bootstrap", lambda s, d: rounded(evaluate.weighted_f1(bootstrap_test(s, d)).withColumn("system", F.lit("bootstrap crf"))))
 
 
 # ---------------------------------------------------------------- experiments
@@ -144,33 +195,53 @@ def superset(spark: SparkSession, d: str) -> DataFrame:
     return kept(spark, ("superset", d), make)
 
 
-def vectors(spark: SparkSession, d: str):  # noqa: ANN201
-    key = (spark.sparkContext.applicationId, d)
+def vectors(spark: SparkSession, d: str, corpus: str = "multi"):  # noqa: ANN201
+    """Each corpus has vectors of its own; those of ``multi`` are learnt from all."""
+    key = (spark.sparkContext.applicationId, d, corpus)
     if key not in _VECTORS:
-        _VECTORS[key] = X.small_vectors(spark, d, gold(spark, d), S)
+        _VECTORS[key] = X.small_vectors(spark, d, gold(spark, d), S, corpus)
     return _VECTORS[key]
 
 
-_VECTORS: dict[tuple[str, str], object] = {}
+_VECTORS: dict[tuple[str, str, str], object] = {}
+
 
+def learnt(spark: SparkSession, d: str, name: str, grid: list[tuple[str, str, int, int]], neural: bool) -> DataFrame:
+    """The models of a grid, and their transitions and feature families."""
+    own = {c: vectors(spark, d, c) for c in sorted({c for c, *_ in grid})} if neural else None
+    return kept(spark, (f"learnt_{name}", d), lambda: X.train_cells(superset(spark, d), X.cells(spark, grid), S, own))
 
-def results(spark: SparkSession, d: str, name: str, grid: list[tuple[str, str, int, int]], neural: bool) -> DataFrame:
-    return kept(spark, (name, d), lambda: X.train_cells(superset(spark, d), X.cells(spark, grid), S, vectors(spark, d) if neural else None))
+
+def counts(spark: SparkSession, d: str, name: str, grid: list[tuple[str, str, int, int]], neural: bool) -> DataFrame:
+    """Confusion rows of a grid over all development and test posts."""
+    own = {c: vectors(spark, d, c) for c in sorted({c for c, *_ in grid})} if neural else None
+    return kept(spark, (f"counts_{name}", d), lambda: X.label_posts(superset(spark, d), learnt(spark, d, name, grid, neural), own, counts=True))
 
 
 PAIRS = ("spa_eng", "hin_eng")
 ALL = (*PAIRS, "multi")
+SYSTEMS = [(c, s, 3, 2) for c in ALL for s in ("crf", "blstm", "wordchar")]
 
 
 def systems(spark: SparkSession, d: str) -> DataFrame:
-    return results(spark, d, "systems", [(c, s, 3, 2) for c in ALL for s in ("crf", "blstm", "wordchar")], True)
+    """A row a token of all development and test posts for each system."""
+    own = {c: vectors(spark, d, c) for c in ALL}
+    return kept(spark, ("systems", d), lambda: X.label_posts(superset(spark, d), learnt(spark, d, "systems", SYSTEMS, True), own))
+
+
+def system_counts(spark: SparkSession, d: str) -> DataFrame:
+    return systems(spark, d).groupBy(*X.CELL, "split", "gold", "pred").agg(F.count("*").alias("n"))
+
+
+def crf_grid(corpus: str) -> list[tuple[str, str, int, int]]:
+    return [(corpus, "crf", v, c) for v in range(1, 7) for c in range(3)]
 
 
 def grid_of(corpus: str):  # noqa: ANN201
     def run(spark: SparkSession, d: str) -> DataFrame:
-        cells = X.weighted(results(spark, d, f"grid_{corpus}", [(corpus, "crf", v, c) for v in range(1, 7) for c in range(3)], False))
+        got = X.weighted(counts(spark, d, f"grid_{corpus}", crf_grid(corpus), False))
         base = evaluate.weighted_f1(base_pred(spark, d)).filter(F.col("corpus") == corpus).select("corpus", F.lit("lexicon").alias("system"), F.lit(0).alias("level"), F.lit(0).alias("context"), "f1_weighted")
-        return rounded(base.unionByName(cells))
+        return rounded(base.unionByName(got))
 
     return run
 
@@ -179,24 +250,46 @@ add("w_table6", grid_of("hin_eng"))
 add("w_table7", grid_of("spa_eng"))
 
 
+def best_crf(spark: SparkSession, d: str) -> DataFrame:
+    """What the best CRF of each pair has learnt: the cell of Tables 6 and 7 of best development score."""
+    out = None
+    for c in PAIRS:
+        best = X.best_cells(counts(spark, d, f"grid_{c}", crf_grid(c), False))
+        got = learnt(spark, d, f"grid_{c}", crf_grid(c), False).join(F.broadcast(best), X.CELL, "left_semi")  # one row
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
 def w_table8(spark: SparkSession, d: str) -> DataFrame:
-    model = X.weighted(systems(spark, d)).select("corpus", "system", "f1_weighted")
+    model = X.weighted(system_counts(spark, d)).select("corpus", "system", "f1_weighted")
     base = evaluate.weighted_f1(base_pred(spark, d, True)).select("corpus", F.lit("lexicon").alias("system"), "f1_weighted")
     return rounded(evaluate.gains(base.unionByName(model), "lexicon"))
 
 
 add("w_table8", w_table8)
-add("w_table9", lambda s, d: annotate.ranked(systems(s, d).filter("kind = 'transition' AND corpus <> 'multi'").select("corpus", F.col("a").alias("from_label"), F.col("b").alias("to_label"), F.col("value").alias("weight")), ["corpus"], [F.desc("weight"), F.col("from_label"), F.col("to_label")], 10))
-add("w_table10", lambda s, d: rounded(X.scores(systems(s, d)).filter(F.col("label").isin("lang1", "lang2", "ne") & (F.col("corpus") != "multi")).groupBy("corpus", "system").agg(*[F.max(F.when(F.col("label") == x, F.col("f1"))).alias(x) for x in ("lang1", "lang2", "ne")])))
-add("w_importance", lambda s, d: rounded(systems(s, d).filter("kind = 'family'").select("corpus", F.col("a").alias("family"), F.col("value").alias("mean_abs_weight"))))
+add("w_best_cells", lambda s, d: X.best_cells(counts(s, d, "grid_spa_eng", crf_grid("spa_eng"), False)).unionByName(X.best_cells(counts(s, d, "grid_hin_eng", crf_grid("hin_eng"), False))))
+add("w_table9", lambda s, d: annotate.ranked(best_crf(s, d).filter("kind = 'transition'").select("corpus", F.col("a").alias("from_label"), F.col("b").alias("to_label"), F.col("value").alias("weight")), ["corpus"], [F.desc("weight"), F.col("from_label"), F.col("to_label")], 10))
+add("w_table10", lambda s, d: rounded(X.scores(system_counts(s, d)).filter(F.col("label").isin("lang1", "lang2", "ne") & (F.col("corpus") != "multi")).groupBy("corpus", "system").agg(*[F.max(F.when(F.col("label") == x, F.col("f1"))).alias(x) for x in ("lang1", "lang2", "ne")])))
+
+
+def importance(spark: SparkSession, d: str) -> DataFrame:
+    """Mean of the largest absolute weight of each feature by family, in the CRFs of all families (coarse and universal tags) and context 2."""
+    out = None
+    for c in PAIRS:
+        got = learnt(spark, d, f"grid_{c}", crf_grid(c), False).filter("kind = 'family' AND level >= 5 AND context = 2").select("corpus", "level", F.col("a").alias("family"), F.col("value").alias("mean_abs_weight"))
+        out = got if out is None else out.unionByName(got)
+    return rounded(out)
+
+
+add("w_importance", importance)
 add("w_halving", lambda s, d: rounded(halving(s, d)))
 
 
 def halving(spark: SparkSession, d: str) -> DataFrame:
     """F1 of each system with all and with half of its training posts, and the drop in points."""
-    half = results(spark, d, "halves", [(c, f"half_{s}", 3, 2) for c in PAIRS for s in ("crf", "blstm", "wordchar")], True)
+    half = counts(spark, d, "halves", [(c, f"half_{s}", 3, 2) for c in PAIRS for s in ("crf", "blstm", "wordchar")], True)
     h = X.weighted(half).select("corpus", F.regexp_replace("system", "half_", "").alias("system"), F.col("f1_weighted").alias("f1_half"))
-    full = X.weighted(systems(spark, d)).select("corpus", "system", F.col("f1_weighted").alias("f1_full"))
+    full = X.weighted(system_counts(spark, d)).select("corpus", "system", F.col("f1_weighted").alias("f1_full"))
     return full.join(h, ["corpus", "system"]).withColumn("drop_points", 100 * (F.col("f1_full") - F.col("f1_half")))
 
 
@@ -211,20 +304,28 @@ def halving_baseline(spark: SparkSession, d: str) -> DataFrame:
 
 MAJ = """, {n} AS (SELECT corpus, (2.0 * sum(n) FILTER (gold = pred)::double / (sum(n) FILTER (gold = pred) + sum(n))) * sum(n) FILTER (gold = pred) / sum(n) AS w FROM (SELECT p.corpus, gold, m.pred, count(*) AS n FROM pairs p JOIN (SELECT corpus, arg_min(gold, (-n, gold)) AS pred FROM (SELECT corpus, gold, count(*) AS n FROM pairs {j} WHERE split = 'train' GROUP BY ALL) GROUP BY corpus) m ON m.corpus = p.corpus WHERE split = 'test' GROUP BY ALL) GROUP BY corpus)"""
 add("halving_baseline", halving_baseline, T + ", " + CLASS + HALF + MAJ.format(n="mf", j="") + MAJ.format(n="mh", j="SEMI JOIN hv USING (corpus, post_id)") + " SELECT mf.corpus, round(mf.w, 6) AS f1_full, round(mh.w, 6) AS f1_half FROM mf JOIN mh ON mf.corpus = mh.corpus")
-add("w_windows", lambda s, d: rounded(X.weighted(results(s, d, "windows", [(c, "wordchar", 3, w) for c in PAIRS for w in (1, 2, 3)], True)).withColumnRenamed("context", "window").drop("level")))
-add("blstm_variants", lambda s, d: rounded(X.weighted(results(s, d, "blstm-variants", [("spa_eng", v, 3, 2) for v in ("blstm", "blstm_random", "blstm_one_way")], True)).drop("level", "context")))
-add("wordchar_variants", lambda s, d: rounded(X.weighted(results(s, d, "wordchar-variants", [("spa_eng", v, 3, 2) for v in ("wordchar", "wordchar_word", "wordchar_char")], True)).drop("level", "context")))
-add("blstm_predict", lambda s, d: systems(s, d).filter("system = 'blstm' AND kind = 'confusion'").select("corpus", F.col("a").alias("gold"), F.col("b").alias("pred"), F.col("value").cast("long").alias("n")))
-add("wordchar_predict", lambda s, d: systems(s, d).filter("system = 'wordchar' AND kind = 'confusion'").select("corpus", F.col("a").alias("gold"), F.col("b").alias("pred"), F.col("value").cast("long").alias("n")))
+add("w_windows", lambda s, d: rounded(X.weighted(counts(s, d, "windows", [(c, "wordchar", 3, w) for c in PAIRS for w in (1, 2, 3)], True)).withColumnRenamed("context", "window").drop("level")))
+add("blstm_variants", lambda s, d: rounded(X.weighted(counts(s, d, "blstm-variants", [("spa_eng", v, 3, 2) for v in ("blstm", "blstm_random", "blstm_one_way")], True)).drop("level", "context")))
+add("wordchar_variants", lambda s, d: rounded(X.weighted(counts(s, d, "wordchar-variants", [("spa_eng", v, 3, 2) for v in ("wordchar", "wordchar_word", "wordchar_char")], True)).drop("level", "context")))
+
+
+def token_labels(system: str):  # noqa: ANN201
+    """A row a token of the whole test part."""
+    return lambda s, d: systems(s, d).filter((F.col("system") == system) & (F.col("split") == "test")).select("corpus", "post_id", "pos", "gold", "pred")
+
+
+add("blstm_predict", token_labels("blstm"))
+add("wordchar_predict", token_labels("wordchar"))
 
 
 def w_accent(spark: SparkSession, d: str) -> DataFrame:
-    """One corpus with and without the accent feature."""
+    """Development score of one corpus with and without the accent feature."""
     t = X.sample_posts(gold(spark, d).filter("corpus = 'spa_eng'"), S)
     out = None
     for on in (True, False):
         enc = X.encoded_superset(t, lexicon.lexicon(spark, d), on)
-        got = X.weighted(X.train_cells(enc, X.cells(spark, [("spa_eng", "crf", 2, 0)]), S)).select("corpus", F.lit(on).alias("accent"), "f1_weighted")
+        cell = X.train_cells(enc, X.cells(spark, [("spa_eng", "crf", 2, 0)]), S)
+        got = X.weighted(X.label_posts(enc, cell, counts=True), "dev").select("corpus", F.lit(on).alias("accent"), "f1_weighted")
         out = got if out is None else out.unionByName(got)
     return rounded(out)
 
@@ -257,7 +358,18 @@ def mix(spark: SparkSession, d: str) -> DataFrame:
 add("embed_mix", lambda s, d: mix(s, d).groupBy("source").agg(F.count("*").alias("sentences"), F.sum(F.size("words")).alias("words")), MIX + " SELECT source, count(*)::bigint AS sentences, sum(len(words))::bigint AS words FROM mix GROUP BY source")
 add("embed_vocab", lambda s, d: embed.vocabulary(mix(s, d)), MIX + " SELECT word, count(*)::bigint AS n FROM (SELECT unnest(words) AS word FROM mix) GROUP BY word HAVING count(*) >= 5")
 add("embed_pairs", lambda s, d: embed.pairs(mix(s, d).filter("source LIKE 'switched%'"), 2), MIX + ", ix AS (SELECT words, unnest(range(1, len(words) + 1)) AS i FROM mix WHERE source LIKE 'switched%'), nr AS (SELECT words[i] AS centre, words[i + k] AS context FROM ix, (SELECT unnest([-2, -1, 1, 2]) AS k) WHERE i + k BETWEEN 1 AND len(words)) SELECT centre, context, count(*)::bigint AS n FROM nr GROUP BY ALL")
-add("embed_vectors", lambda s, d: vectors(s, d).frame(s))
+
+
+def all_vectors(spark: SparkSession, d: str) -> DataFrame:
+    """corpus, word, vec of the three sets: one a pair, one of both."""
+    out = None
+    for c in ALL:
+        got = vectors(spark, d, c).frame(spark).select(F.lit(c).alias("corpus"), "word", "vec")
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+add("embed_vectors", all_vectors)
 add("embed_neighbours", lambda s, d: embed.neighbours(vectors(s, d).frame(s), "the", 10))
 
 
@@ -290,13 +402,49 @@ add("pca_separation", lambda s, d: rounded(project.separation(posts.read(s, d, "
  SELECT label, count(*)::bigint AS n, round(avg((best = label)::int), 6) AS own_nearest_share FROM b GROUP BY label""")
 
 
+def dev_words(spark: SparkSession, d: str, share: int = 5000) -> DataFrame:
+    """word, label of a hashed half (``share`` in 10,000) of the development words of the combined corpus; the label is the most frequent one."""
+    dev = gold_all(spark, d).filter("corpus = 'multi' AND split = 'dev'").select(F.lower("tok").alias("word"), "gold")
+    n = dev.filter(hash_bucket(F.col("word"), "picture", 10000) < share).groupBy("word", "gold").agg(F.count("*").alias("n"))
+    return n.groupBy("word").agg(F.min(F.struct((-F.col("n")).alias("m"), "gold")).alias("o")).select("word", F.col("o.gold").alias("label"))
+
+
+add("dev_words", dev_words, T + """, dw AS (SELECT lower(tok) AS word, CASE WHEN corpus = 'hin_eng' AND gold = 'lang2' THEN 'lang3' ELSE gold END AS label, count(*) AS n FROM pairs WHERE split = 'dev' GROUP BY ALL)
+ SELECT word, arg_min(label, (-n, label)) AS label FROM dw WHERE cast('0x' || substr(md5('picture:' || word), 1, 7) AS bigint) % 10000 < 5000 GROUP BY word""")
+
+
 def pca_words(spark: SparkSession, d: str) -> DataFrame:
-    """Development words of the combined corpus by their vectors, with label and colour."""
-    dev = X.sample_posts(gold_all(spark, d).filter("corpus = 'multi'"), S).filter("split = 'dev'")
-    words = dev.groupBy(F.lower("tok").alias("word")).agg(F.min_by("gold", F.struct(F.lit(0), F.col("gold"))).alias("label"))
+    """Development words by the vectors that the networks start from, with label and colour."""
     v = vectors(spark, d).frame(spark)
-    return rounded(project.coloured(project.pca2(words.join(v, "word"))).select("word", "label", "colour", "x", "y"), 4)
+    return rounded(project.coloured(project.pca2(dev_words(spark, d).join(v, "word"))).select("word", "label", "colour", "x", "y"), 4)
+
+
+def learnt_words(spark: SparkSession, d: str) -> DataFrame:
+    """system, word, label, vec: what both networks of the combined corpus have learnt for the development words."""
+    nets = learnt(spark, d, "systems", SYSTEMS, True).filter("corpus = 'multi' AND system IN ('blstm', 'wordchar')")
+    return kept(spark, ("learnt_words", d), lambda: X.word_vectors(nets, dev_words(spark, d), vectors(spark, d)))
+
+
+def w_fig5(spark: SparkSession, d: str) -> DataFrame:
+    """Two pictures: each network's word representations, projected apart."""
+    out = None
+    for system in ("blstm", "wordchar"):
+        own = learnt_words(spark, d).filter(F.col("system") == system)
+        got = project.coloured(project.pca2(own)).select("system", "word", "label", "colour", "x", "y")
+        out = got if out is None else out.unionByName(got)
+    return rounded(out, 4)
+
+
+def fig5_separation(spark: SparkSession, d: str) -> DataFrame:
+    """How many words of each label lie nearest their own label's centre, in each network."""
+    out = None
+    for system in ("blstm", "wordchar"):
+        own = learnt_words(spark, d).filter(F.col("system") == system)
+        got = project.separation(own, [F.get("vec", F.lit(i)) for i in range(S.dim)], key="word").withColumn("system", F.lit(system))
+        out = got if out is None else out.unionByName(got)
+    return rounded(out)
 
 
 add("pca_words", pca_words)
-add("w_fig5", pca_words)
+add("w_fig5", w_fig5)
+add("w_fig5_separation", fig5_separation)

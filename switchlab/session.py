@@ -31,10 +31,12 @@ def let_workers_import(spark: SparkSession) -> None:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """What the session names in spark.checkpoint.dir; a temporary folder where it names none."""
+    """What the session names in spark.checkpoint.dir; on a local master alone, a temporary folder where it names none."""
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
+    if spark.sparkContext.master.split("[")[0] != "local":
+        raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
     app = spark.sparkContext.applicationId
     if app not in _ROOTS:
         _ROOTS[app] = tempfile.mkdtemp(prefix="switchlab-")

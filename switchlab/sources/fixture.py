@@ -101,7 +101,7 @@ tokens AS (SELECT * FROM pairs UNION ALL SELECT 'multi', CASE WHEN corpus = 'hin
 
 def duck_prefix() -> str:
     """The same for DuckDB, where ``regexp_like`` is ``regexp_matches``."""
-    return statement(DUCK).replace("regexp_like", "regexp_matches")
+    return statement(DUCK).replace("regexp_like", "regexp_matches").replace("\npairs AS (", "\npairs AS MATERIALIZED (")
 
 
 def tokens(spark: SparkSession, sf_dir: str, name: str = "pairs") -> DataFrame:

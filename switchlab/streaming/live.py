@@ -8,7 +8,7 @@ and can be compared with their batch twins; state is bounded by watermarks.
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -33,17 +33,28 @@ def arrivals(spark: SparkSession, sf_dir: str, stream: bool = True) -> DataFrame
 
 
 def run_now(out: DataFrame, mode: str = "append") -> DataFrame:
-    """Drain a streaming frame and return what it wrote, as a table in the shared folder or, for updates of whole results, in memory."""
+    """Drain a streaming frame and return what it wrote to the shared folder.
+
+    ``append`` gives all rows, ``complete`` the last result, ``update`` every
+    version of each row with its ``batch``. A batch that runs again after a
+    failure writes over its own folder.
+    """
     spark = out.sparkSession
     root = f"{shared_root(spark)}/stream-{uuid.uuid4().hex}"
+    started = out.writeStream.outputMode(mode).option("checkpointLocation", f"{root}/state").trigger(availableNow=True)
     if mode == "append":
-        q = out.writeStream.format("parquet").outputMode("append").option("path", f"{root}/out").option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
-        q.awaitTermination()
+        started.format("parquet").option("path", f"{root}/out").start().awaitTermination()
         return spark.read.schema(out.schema).parquet(f"{root}/out")
-    name = "s" + uuid.uuid4().hex
-    q = out.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    last = [-1]
+
+    def write(rows: DataFrame, batch: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{root}/out/batch={batch}")
+        last[0] = batch
+
+    started.foreachBatch(write).start().awaitTermination()
+    if last[0] < 0:
+        return spark.createDataFrame([], out.schema)
+    return spark.read.parquet(f"{root}/out/batch={last[0]}") if mode == "complete" else spark.read.parquet(f"{root}/out")
 
 
 def _m(counts: DataFrame) -> DataFrame:
@@ -70,23 +81,28 @@ def sessions(spark: SparkSession, sf_dir: str, gap: str = "30 minutes") -> DataF
     return run_now(live, "complete")
 
 
+KEEP_DAYS = 90
 STATE = "last_tag string, last_ts timestamp, n long, switches long"
 
 
 def _user_rate(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:  # noqa: ANN001
+    if state.hasTimedOut:  # silent for longer than KEEP_DAYS: the rate is written, the state goes
+        state.remove()
+        return
     last, at, n, sw = state.get if state.exists else (None, None, 0, 0)
     for pdf in frames:
         for ts, tag in sorted(zip(pdf["ts"], pdf["tag"], strict=True)):
             sw += int(last is not None and tag != last)
             last, at, n = tag, ts, n + 1
     state.update((last, at, n, sw))
+    state.setTimeoutTimestamp(max(int(at.timestamp() * 1000), state.getCurrentWatermarkMs()) + KEEP_DAYS * 86_400_000)
     yield pd.DataFrame([(key[0], n, sw)], columns=["user_id", "n", "switches"])
 
 
 def user_switch_rate(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Arrivals and tag changes of each user so far, by keyed state; the newest row of each user counts."""
-    arr = arrivals(spark, sf_dir).select("user_id", "ts", "tag")
-    live = arr.groupBy("user_id").applyInPandasWithState(_user_rate, "user_id long, n long, switches long", STATE, "update", "NoTimeout")
+    arr = arrivals(spark, sf_dir).withWatermark("ts", "1 hour").select("user_id", "ts", "tag")
+    live = arr.groupBy("user_id").applyInPandasWithState(_user_rate, "user_id long, n long, switches long", STATE, "update", "EventTimeTimeout")
     return run_now(live, "update").groupBy("user_id").agg(F.max(F.struct("n", "switches")).alias("x")).select("user_id", "x.n", "x.switches")
 
 
@@ -103,14 +119,36 @@ def live_labels(spark: SparkSession, sf_dir: str, lexicon_forms: DataFrame) -> D
     return run_now(out.select("event_id", "first", F.coalesce("english", F.lit(False)).alias("english")))
 
 
-def late_rows(spark: SparkSession, events: DataFrame, delay: str = "1 hour") -> tuple[DataFrame, int]:
-    """Daily counts of a stream of (ts) files and how many rows came behind the watermark."""
+def late_rows(spark: SparkSession, events: DataFrame, delay: str = "1 hour", more: Iterable[Callable[[], None]] = ()) -> tuple[DataFrame, int]:
+    """Daily counts of a stream of (ts) files and how many partial counts came behind the watermark.
+
+    After each drain the next of ``more`` brings further files and the same query
+    goes on from its checkpoint. Rows are late by the watermark of the batch before.
+    """
     root = f"{shared_root(spark)}/stream-{uuid.uuid4().hex}"
     live = events.withWatermark("ts", delay).groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("day"), "n")
-    q = live.writeStream.format("parquet").outputMode("append").option("path", f"{root}/out").option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
-    q.awaitTermination()
-    dropped = sum(op.get("numRowsDroppedByWatermark", 0) for p in q.recentProgress for op in p["stateOperators"])
+    dropped = 0
+    for bring in (lambda: None, *more):
+        bring()
+        q = live.writeStream.format("parquet").outputMode("append").option("path", f"{root}/out").option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
+        q.awaitTermination()
+        dropped += sum(op.get("numRowsDroppedByWatermark", 0) for p in q.recentProgress for op in p["stateOperators"])
     return spark.read.schema(live.schema).parquet(f"{root}/out"), dropped
 
 
+def late_data(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> DataFrame:
+    """day, n, dropped: counts of closed days when one arrival of each day comes again after all others.
+
+    Late arrivals of closed days change no count; ``dropped`` is their number.
+    """
+    root = f"{shared_root(spark)}/arrivals-{uuid.uuid4().hex}"
+    ev = read(spark, sf_dir, "events").select(F.col("ts").cast("timestamp").alias("ts"), "event_id")
+    bring = lambda rows: rows.select("ts").write.mode("append").parquet(root)
+    bring(ev)
+    again = ev.groupBy(F.to_date("ts").alias("d")).agg(F.min_by("ts", "event_id").alias("ts"))
+    steps = [lambda: bring(ev.agg(F.max("ts").alias("ts"))), lambda: bring(again.coalesce(1))]
+    days, dropped = late_rows(spark, spark.readStream.schema("ts timestamp").parquet(root), delay, steps)
+    return days.withColumn("dropped", F.lit(dropped).cast("long"))
+
+
 Query = Callable[[SparkSession, str], DataFrame]

@@ -205,7 +205,7 @@ def canon(df):
 
 
 QUERIES, ORACLES = load()
-CHOSEN = [k for i, k in enumerate(sorted(ORACLES)) if i % 6 == 0] + ["crf_viterbi_fixed", "crf_logz_fixed", "i_index_corpus", "stream_m_index_daily", "semi_automatic"]
+CHOSEN = [k for i, k in enumerate(sorted(ORACLES)) if i % 6 == 0] + ["crf_viterbi_fixed", "crf_logz_fixed", "i_index_corpus", "stream_m_index_daily", "semi_automatic", "apply_corrections", "join_asof_corrections", "count_model_decode", "bootstrap_sources", "dev_words", "stream_late_data", "stream_user_switch_rate", "clean_attrition"]
 
 
 @pytest.fixture(scope="module")
@@ -248,3 +248,92 @@ def test_vectors_learn_from_the_whole_mix(spark, monkeypatch):
     monkeypatch.setattr(experiments, "training_mix", lambda *_: mix)
     monkeypatch.setattr(experiments.SubwordSkipGram, "fit", lambda self, sents: sents.count())
     assert experiments.small_vectors(spark, "", mix, experiments.Sample()) == 9_000
+
+
+def test_cells_label_every_post_and_whole_words(spark):
+    from switchlab.operators import experiments as X
+    from switchlab.operators.embed import SubwordSkipGram
+
+    rows = [("c", i, "train" if i < 40 else "dev" if i < 60 else "test", [f"w{i % 7}", "x" * 30 + str(i % 2), ":)"], [0, i % 2, 4], [1, 1, 1], [i % 7, 100 + i % 2, 50], [0, 0, 0]) for i in range(100)]
+    superset = spark.createDataFrame(rows, "corpus string, post_id long, split string, toks array<string>, gold array<int>, n array<int>, h array<long>, fam array<int>")
+    s = X.Sample(train=40, stop=10, evaluations=8, epochs=2, blstm_hidden=4, wordchar_hidden=6)
+    assert {tuple(r) for r in X.to_learn_from(superset, s).groupBy("split").count().collect()} == {("train", 40), ("dev", 10)}
+    sents = spark.createDataFrame([(["w1", "w2", "w3"],)] * 10, "words array<string>")
+    v = {"c": SubwordSkipGram(dim=4, epochs=1, min_count=1, buckets=64).fit(sents)}
+    cells = X.train_cells(superset, X.cells(spark, [("c", x, 1, 0) for x in ("crf", "blstm", "wordchar")]), s, v)
+    cells = cells.persist()
+    got = X.label_posts(superset, cells, v)
+    assert {tuple(r) for r in got.groupBy("system", "split").count().collect()} == {(x, p, n) for x in ("crf", "blstm", "wordchar") for p, n in (("dev", 60), ("test", 120))}
+    counts = X.label_posts(superset, cells, v, counts=True)
+    assert {tuple(r) for r in counts.groupBy("system").sum("n").collect()} == {(x, 180) for x in ("crf", "blstm", "wordchar")}
+    assert X.weighted(counts).filter("system = 'crf'").first()["f1_weighted"] == 1.0
+    assert X.best_cells(counts.filter("system = 'crf'")).count() == 1
+
+
+def test_characters_past_the_twentieth_count():
+    rng = np.random.default_rng(0)
+    cfg = nn.WordCharConfig(hidden=5, labels=3, parts="char")
+    p = nn.wordchar_params(np.zeros((2, 4)), 30, cfg)
+    a = rng.integers(2, 30, 28)
+    b = a.copy()
+    b[25] = 2 + (b[25] - 1) % 28
+    z = nn.wordchar_run(p, np.zeros((2, 5), int), nn.pad([a.tolist(), b.tolist()]), None, cfg)[0]
+    assert not np.allclose(z[0], z[1])
+
+
+def test_count_decode_takes_the_best_path(spark):
+    from switchlab.functions.labels import LABELS
+
+    rng = np.random.default_rng(4)
+    rows = [("c", p, i + 1, f"w{rng.integers(6)}", LABELS[rng.integers(3)], "train" if p < 30 else "test") for p in range(36) for i in range(4)]
+    t = spark.createDataFrame(rows, "corpus string, post_id long, pos int, tok string, gold string, split string")
+    words, moves = crf.count_weights(t)
+    w = {(r["word"], r["gold"]): round(r["w"], 6) for r in words.collect()}
+    a = {(r["before"], r["gold"]): round(r["w"], 6) for r in moves.collect()}
+    n = {x: sum(r[4] == x and r[5] == "train" for r in rows) for x in LABELS[:3]}
+    v = len({r[3] for r in rows if r[5] == "train"})
+    score = lambda word, x: w.get((word, x), round(math.log(1 / (n[x] + v + 1)), 6))
+    got = {}
+    for r in crf.count_decode(t).orderBy("post_id", "pos").collect():
+        got.setdefault(r["post_id"], []).append(r["pred"])
+    for p in range(30, 36):
+        own = [r[3] for r in rows if r[1] == p]
+        total = lambda path: sum(score(x, y) for x, y in zip(own, path)) + sum(a[x, y] for x, y in itertools.pairwise(path))  # noqa: B023, E731
+        assert total(got[p]) == pytest.approx(max(total(path) for path in itertools.product(LABELS[:3], repeat=4)))
+
+
+def test_flags_of_repeated_posts(spark):
+    from switchlab.operators import clean
+
+    rows = [(i, i % 2, "the same text again and again") for i in range(50)] + [(100, 1, "one of a kind"), (101, None, "twice here now"), (102, None, "Twice  here now"), (None, 3, "no id at all"), (103, 3, None), (104, 4, None)]
+    got = {(r["post_id"], r["text"]): r for r in clean.flags(spark.createDataFrame(rows, "post_id long, doc_id long, text string"), min_docs=2).collect()}
+    assert len(got) == 56 and [k for k, r in got.items() if r["not_duplicate"] and "same" in (k[1] or "")] == [(0, rows[0][2])]
+    assert not got[0, rows[0][2]]["no_promotion"] and got[100, "one of a kind"]["no_promotion"] and got[100, "one of a kind"]["not_duplicate"]
+    assert got[101, "twice here now"]["not_duplicate"] and not got[102, "Twice  here now"]["not_duplicate"] and got[101, "twice here now"]["no_promotion"]
+
+
+def test_late_rows_are_dropped_and_counted(spark):
+    from switchlab.streaming import live
+
+    got = live.late_data(spark, SF).collect()
+    assert got and all(r["dropped"] == len(got) for r in got)
+    days = {str(r["d"]): r["n"] for r in spark.read.parquet(f"{SF}/events.parquet").groupBy(F.to_date("ts").alias("d")).agg(F.count("*").alias("n")).collect()}
+    assert all(days[str(r["day"])[:10]] == r["n"] for r in got)
+
+
+def test_shared_folder_is_asked_for_off_local_masters(monkeypatch):
+    from switchlab import session
+
+    class Conf:
+        def get(self, *_):
+            return None
+
+    class Context:
+        master, applicationId = "spark://host:7077", "app"
+        getConf = lambda self: Conf()
+
+    class Session:
+        sparkContext, conf = Context(), Conf()
+
+    with pytest.raises(RuntimeError):
+        session.shared_root(Session())
