@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import only
+from .common import lean, only, slices
 
 
 @dataclass(frozen=True)
@@ -181,7 +181,7 @@ def score(docs: DataFrame, model: FM, cfg: FMConfig = FMConfig()) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], schema=kinds)
 
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (remainder() == 1).alias("held_out"), "text", F.col("n_chars").cast("double").alias("n_chars"))
-    return src.mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int")
+    return src.mapInArrow(lean(run), "doc_id long, held_out boolean, score double, predicted int")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, cfg: FMConfig = FMConfig(), least: float = 0.5) -> DataFrame:
@@ -189,9 +189,9 @@ def keep_good(docs: DataFrame, labels: DataFrame, cfg: FMConfig = FMConfig(), le
     shared = docs.sparkSession.sparkContext.broadcast((fit(docs, labels, cfg), cfg))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches, 1024):
             good = b.filter(pa.array(scores(*shared.value, b) >= least))
             if good.num_rows:
                 yield good
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

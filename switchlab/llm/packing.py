@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stage
+from .common import lean, stage
 from .tokens import encoder
 
 
@@ -163,7 +163,7 @@ def _merge(base: dict[int, int], total: int, first: int, plan: PackingPlan) -> o
 def pack(docs: DataFrame, tokenizer: str, plan: PackingPlan = PackingPlan()) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    pieces = stage(src.mapInArrow(_pack(tokenizer, plan), PIECE_DDL), "pieces")
+    pieces = stage(src.mapInArrow(lean(_pack(tokenizer, plan)), PIECE_DDL), "pieces")
     left = pieces.filter(F.col("ids").isNotNull())
     sizes = {r["part"]: r["n"] for r in left.groupBy("part").agg(F.sum("length").alias("n")).collect()}  # one number a partition
     order = sorted(sizes)

@@ -264,9 +264,9 @@ class NearCopies:
 
     ``slots`` counters tell the common shingles (for the order of the prefixes and
     for dealing out hot ones, never for the result); buckets above ``dense`` rows
-    are linked in two rounds through ``leaders``; ``far`` of 128 fingerprint bits
-    may differ (see ``_near_prints``) unless a set has ``short`` shingles or fewer;
-    a key of more than ``hot_rows`` documents is dealt to several tasks; up to
+    are linked in two rounds, first through ``leaders``; a set has a bitmap of
+    ``bitmap`` bits; ``far`` of 128 fingerprint bits may differ (see
+    ``_near_prints``) unless a set has ``short`` shingles or fewer; a key of more than ``hot_rows`` documents is dealt to several tasks; up to
     ``broadcast_rows`` content keys are broadcast to a pass over the texts.
     """
 
@@ -275,6 +275,7 @@ class NearCopies:
     slots: int = 1 << 20
     dense: int = 8
     leaders: int = 3
+    bitmap: int = 2048
     far: int = 38
     short: int = 40
     hot_rows: int = 1 << 18
@@ -314,8 +315,25 @@ def prefix(h: np.ndarray, often: np.ndarray, alike: float) -> np.ndarray:
     return h[np.argsort(often[h % np.uint64(len(often))], kind="stable")[:most]] if len(h) else h
 
 
-_SEEN = pa.schema([("k1", pa.int64()), ("k2", pa.int64()), ("id", pa.int64()), ("node", pa.int64()), ("digest", pa.binary()), ("size", pa.int32()), ("f1", pa.int64()), ("f2", pa.int64()), ("slot", pa.int32()), ("n", pa.int64())])
-_SEEN_DDL = "k1 long, k2 long, id long, node long, digest binary, size int, f1 long, f2 long, slot int, n long"
+_SEEN = pa.schema([("k1", pa.int64()), ("k2", pa.int64()), ("id", pa.int64()), ("node", pa.int64()), ("digest", pa.binary()), ("size", pa.int32()), ("f1", pa.int64()), ("f2", pa.int64()), ("bits", pa.binary()), ("slot", pa.int32()), ("n", pa.int64())])
+_SEEN_DDL = "k1 long, k2 long, id long, node long, digest binary, size int, f1 long, f2 long, bits binary, slot int, n long"
+
+
+def bitmap(h: np.ndarray, n: int) -> bytes:
+    """``n`` bits, one set for each element of a set."""
+    on = np.zeros(n, bool)
+    on[(h % np.uint64(n)).astype(np.int64)] = True
+    return np.packbits(on, bitorder="little").tobytes()
+
+
+def may_be_alike(a: np.ndarray, na: int, b: np.ndarray, nb: np.ndarray, alike: float) -> np.ndarray:
+    """Which of the sets (bitmaps ``b``, sizes ``nb``) can have the similarity to a set; those told off never have it.
+
+    A bit that one bitmap has and the other lacks stands for an element at least
+    that the other set lacks.
+    """
+    shared = np.minimum(na - np.bitwise_count(a & ~b).sum(axis=1, dtype=np.int64), nb - np.bitwise_count(b & ~a).sum(axis=1, dtype=np.int64))
+    return (shared * (1 + alike) >= alike * (na + nb) - 1e-9) & _close(nb, na, alike)
 
 
 def set_digest(h: np.ndarray, seed: int) -> bytes:
@@ -334,7 +352,7 @@ def _copies_sets(p: NearCopies, seed: int) -> object:
         seen = np.zeros(p.slots, np.int64)
         for b in batches:
             for k in range(0, b.num_rows, 512):
-                piece, sizes, digests, f1, f2 = b.slice(k, 512), [], [], [], []
+                piece, sizes, digests, f1, f2, maps = b.slice(k, 512), [], [], [], [], []
                 for text in piece.column("text").to_pylist():
                     h = shingle_set(text, p.width)
                     np.add.at(seen, (h % np.uint64(p.slots)).astype(np.int64), 1)
@@ -342,14 +360,15 @@ def _copies_sets(p: NearCopies, seed: int) -> object:
                     digests.append(set_digest(h, seed))
                     f1.append(fingerprint(h))
                     f2.append(fingerprint(remix(h + _ODD[0])))
+                    maps.append(bitmap(h, p.bitmap))
                 prints = [pa.array(np.array(f, np.uint64).view(np.int64)) for f in (f1, f2)]
                 none = pa.nulls(len(sizes))
                 own = [piece.column(c) for c in ("k1", "k2", "id")]
-                yield pa.RecordBatch.from_arrays([*own, pa.array(list(map(_node, digests)), pa.int64()), pa.array(digests, pa.binary()), pa.array(sizes, pa.int32()), *prints, none.cast(pa.int32()), none.cast(pa.int64())], schema=_SEEN)
+                yield pa.RecordBatch.from_arrays([*own, pa.array(list(map(_node, digests)), pa.int64()), pa.array(digests, pa.binary()), pa.array(sizes, pa.int32()), *prints, pa.array(maps, pa.binary()), none.cast(pa.int32()), none.cast(pa.int64())], schema=_SEEN)
         mean = seen.mean()
         at = np.nonzero(seen > mean + 4 * mean**0.5 + 3)[0]
         none = pa.nulls(len(at))
-        yield pa.RecordBatch.from_arrays([*(none.cast(t) for t in _SEEN.types[:8]), pa.array(at.astype(np.int32)), pa.array(seen[at])], schema=_SEEN)
+        yield pa.RecordBatch.from_arrays([*(none.cast(t) for t in _SEEN.types[:9]), pa.array(at.astype(np.int32)), pa.array(seen[at])], schema=_SEEN)
 
     return run
 
@@ -360,9 +379,9 @@ _KEYS = pa.schema([("key", pa.int64()), ("salt", pa.int32()), ("node", pa.int64(
 def _copies_keys(p: NearCopies, seed: int, often: Broadcast) -> object:
     """(key, salt, node, size) for the prefix of each set; a set once a task however many copies it has.
 
-    A key that may have more than ``hot_rows`` documents is dealt out by salts;
+    A key that may have more than ``hot_rows`` documents is dealt out by salts from 1;
     about ``8 * leaders`` of its sets (the smallest by ``lead``) go to every salt,
-    so that all parts of the bucket take the same leaders.
+    which ties the parts of the bucket together.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -377,14 +396,14 @@ def _copies_keys(p: NearCopies, seed: int, often: Broadcast) -> object:
                         continue
                     known.add(node)
                     key = prefix(h, often.value, p.alike)
-                    split = 1 + often.value[key % np.uint64(p.slots)] // p.hot_rows
-                    salt = np.int64(lead(np.array([node]))[0] >> np.uint64(32)) % split
+                    split = 1 + often.value[key % np.uint64(p.slots)].astype(np.int64) // p.hot_rows
+                    salt = np.where(split > 1, 1 + np.int64(lead(np.array([node]))[0] >> np.uint64(32)) % split, 0)
                     if (split > 1).any():
                         share = float(lead(np.array([node]))[0]) / 2.0**64
                         leads = (split > 1) & (share * split * p.hot_rows < 8 * p.leaders)
                         each = np.where(leads, split, 1)
                         first = np.repeat(np.cumsum(each) - each, each)
-                        key, salt = np.repeat(key, each), np.where(np.repeat(leads, each), np.arange(each.sum()) - first, np.repeat(salt, each))
+                        key, salt = np.repeat(key, each), np.where(np.repeat(leads, each), 1 + np.arange(each.sum()) - first, np.repeat(salt, each))
                     out.append((key, salt, np.full(len(key), node), np.full(len(key), len(h))))
                 if out:
                     key, salt, node, size = (np.concatenate(x) for x in zip(*out, strict=True))
@@ -403,21 +422,21 @@ def _close(a: np.ndarray, b: np.ndarray, alike: float) -> np.ndarray:
     return np.minimum(a, b) >= alike * np.maximum(a, b) - 1e-9
 
 
-_MET = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("key", pa.int64()), ("size", pa.int32())])
+_MET = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("key", pa.int64()), ("salt", pa.int32()), ("size", pa.int32())])
+_MET_DDL = "a long, b long, key long, salt int, size int"
+_PAIR = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+
+def _pairs(a: np.ndarray, b: np.ndarray) -> list[pa.Array]:
+    return [pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))]
 
 
 def _copies_pairs(p: NearCopies) -> object:
-    """Pairs of sets (a, b) to verify from rows sorted by (key, salt).
+    """From rows sorted by (key, salt): all pairs (a, b) of small buckets, and the rows of large ones, with ``key``, once more.
 
-    All pairs of a small bucket. Of a large one, the pairs with its ``leaders``,
-    and its rows once more with ``key`` for the second round. A bucket is held
-    as node and size alone.
+    A bucket is held as node and size alone.
     """
 
-    def some(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
-        none = pa.nulls(len(a))
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), none.cast(pa.int64()), none.cast(pa.int32())], schema=_MET)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in runs(batches):
             key, salt, row, size = (np.asarray(t.column(c)) for c in ("key", "salt", "node", "size"))
@@ -426,23 +445,68 @@ def _copies_pairs(p: NearCopies) -> object:
             edge = np.concatenate([[True], (key[1:] != key[:-1]) | (salt[1:] != salt[:-1])])
             own = edge.copy()
             own[1:] |= row[1:] != row[:-1]  # copies from other tasks
-            key, row, size, edge = key[own], row[own], size[own], edge[own]
+            key, salt, row, size, edge = key[own], salt[own], row[own], size[own], edge[own]
             at = np.nonzero(edge)[0]
             n = np.diff(np.append(at, len(key)))
+            large = np.repeat((n > p.dense) | (salt[at] > 0), n)
             for m in range(2, p.dense + 1):  # buckets of one size: compared all at once
                 i, j = np.triu_indices(m, 1)
-                for part in np.array_split(at[n == m], max(1, int((n == m).sum()) * len(i) >> 20)):
+                here = at[(n == m) & ~large[at]]
+                for part in np.array_split(here, max(1, len(here) * len(i) >> 20)):
                     x, y = (part[:, None] + i).ravel(), (part[:, None] + j).ravel()
                     ok = _close(size[x], size[y], p.alike)
                     if ok.any():
-                        yield some(row[x[ok]], row[y[ok]])
-            for s, m in zip(at[n > p.dense], n[n > p.dense], strict=True):
-                nodes, sizes = row[s : s + m], size[s : s + m]
-                for i in np.argsort(lead(nodes), kind="stable")[: p.leaders]:
-                    ok = _close(sizes, sizes[i], p.alike) & (nodes != nodes[i])
-                    yield some(nodes[ok], np.full(ok.sum(), nodes[i]))
-                none = pa.nulls(int(m)).cast(pa.int64())
-                yield pa.RecordBatch.from_arrays([pa.array(nodes), none, pa.array(key[s : s + m]), pa.array(sizes)], schema=_MET)
+                        none = pa.nulls(int(ok.sum()))
+                        yield pa.RecordBatch.from_arrays([*_pairs(row[x[ok]], row[y[ok]]), none.cast(pa.int64()), none.cast(pa.int32()), none.cast(pa.int32())], schema=_MET)
+            if large.any():
+                none = pa.nulls(int(large.sum())).cast(pa.int64())
+                yield pa.RecordBatch.from_arrays([pa.array(row[large]), none, pa.array(key[large]), pa.array(salt[large]), pa.array(size[large])], schema=_MET)
+
+    return run
+
+
+def _buckets(batches: Iterator[pa.RecordBatch], columns: tuple[str, ...]) -> Iterator[tuple[list[np.ndarray], np.ndarray]]:
+    """Columns and bitmaps of one bucket (key, salt) after another."""
+    for t in runs(batches):
+        t = t.combine_chunks()
+        key, salt = np.asarray(t.column("key")), np.asarray(t.column("salt"))
+        order = np.lexsort((salt, key))
+        key, salt = key[order], salt[order]
+        at = np.nonzero(np.concatenate([[True], (key[1:] != key[:-1]) | (salt[1:] != salt[:-1])]))[0]
+        for s, e in zip(at, np.append(at[1:], len(key)), strict=True):
+            own = t.take(pa.array(order[s:e]))
+            bits = np.frombuffer(b"".join(own.column("bits").to_pylist()), "<u8").reshape(e - s, -1)
+            yield [np.asarray(own.column(c)) for c in columns], bits
+
+
+def _leader_pairs(p: NearCopies) -> object:
+    """Pairs of a large bucket's rows with its ``leaders``, the sets nearest to what most of the bucket has."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for (node, size), bits in _buckets(batches, ("node", "size")):
+            most = np.zeros(bits.shape[1] * 64, np.int64)
+            for k in range(0, len(bits), 4096):
+                most += np.unpackbits(bits[k : k + 4096].view(np.uint8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+            centre = np.packbits(2 * most > len(bits), bitorder="little").view("<u8")
+            for i in np.lexsort((node, np.bitwise_count(bits ^ centre).sum(axis=1)))[: p.leaders]:
+                ok = may_be_alike(bits[i], int(size[i]), bits, size, p.alike) & (node != node[i])
+                if ok.any():
+                    yield pa.RecordBatch.from_arrays(_pairs(node[ok], np.full(ok.sum(), node[i])), schema=_PAIR)
+
+    return run
+
+
+def _rest_pairs(p: NearCopies) -> object:
+    """Pairs of rows in different components, one of them outside the bucket's largest, that bitmaps don't rule out."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for (node, size, root, rest), bits in _buckets(batches, ("node", "size", "root", "rest")):
+            for i in np.nonzero(rest)[0]:
+                ok = (root != root[i]) & (~rest | (node < node[i])) & _close(size, size[i], p.alike)
+                at = np.nonzero(ok)[0]
+                at = at[may_be_alike(bits[i], int(size[i]), bits[at], size[at], p.alike)]
+                if len(at):
+                    yield pa.RecordBatch.from_arrays(_pairs(node[at], np.full(len(at), node[i])), schema=_PAIR)
 
     return run
 
@@ -504,34 +568,40 @@ def _golay_pairs(heads: DataFrame, most: int, dense: int) -> DataFrame:
     return across.union(same).toDF("a", "b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
 
 
-def _apart_pairs(left: DataFrame, roots: DataFrame, p: NearCopies) -> DataFrame:
-    """Pairs of a large bucket that the first round left in different components, ``b`` being outside its largest one.
+def _by_bucket(rows: DataFrame, heads: DataFrame, n: int) -> DataFrame:
+    """``rows`` with the bitmaps of their sets, sorted by bucket."""
+    return rows.join(heads.select("node", "bits"), "node").repartition(n, "key", "salt").sortWithinPartitions("key", "salt")
+
+
+def _apart_pairs(large: DataFrame, roots: DataFrame, heads: DataFrame, p: NearCopies, n: int) -> DataFrame:
+    """What the first round left to compare in large buckets: rows outside a bucket's largest component with all of other components.
 
-    A keyed join that is split where a bucket is skewed; what the largest component has in a bucket never meets itself.
+    Parts of a bucket that was dealt out each get all its rows of the first kind.
     """
-    rows = left.distinct().join(roots, F.col("a") == F.col("node"), "left").select("key", F.col("a").alias("x"), "size", F.coalesce("root", "a").alias("root"))
-    rows = stage(rows, "large")
-    clusters = rows.groupBy("key", "root").agg(F.count("*").alias("n"))
+    rows = stage(large.join(roots, "node", "left").select("key", "salt", "node", "size", F.coalesce("root", "node").alias("root")), "large")
+    clusters = rows.select("key", "root", "node").distinct().groupBy("key", "root").agg(F.count("*").alias("n"))
     major = clusters.groupBy("key").agg(F.max(F.struct("n", "root")).alias("m"), F.count("*").alias("c")).filter("c > 1").select("key", F.col("m.root").alias("major"))
     marked = rows.join(major, "key").withColumn("rest", F.col("root") != F.col("major"))
-    rest = marked.filter("rest").select("key", F.col("x").alias("y"), F.col("size").alias("ysize"), F.col("root").alias("yroot"))
-    sizes = F.least("size", "ysize") >= p.alike * F.greatest("size", "ysize") - 1e-9
-    met = marked.join(rest, (marked["key"] == rest["key"]) & (F.col("root") != F.col("yroot")) & sizes & (~F.col("rest") | (F.col("x") < F.col("y"))))
-    return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    every = rows.select("key", "salt").distinct()
+    rest = marked.filter("rest").select("key", "node", "size", "root", "rest").distinct().join(every, "key")
+    cols = ["key", "salt", "node", "size", "root", "rest"]
+    both = marked.filter("NOT rest").select(*cols).unionByName(rest.select(*cols))
+    return _by_bucket(both, heads, n).mapInArrow(lean(_rest_pairs(p)), "a long, b long").distinct()
 
 
 def near_links(heads: DataFrame, docs: DataFrame, keys: DataFrame, p: NearCopies) -> DataFrame:
-    """Links (a, b), all verified, that join what is alike among ``heads`` (node, size, f1, f2, o) into components."""
+    """Links (a, b), all verified, that join what is alike among ``heads`` (node, size, f1, f2, bits, o) into components."""
     n = parts(heads.sparkSession)
-    met = stage(keys.repartition(n, "key", "salt").sortWithinPartitions("key", "salt").mapInArrow(lean(_copies_pairs(p)), "a long, b long, key long, size int"), "met")
-    pairs = met.filter("key IS NULL").select("a", "b").union(_golay_pairs(heads, 2, 4096)).distinct()
+    met = stage(keys.repartition(n, "key", "salt").sortWithinPartitions("key", "salt").mapInArrow(lean(_copies_pairs(p)), _MET_DDL), "met")
+    large = met.filter("key IS NOT NULL").select("key", "salt", F.col("a").alias("node"), "size")
+    through = _by_bucket(large, heads, n).mapInArrow(lean(_leader_pairs(p)), "a long, b long")
+    pairs = stage(met.filter("key IS NULL").select("a", "b").union(through).union(_golay_pairs(heads, 2, 4096)).distinct(), "first")
     links = _verified(pairs, heads, docs, p)
-    large = met.filter("key IS NOT NULL").select("key", "a", "size")
     if large.isEmpty():
         return links
-    again = _apart_pairs(large, component_labels(links), p).join(met.filter("key IS NULL").select("a", "b").distinct(), ["a", "b"], "left_anti")
+    again = _apart_pairs(large, component_labels(links), heads, p, n).join(pairs, ["a", "b"], "left_anti")
     out = links.union(_verified(again, heads, docs, p))
-    drop(met)
+    drop(met, pairs)
     return out
 
 
@@ -541,7 +611,7 @@ def _sets_seen(docs: DataFrame, p: NearCopies) -> tuple[DataFrame, DataFrame, in
     order = F.struct(F.col("id").isNull().alias("none"), "id", "k1", "k2")
     for seed in range(8):
         seen = stage(keyed.mapInArrow(lean(_copies_sets(p, seed)), _SEEN_DDL), "sets-seen")
-        own = seen.filter("slot IS NULL").groupBy("digest", "size").agg(F.min(order).alias("o"), *(F.first(c).alias(c) for c in ("node", "f1", "f2")))
+        own = seen.filter("slot IS NULL").groupBy("digest", "size").agg(F.min(order).alias("o"), *(F.first(c).alias(c) for c in ("node", "f1", "f2", "bits")))
         heads = stage(own, "heads")
         if heads.groupBy("node").agg(F.count("*").alias("n")).filter("n > 1").isEmpty():
             return seen, heads, seed

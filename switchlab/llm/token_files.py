@@ -33,7 +33,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import data_parts, new_path, stage
+from .common import data_parts, lean, new_path, stage
 from .tokens import encoder
 
 WIDTH = 2048
@@ -198,7 +198,7 @@ def write_files(docs: DataFrame, tokenizer: str, folder: str | None = None, end:
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.monotonically_increasing_id().alias("row"))
     n = data_parts(spark, docs.count(), rows_per_part)
     ordered = src.repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "row").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "row").select("doc_id", "text")
-    index = ordered.mapInArrow(_encode_to_file(tokenizer, end, folder, width), "part int, at long, doc_id long, n long")
+    index = ordered.mapInArrow(lean(_encode_to_file(tokenizer, end, folder, width)), "part int, at long, doc_id long, n long")
     index = stage(index, "token-index")
     totals = index.groupBy("part").agg(F.sum("n").alias("total"))
     base = {r["part"]: r["total"] for r in totals.collect()}  # one number a partition

@@ -30,7 +30,7 @@ class ChunkEncoder:
     as they are.
     """
 
-    def __init__(self, path: str, most: int = 1_200_000):
+    def __init__(self, path: str, most: int = 600_000):
         env_once()
         from tokenizers import Tokenizer
 
