@@ -72,6 +72,7 @@ class SubwordSkipGram:
     min_count: int = 5
     window: int = 5
     negatives: int = 5
+    often: float = 1e-3  # words above this share of the text are passed over at random, the more frequent the more often
     lo: int = 3
     hi: int = 6
     buckets: int = 1 << 18
@@ -86,7 +87,8 @@ class SubwordSkipGram:
         if len(rows) > self.max_vocab:
             raise ValueError("the vocabulary is too large to broadcast; raise min_count")
         words = [r["word"] for r in rows]
-        freq = np.array([r["n"] for r in rows], float) ** 0.75
+        share = np.array([r["n"] for r in rows], float)
+        freq, share = share**0.75, share / max(1.0, share.sum())
         index = {w: i for i, w in enumerate(words)}
         subs = [[len(words) + b for b in subwords(w, self.lo, self.hi, self.buckets)] for w in words]
         used = np.unique(np.concatenate([np.asarray(s, np.int64) for s in subs])) if subs else np.zeros(0, np.int64)
@@ -97,7 +99,7 @@ class SubwordSkipGram:
         data = staged(sents.select("words"), "sentences")
         for epoch in range(self.epochs if words else 0):
             rate = self.rate * (1 - epoch / self.epochs)
-            shared = spark.sparkContext.broadcast((index, table, freq / freq.sum(), inp, out, epoch, rate))
+            shared = spark.sparkContext.broadcast((index, table, freq / freq.sum(), share, inp, out, epoch, rate))
             got = data.mapInArrow(self._epoch(shared), "key int, data binary").groupBy("key").applyInArrow(_sum, "key int, data binary").collect()
             shared.unpersist()
             new = {r["key"]: np.frombuffer(r["data"], np.float64).reshape(-1, self.dim + 1) for r in got}
@@ -111,44 +113,62 @@ class SubwordSkipGram:
         kinds = pa.schema([("key", pa.int32()), ("data", pa.binary())])
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            index, table, noise, inp, out, epoch, rate = shared.value
+            index, table, noise, share, inp, out, epoch, rate = shared.value
+            keep = np.minimum(1.0, np.sqrt(self.often / share) + self.often / share)
             rng = np.random.default_rng([self.seed, epoch, TaskContext.get().partitionId()])
             a, b = inp.copy(), out.copy()
             na, nb = np.zeros(len(a)), np.zeros(len(b))
             cdf = np.cumsum(noise)
+            size = np.array([len(r) for r in table])
+            first = np.cumsum(size) - size
+            parts = np.fromiter((x for r in table for x in r), np.int64, size.sum())
             for batch in batches:
-                centre, context = [], []
-                for words in batch.column("words").to_pylist():
-                    ids = [index[w] for w in words if w in index]
-                    for i, c in enumerate(ids):
-                        reach = rng.integers(1, self.window + 1)
-                        near = ids[max(0, i - reach) : i] + ids[i + 1 : i + 1 + reach]
-                        centre += [c] * len(near)
-                        context += near
+                centre, context = self._near(batch.column("words"), index, keep, rng)
                 order = rng.permutation(len(centre))
-                c_all, o_all = np.array(centre, np.int64)[order], np.array(context, np.int64)[order]
                 for k in range(0, len(order), self.batch):
-                    c, o = c_all[k : k + self.batch], o_all[k : k + self.batch]
-                    rows = [table[x] for x in c]
-                    size = np.array([len(r) for r in rows])
-                    flat = np.fromiter((x for r in rows for x in r), np.int64, size.sum())
-                    at = np.cumsum(size) - size
+                    c, o = centre[order[k : k + self.batch]], context[order[k : k + self.batch]]
+                    n = size[c]
+                    at = np.cumsum(n) - n
+                    flat = parts[np.arange(n.sum()) + np.repeat(first[c] - at, n)]
                     h = np.add.reduceat(a[flat], at, axis=0)
                     target = np.concatenate([o[:, None], np.minimum(np.searchsorted(cdf, rng.random((len(c), self.negatives))), len(cdf) - 1)], axis=1)
                     v = b[target]
                     err = 1.0 / (1.0 + np.exp(-np.clip(np.einsum("nd,nkd->nk", h, v), -30, 30)))
                     err[:, 0] -= 1.0
                     dh = np.einsum("nk,nkd->nd", err, v)
-                    np.add.at(b, target, -rate * err[:, :, None] * h[:, None, :])
-                    np.add.at(a, flat, -rate * np.repeat(dh, size, axis=0))
-                    np.add.at(na, flat, 1.0)
-                    np.add.at(nb, target.ravel(), 1.0)
+                    _step(b, nb, target.ravel(), (err[:, :, None] * h[:, None, :]).reshape(-1, self.dim), rate)
+                    _step(a, na, flat, np.repeat(dh, n, axis=0), rate)
             # rows weigh by their updates, so a partition that never saw a word doesn't hold it back
             for key, new, old, n in ((0, a, inp, na), (1, b, out, nb)):
                 yield pa.RecordBatch.from_arrays([pa.array([key], pa.int32()), pa.array([np.concatenate([(new - old) * n[:, None], n[:, None]], axis=1).tobytes()], pa.binary())], schema=kinds)
 
         return run
 
+    def _near(self, words: pa.Array, index: dict[str, int], keep: np.ndarray, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of (centre, context) pairs of many sentences, each centre with a reach of its own."""
+        rows = words.to_pylist()
+        ids = np.fromiter((index.get(w, -1) for row in rows for w in row), np.int64)
+        own = (ids >= 0) & (rng.random(len(ids)) < keep[np.maximum(ids, 0)]) if len(keep) else np.zeros(len(ids), bool)
+        sent, ids = np.repeat(np.arange(len(rows)), [len(row) for row in rows])[own], ids[own]
+        reach = rng.integers(1, self.window + 1, len(ids))
+        centre, context = [], []
+        for k in range(1, self.window + 1):
+            same = sent[k:] == sent[:-k]
+            left, right = np.nonzero(same & (reach[:-k] >= k))[0], np.nonzero(same & (reach[k:] >= k))[0]
+            centre += [ids[left], ids[right + k]]
+            context += [ids[left + k], ids[right]]
+        return np.concatenate(centre), np.concatenate(context)
+
+
+def _step(table: np.ndarray, updates: np.ndarray, rows: np.ndarray, gradient: np.ndarray, rate: float) -> None:
+    """Gradients summed by row; a row that occurs n times in a batch goes sqrt(n) steps of its mean gradient."""
+    order = np.argsort(rows, kind="stable")
+    own = rows[order]
+    start = np.nonzero(np.concatenate([[True], own[1:] != own[:-1]]))[0]
+    n = np.diff(np.append(start, len(own)))
+    table[own[start]] -= rate * np.add.reduceat(gradient[order], start, axis=0) / np.sqrt(n)[:, None]
+    updates[own[start]] += n
+
 
 def _sum(t: pa.Table) -> pa.Table:
     x = sum(np.frombuffer(v, np.float64) for v in t.column("data").to_pylist())
