@@ -18,8 +18,9 @@ arrays:
 1. five-byte hashes of a batch's minimizers; back comes one bit each: in two
    documents or not.
 2. segments of those that are; each distinct one (by its bytes) once a batch with
-   its smallest id. A partition merges the shards of all its distinct segments,
-   which gives each string its smallest id.
+   its smallest id. A partition merges the shards of its distinct segments, which
+   gives each string its smallest id; a segment that is alone with its minimizer
+   has no other to be merged with.
 3. covered bytes are removed.
 
 Scale: a passage that a third of all documents share is one entry a batch, not
@@ -524,19 +525,28 @@ def _owners(plan: SubstringPlan) -> object:
             place = np.empty(len(m), np.int64)
             place[order] = np.cumsum(new) - 1
             head = order[new]  # a distinct segment's row of the smallest document
-            # equal strings have one minimizer, so whole minimizers go to a merge of bounded size
-            told = np.concatenate([smallest_owner(gather(body, begin[x], size[x]), size[x], doc[x], plan) for x in _portions(head, m[head], size[head], plan.merge_symbols)])
-            first = np.cumsum(n[head]) - n[head]
-            low, high = np.minimum.reduceat(told, first), np.maximum.reduceat(told, first)
-            owner = np.where(low == high, low, MIXED)
+            # equal strings have one minimizer: whole minimizers go to a merge of bounded size, and one that
+            # has a single distinct segment (by its bytes) has nothing to interleave, all its strings being that segment's
+            edge = np.nonzero(np.concatenate([[True], m[head][1:] != m[head][:-1]]))[0]
+            each = np.diff(np.append(edge, len(head)))
+            hard = np.nonzero(np.repeat(each > 1, each))[0]
+            owner, where = doc[head], np.full(len(head), -1)
+            told = first = np.zeros(0, np.int64)
+            if len(hard):
+                h = head[hard]
+                told = np.concatenate([smallest_owner(gather(body, begin[x], size[x]), size[x], doc[x], plan) for x in _portions(h, m[h], size[h], plan.merge_symbols)])
+                first = np.cumsum(n[h]) - n[h]
+                low, high = np.minimum.reduceat(told, first), np.maximum.reduceat(told, first)
+                owner[hard] = np.where(low == high, low, MIXED)
+                where[hard] = np.arange(len(hard))
             at = 0
             out = []
             for r in rows:
                 own = place[at : at + r["n"]]
                 at += r["n"]
                 o = owner[own]
-                mixed = own[o == MIXED]
-                runs = gather(told, first[mixed], n[head[mixed]]) if len(mixed) else np.zeros(0, np.int64)
+                mixed = where[own[o == MIXED]]
+                runs = gather(told, first[mixed], n[head[hard[mixed]]]) if len(mixed) else np.zeros(0, np.int64)
                 out.append(zip_.compress(o.astype("<i8").tobytes() + runs.astype("<i8").tobytes()))
             yield pa.RecordBatch.from_arrays([pa.array([r["batch"] for r in rows], pa.int64()), pa.array([r["bucket"] for r in rows], pa.int32()), pa.array(out, pa.binary())], schema=_OWNERS)
 
