@@ -127,17 +127,21 @@ class SubwordSkipGram:
                 order = rng.permutation(len(centre))
                 for k in range(0, len(order), self.batch):
                     c, o = centre[order[k : k + self.batch]], context[order[k : k + self.batch]]
-                    n = size[c]
+                    u, inv = np.unique(c, return_inverse=True)  # a centre's subwords are summed once a batch
+                    n = size[u]
                     at = np.cumsum(n) - n
-                    flat = parts[np.arange(n.sum()) + np.repeat(first[c] - at, n)]
-                    h = np.add.reduceat(a[flat], at, axis=0)
+                    flat = parts[np.arange(n.sum()) + np.repeat(first[u] - at, n)]
+                    h = np.add.reduceat(a[flat], at, axis=0)[inv]
                     target = np.concatenate([o[:, None], np.minimum(np.searchsorted(cdf, rng.random((len(c), self.negatives))), len(cdf) - 1)], axis=1)
                     v = b[target]
-                    err = 1.0 / (1.0 + np.exp(-np.clip(np.einsum("nd,nkd->nk", h, v), -30, 30)))
+                    err = 1.0 / (1.0 + np.exp(-np.clip(np.matmul(v, h[:, :, None])[:, :, 0], -30, 30)))
                     err[:, 0] -= 1.0
-                    dh = np.einsum("nk,nkd->nd", err, v)
+                    dh = np.matmul(err[:, None, :], v)[:, 0]
                     _step(b, nb, target.ravel(), (err[:, :, None] * h[:, None, :]).reshape(-1, self.dim), rate)
-                    _step(a, na, flat, np.repeat(dh, n, axis=0), rate)
+                    order_u = np.argsort(inv, kind="stable")
+                    m = np.bincount(inv)
+                    du = np.add.reduceat(dh[order_u], np.cumsum(m) - m, axis=0) / np.sqrt(m)[:, None]
+                    _step(a, na, flat, np.repeat(du, n, axis=0), rate)
             # rows weigh by their updates, so a partition that never saw a word doesn't hold it back
             for key, new, old, n in ((0, a, inp, na), (1, b, out, nb)):
                 yield pa.RecordBatch.from_arrays([pa.array([key], pa.int32()), pa.array([np.concatenate([(new - old) * n[:, None], n[:, None]], axis=1).tobytes()], pa.binary())], schema=kinds)

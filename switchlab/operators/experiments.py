@@ -43,6 +43,7 @@ class Sample:
     epochs: int = 12
     dim: int = 24
     vector_epochs: int = 1
+    vector_window: int = 2
     blstm_hidden: int = 80
     wordchar_hidden: int = 100
 
@@ -339,7 +340,7 @@ def word_vectors(learnt: DataFrame, words: DataFrame, vectors) -> DataFrame:  #
 
 def small_vectors(spark: SparkSession, sf_dir: str, tokens: DataFrame, s: Sample, corpus: str | None = None):  # noqa: ANN201
     """Vectors for the experiments, of few dimensions and epochs, from all sentences of the mix of one corpus, or of all."""
-    return SubwordSkipGram(dim=s.dim, epochs=s.vector_epochs, rate=0.05, buckets=1 << 14, batch=2048).fit(training_mix(spark, sf_dir, tokens, corpus))
+    return SubwordSkipGram(dim=s.dim, epochs=s.vector_epochs, rate=0.05, window=s.vector_window, buckets=1 << 14, batch=2048).fit(training_mix(spark, sf_dir, tokens, corpus))
 
 
 def scores(counts: DataFrame, split: str = "test", by: Sequence[str] = CELL) -> DataFrame:
