@@ -119,7 +119,10 @@ class SequenceFile:
             return self.batches[b]
         if b != self.at:
             self.source.seek(int(self.offsets[b]))
-            self.at, self.batch = b, pa.ipc.read_record_batch(pa.ipc.read_message(self.source), self.schema)
+            message = pa.ipc.read_message(self.source)
+            if message.type == "schema":  # it stands before the first batch
+                message = pa.ipc.read_message(self.source)
+            self.at, self.batch = b, pa.ipc.read_record_batch(message, self.schema)
         return self.batch
 
     def sequence(self, k: int, column: str = "ids") -> np.ndarray:
