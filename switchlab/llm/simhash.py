@@ -465,8 +465,8 @@ def _copies_pairs(p: NearCopies) -> object:
     return run
 
 
-def _buckets(batches: Iterator[pa.RecordBatch], columns: tuple[str, ...]) -> Iterator[tuple[list[np.ndarray], np.ndarray]]:
-    """Columns and bitmaps of one bucket (key, salt) after another."""
+def _buckets(batches: Iterator[pa.RecordBatch], columns: tuple[str, ...]) -> Iterator[tuple[list[np.ndarray], np.ndarray, pa.Table]]:
+    """Columns, bitmaps and rows of one bucket (key, salt) after another."""
     for t in runs(batches):
         t = t.combine_chunks()
         key, salt = np.asarray(t.column("key")), np.asarray(t.column("salt"))
@@ -476,14 +476,14 @@ def _buckets(batches: Iterator[pa.RecordBatch], columns: tuple[str, ...]) -> Ite
         for s, e in zip(at, np.append(at[1:], len(key)), strict=True):
             own = t.take(pa.array(order[s:e]))
             bits = np.frombuffer(b"".join(own.column("bits").to_pylist()), "<u8").reshape(e - s, -1)
-            yield [np.asarray(own.column(c)) for c in columns], bits
+            yield [np.asarray(own.column(c)) for c in columns], bits, own
 
 
 def _leader_pairs(p: NearCopies) -> object:
     """Pairs of a large bucket's rows with its ``leaders``, the sets nearest to what most of the bucket has."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for (node, size), bits in _buckets(batches, ("node", "size")):
+        for (node, size), bits, _ in _buckets(batches, ("node", "size")):
             most = np.zeros(bits.shape[1] * 64, np.int64)
             for k in range(0, len(bits), 4096):
                 most += np.unpackbits(bits[k : k + 4096].view(np.uint8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
@@ -497,14 +497,25 @@ def _leader_pairs(p: NearCopies) -> object:
 
 
 def _rest_pairs(p: NearCopies) -> object:
-    """Pairs of rows in different components, one of them outside the bucket's largest, that bitmaps don't rule out."""
+    """Pairs of rows in different components, one of them outside the bucket's largest, that bitmaps don't rule out.
+
+    A pair that meets in several buckets is given in that of its smallest common key alone.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for (node, size, root, rest), bits in _buckets(batches, ("node", "size", "root", "rest")):
-            for i in np.nonzero(rest)[0]:
-                ok = (root != root[i]) & (~rest | (node < node[i])) & _close(size, size[i], p.alike)
-                at = np.nonzero(ok)[0]
+        for (key, node, size, root, rest), bits, own in _buckets(batches, ("key", "node", "size", "root", "rest")):
+            lists = own.column("keys").combine_chunks()
+            sets: dict[int, set[int]] = {}
+
+            def keys_of(i: int, lists=lists, sets=sets) -> set[int]:  # noqa: ANN001
+                if i not in sets:
+                    sets[i] = set(lists[i].as_py())
+                return sets[i]
+
+            for i in np.nonzero(rest)[0].tolist():
+                at = np.nonzero((root != root[i]) & (~rest | (node < node[i])) & _close(size, size[i], p.alike))[0]
                 at = at[may_be_alike(bits[i], int(size[i]), bits[at], size[at], p.alike)]
+                at = at[[min(keys_of(i) & keys_of(j)) == key[i] for j in at.tolist()]] if len(at) else at
                 if len(at):
                     yield pa.RecordBatch.from_arrays(_pairs(node[at], np.full(len(at), node[i])), schema=_PAIR)
 
@@ -586,7 +597,8 @@ def _apart_pairs(large: DataFrame, roots: DataFrame, heads: DataFrame, p: NearCo
     rest = marked.filter("rest").select("key", "node", "size", "root", "rest").distinct().join(every, "key")
     cols = ["key", "salt", "node", "size", "root", "rest"]
     both = marked.filter("NOT rest").select(*cols).unionByName(rest.select(*cols))
-    return _by_bucket(both, heads, n).mapInArrow(lean(_rest_pairs(p)), "a long, b long").distinct()
+    lists = marked.groupBy("node").agg(F.collect_set("key").alias("keys"))  # a set's prefix at most
+    return _by_bucket(both.join(lists, "node"), heads, n).mapInArrow(lean(_rest_pairs(p)), "a long, b long").distinct()
 
 
 def near_links(heads: DataFrame, docs: DataFrame, keys: DataFrame, p: NearCopies) -> DataFrame:
