@@ -1,10 +1,10 @@
 """Token-id files (operator 7): Arrow stream files of fixed-size-list batches.
 
 Documents go out in ascending doc_id order. The id stream of a file is cut into
-sequences of equal length; a file holds record batches with two fixed-size-list
-columns, ``ids`` (16 or 32 bits) and ``mask`` (a byte, 1 for a real id), so a reader
-maps the file and finds a sequence and its mask without a copy: a list column's
-values are one buffer. A small file beside it tells where each record batch
+sequences of equal length; a file holds record batches with a fixed-size-list
+column ``ids`` (16 or 32 bits) and the number of real ids, so a reader maps the
+file and finds a sequence without a copy: a list column's values are one buffer.
+A mask is 1 up to that number and 0 after it, a view of one shared edge. A small file beside it tells where each record batch
 begins, so that a reader of any store loads the batches that it needs, one at a
 time. An index table (a row per document with file, place in the file and global
 start) is written by Spark.
@@ -41,8 +41,8 @@ BATCH = 256  # sequences in a record batch
 
 
 def file_schema(width: int, wide: bool) -> pa.Schema:
-    """16 bits an id where the vocabulary allows it, else 32; the mask takes a byte an id, so that it needs no unpacking."""
-    return pa.schema([("ids", pa.list_(pa.uint32() if wide else pa.uint16(), width)), ("mask", pa.list_(pa.uint8(), width))], metadata={"width": str(width)})
+    """16 bits an id where the vocabulary allows it, else 32; of the mask, its number of real ids."""
+    return pa.schema([("ids", pa.list_(pa.uint32() if wide else pa.uint16(), width)), ("length", pa.int32())], metadata={"width": str(width)})
 
 
 def _open(path: str, mode: str):  # noqa: ANN202
@@ -74,12 +74,13 @@ class SequenceWriter:
     def _flush(self, last: bool) -> None:
         ids = np.frombuffer(b"".join(self.held), "<u4")
         n = -(-len(ids) // self.width) if last else len(ids) // self.width
-        full, mask = np.zeros(n * self.width, self.kind), np.zeros(n * self.width, np.uint8)
+        full = np.zeros(n * self.width, self.kind)
         own = min(len(ids), len(full))
-        full[:own], mask[:own] = ids[:own], 1
+        full[:own] = ids[:own]
+        length = np.clip(own - self.width * np.arange(n), 0, self.width).astype(np.int32)
         for k in range(0, n, BATCH):
             s = slice(k * self.width, min(n, k + BATCH) * self.width)
-            arrays = [pa.FixedSizeListArray.from_arrays(pa.array(x[s]), self.width) for x in (full, mask)]
+            arrays = [pa.FixedSizeListArray.from_arrays(pa.array(full[s]), self.width), pa.array(length[k : k + BATCH])]
             self.begins.append((self.sink.tell(), self.rows))
             self.rows += len(arrays[0])
             self.out.write_batch(pa.RecordBatch.from_arrays(arrays, schema=self.schema))
@@ -106,6 +107,7 @@ class SequenceFile:
             self.schema = reader.schema
             self.batches = list(reader) if begins is None else None
         self.width = int(self.schema.metadata[b"width"])
+        self.edge = np.repeat(np.array([1, 0], np.uint8), self.width)  # every mask is a view of it
         if begins is None:
             self.starts = np.cumsum([0] + [b.num_rows for b in self.batches])
         else:
@@ -127,7 +129,11 @@ class SequenceFile:
 
     def sequence(self, k: int, column: str = "ids") -> np.ndarray:
         b = int(np.searchsorted(self.starts, k, "right")) - 1
-        return self._batch(b).column(column).values.slice((k - int(self.starts[b])) * self.width, self.width).to_numpy(zero_copy_only=True)
+        at = k - int(self.starts[b])
+        if column == "mask":
+            n = self._batch(b).column("length")[at].as_py()
+            return self.edge[self.width - n : 2 * self.width - n]
+        return self._batch(b).column(column).values.slice(at * self.width, self.width).to_numpy(zero_copy_only=True)
 
     def ids(self, start: int, n: int) -> np.ndarray:
         """Ids at a place of the file, across sequences."""
