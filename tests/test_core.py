@@ -337,3 +337,18 @@ def test_shared_folder_is_asked_for_off_local_masters(monkeypatch):
 
     with pytest.raises(RuntimeError):
         session.shared_root(Session())
+
+
+def test_gold_shares_its_parts_and_ranks_in_ranges(spark):
+    """No part of the corpora is computed anew for each reader, and no language is numbered in one task."""
+    from switchlab.sources import fixture
+
+    plan = fixture._pairs(spark, SF, [])._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Window") == 2  # places in a post alone: one a pair
+    named = dict(fixture.parts(fixture.statement(fixture.SPARK)))
+    assert "PARTITION BY lang, bucket ORDER BY m, s" in named["spa_eng_sent"]
+    fix = {"distinct": "SELECT lang, s FROM {t}", "c": "x", "per": 2}
+    t = spark.range(3000).selectExpr("CASE WHEN id % 3 = 0 THEN 'en' ELSE 'de' END AS lang", "concat('s', id) AS s")
+    ours = spark.sql("WITH " + fixture.BY_BUCKET.format(**fix) + " SELECT lang, s, CAST(id AS long) AS id, CAST(half AS long) AS half FROM x_sent", t=t)
+    theirs = spark.sql("WITH " + fixture.AT_ONCE.replace("//", "div").format(**fix) + " SELECT lang, s, CAST(id AS long) AS id, CAST(half AS long) AS half FROM x_sent", t=t)
+    assert ours.exceptAll(theirs).isEmpty() and ours.count() == 3000
