@@ -352,3 +352,27 @@ def test_gold_shares_its_parts_and_ranks_in_ranges(spark):
     ours = spark.sql("WITH " + fixture.BY_BUCKET.format(**fix) + " SELECT lang, s, CAST(id AS long) AS id, CAST(half AS long) AS half FROM x_sent", t=t)
     theirs = spark.sql("WITH " + fixture.AT_ONCE.replace("//", "div").format(**fix) + " SELECT lang, s, CAST(id AS long) AS id, CAST(half AS long) AS half FROM x_sent", t=t)
     assert ours.exceptAll(theirs).isEmpty() and ours.count() == 3000
+
+
+def test_a_batch_moves_composed_vectors_as_their_subwords(spark, monkeypatch):
+    """Sentences are computed once a fit, and between two steps of the subwords a composed vector moves as its rows will."""
+    import numpy as np
+
+    from switchlab.operators import embed
+
+    rng = np.random.default_rng(1)
+    m = embed.SubwordSkipGram(dim=4, negatives=3, noise=8)
+    vecs, b, n = rng.normal(size=(5, 4)).astype(np.float32), rng.normal(size=(6, 4)).astype(np.float32), np.array([1, 3, 2, 4, 1])
+    before, moved, seen = vecs.copy(), np.zeros_like(vecs), np.zeros(6)
+    c, o = np.array([0, 1, 1, 3, 0, 3, 3]), np.array([1, 2, 3, 4, 5, 0, 1])
+    m._learn(vecs, moved, n, c, b, seen, o, np.cumsum(np.full(6, 1 / 6)), 0.05, rng)
+    assert np.allclose(vecs - before, moved * n[:, None], atol=1e-6) and not moved[[2, 4]].any() and np.abs(moved[[0, 1, 3]]).min(axis=1).all()
+    assert np.isclose(seen.sum(), len(c) * (1 + m.negatives))  # as many negatives in all as pairs times negatives
+
+    read = []
+    monkeypatch.setattr(embed, "staged", lambda df, name: (read.append("staged"), df)[1])
+    monkeypatch.setattr(embed, "unstaged", lambda *_: None)
+    own = embed.vocabulary
+    monkeypatch.setattr(embed, "vocabulary", lambda *a: (read.append("vocabulary"), own(*a))[1])
+    v = embed.SubwordSkipGram(dim=4, epochs=1, min_count=1, buckets=64).fit(spark.range(50).selectExpr("array('uno', 'dos', concat('w', id % 3)) AS words"))
+    assert read == ["staged", "vocabulary"] and len(v.index) == 5 and all(np.isfinite(v.vector(w)).all() and v.vector(w).any() for w in v.index)
