@@ -376,3 +376,47 @@ def test_a_batch_moves_composed_vectors_as_their_subwords(spark, monkeypatch):
     monkeypatch.setattr(embed, "vocabulary", lambda *a: (read.append("vocabulary"), own(*a))[1])
     v = embed.SubwordSkipGram(dim=4, epochs=1, min_count=1, buckets=64).fit(spark.range(50).selectExpr("array('uno', 'dos', concat('w', id % 3)) AS words"))
     assert read == ["staged", "vocabulary"] and len(v.index) == 5 and all(np.isfinite(v.vector(w)).all() and v.vector(w).any() for w in v.index)
+
+
+@pytest.mark.parametrize("kind", ["blstm", "wordchar", "word", "char"])
+def test_labels_are_those_of_the_training_pass(kind, monkeypatch):
+    """Labels without a tape are the same, and a word's letters are read once wherever it stands."""
+    from switchlab.operators import experiments as X
+
+    rng = np.random.default_rng(4)
+    toks = [[str(w) for w in rng.choice(["a", "bcd", "ef", "x" * 40, "q"], n)] for n in (1, 9, 3, 14, 2)]
+    index, letters = {w: i + 2 for i, w in enumerate(["a", "bcd", "ef", "x" * 40])}, {c: i + 2 for i, c in enumerate("abcdex")}
+    ids = [[index.get(t, 1) for t in row] for row in toks]
+    table = np.concatenate([np.zeros((1, 6)), rng.normal(size=(5, 6))])
+    read, states = [], nn.lstm_states
+    monkeypatch.setattr(nn, "lstm_states", lambda pre, at, *a: (read.append(at.shape), states(pre, at, *a))[1])
+    if kind == "blstm":
+        cfg = nn.BLSTMConfig(hidden=7, labels=5)
+        p = nn.blstm_params(table, cfg)
+        want = [nn.blstm_run(p, np.array([row]), np.ones((1, len(row))), None, cfg)[0][0].argmax(1) for row in ids]
+        got = X.blstm_labels(X.NetCell(kind, cfg, p, index, 1.0, {}), p, ids, toks)
+    else:
+        cfg = nn.WordCharConfig(hidden=7, labels=5, parts="both" if kind == "wordchar" else kind)
+        p = nn.wordchar_params(table, 8, cfg)
+        want = [nn.wordchar_run(p, np.array(nn.windows(row, 2)), nn.pad([[letters.get(c, 1) for c in t] for t in ts]), None, cfg)[0].argmax(1) for row, ts in zip(ids, toks, strict=True)]
+        cell = X.NetCell("wordchar", cfg, p, index, 1.0, letters)
+        got = X.wordchar_labels(cell, p, ids, toks, cell.spelt)
+        assert kind == "word" or sum(n for n, t in read if t != 5) == len({t for row in toks for t in row})
+        read.clear()
+        assert (X.wordchar_labels(cell, p, ids, toks, cell.spelt) == got).all()
+        assert all(t == 5 for _, t in read)
+    assert (got == np.concatenate(want)).all()
+
+
+def test_networks_learn_in_single_precision():
+    rng = np.random.default_rng(5)
+    ids, gold = rng.integers(1, 6, (3, 4)), rng.integers(0, 4, (3, 4))
+    cfg = nn.BLSTMConfig(hidden=3, labels=4)
+    p = nn.single(nn.blstm_params(rng.normal(size=(6, 5)), cfg))
+    z, _, g = nn.blstm_run(p, ids, np.ones((3, 4)), gold, cfg, rng)
+    nn.Adam().step(p, g)
+    wc = nn.WordCharConfig(hidden=3, labels=4, window=1, char_width=4)
+    q = nn.single(nn.wordchar_params(rng.normal(size=(6, 5)), 7, wc))
+    y, _, k = nn.wordchar_run(q, rng.integers(0, 6, (4, 3)), rng.integers(0, 7, (4, 6)), gold[0], wc, rng)
+    nn.Adam().step(q, k)
+    assert {x.dtype for x in (z, y, *g.values(), *k.values(), *p.values(), *q.values())} == {np.dtype(np.float32)}
