@@ -16,16 +16,16 @@ import numpy as np
 from .common import env_once
 
 
-# letters A-Z, a-z and those of Latin-1 in UTF-8 bytes
-_LETTERS = re.compile(rb"(?:[A-Za-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+").fullmatch
+# letters A-Z, a-z and those of Latin-1 in UTF-8 bytes, and the ASCII signs behind them (not ', which the tokenizer joins to some letters)
+_WORD = re.compile(rb"((?:[A-Za-z]++|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])++)([!-&(-/:-@\[-`{-~]*+)").fullmatch
 
 
 class ChunkEncoder:
     """bytes of little-endian unsigned 32-bit ids for texts, by way of a table of chunks.
 
     The tokenizer lower-cases, so chunks are looked up with A-Z lower-cased; a
-    letter-only word with one full stop or comma behind it is the word and the
-    sign, which the tokenizer's pattern always splits. Texts that could hold a
+    letter-only word with signs behind it is the word and the run of signs,
+    which the tokenizer's pattern always splits. Texts that could hold a
     special token (``<|``), whose case counts, go to the library chunk by chunk
     as they are.
     """
@@ -39,14 +39,13 @@ class ChunkEncoder:
         self.ends = np.zeros(self.library.get_vocab_size(), bool)
         for token, i in self.library.get_vocab().items():
             self.ends[i] = token.endswith("</w>")
-        self.signs = dict(zip((46, 44), self._chunks([b".", b","]), strict=True))
 
     def _chunks(self, chunks: list[bytes]) -> list[bytes]:
         got = self.library.encode_batch_fast([c.decode("utf-8", "replace") for c in chunks], add_special_tokens=False)
         return [np.array(e.ids, "<u4").tobytes() for e in got]
 
     def _words(self, words: list[bytes]) -> list[bytes]:
-        """Letter-only words, some hundred in one text: the ids of each end in its only end-of-word token."""
+        """Letter-only words, a hundred in one text: the ids of each end in its only end-of-word token."""
         ids = np.array(self.library.encode_batch_fast([b" ".join(words).decode()], add_special_tokens=False)[0].ids, "<u4")
         at = np.flatnonzero(self.ends[ids]) + 1
         if len(at) != len(words):
@@ -59,18 +58,23 @@ class ChunkEncoder:
         cut = [(r if b"<|" in r else r.lower()).split() for r in raw]
         if len(self.known) > self.most:
             self.known.clear()
-        known, signs = self.known, self.signs
-        new = [c for c in set().union(*cut) if c not in known]
-        split = {c: c[:-1] for c in new if c[-1] in signs and _LETTERS(c[:-1])}
-        ask = {c for c in split.values() if c not in known}.union(c for c in new if c not in split)
-        words = list(filter(_LETTERS, ask))
-        for k in range(0, len(words), 512):
-            known.update(zip(words[k : k + 512], self._words(words[k : k + 512]), strict=True))
-        rest = [c for c in ask if not _LETTERS(c)]
-        for k in range(0, len(rest), 4096):
-            known.update(zip(rest[k : k + 4096], self._chunks(rest[k : k + 4096]), strict=True))
-        for c, word in split.items():
-            known[c] = known[word] + signs[c[-1]]
+        known, words, rest, split = self.known, set(), set(), []
+        for c in set().union(*cut).difference(known):
+            if not (m := _WORD(c)):
+                rest.add(c)
+            elif not (s := m[2]):
+                words.add(c)
+            else:
+                split.append((c, w := m[1], s))
+                if w not in known:
+                    words.add(w)
+                if s not in known:
+                    rest.add(s)
+        for own, ids, most in ((list(words), self._words, 128), (list(rest), self._chunks, 4096)):
+            for k in range(0, len(own), most):
+                known.update(zip(own[k : k + most], ids(own[k : k + most]), strict=True))
+        for c, w, s in split:
+            known[c] = known[w] + known[s]
         return [b"".join(map(known.__getitem__, chunks)) for chunks in cut]
 
 

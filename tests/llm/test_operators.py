@@ -566,6 +566,24 @@ def library_ids(texts):
 MORE = ["a..b. c.,d É. İX ΑΣ. ΑΣ x", "é. É,", "\x1c a\x1cb\x85c", "it's don't IT'S.", "１２ 12ab, ²", "ŉ. ß, ẞ", "中文. 字,", "a\u200bb.", "\ufeffhi.", "x<|startoftext|>y. Z,", "<|ENDOFTEXT|>"]
 
 
+def test_signs_behind_a_word_are_looked_up_apart(monkeypatch):
+    """Only words and runs of signs go to the library, and the ids are those of the whole texts."""
+    from tokenizers import Tokenizer
+
+    from switchlab.llm.tokens import ChunkEncoder
+
+    path = vocabulary("word_bpe_49k.json")
+    texts = ["Geheit!! geheit,!! tzpfber.&&& don't! o'clock?' it's, 'S. a_b_ x- caf\u00e9... \u00c9T\u00c9,,", "<|endoftext|>, ab<|endoftext|> ab<| AB|> (a) [b]~ l'eau: 3! e\u0301!", None]
+    enc, asked = ChunkEncoder(path), []
+    chunks = enc._chunks
+    monkeypatch.setattr(enc, "_chunks", lambda x: (asked.extend(x), chunks(x))[1])
+    lib = Tokenizer.from_file(path)
+    for few in ([t] for t in texts):
+        assert [np.frombuffer(x, "<u4").tolist() for x in enc.encode(few)] == [lib.encode(t or "", add_special_tokens=False).ids for t in few]
+    assert not {b"geheit!!", b"geheit,!!", b"tzpfber.&&&", b"x-"} & set(asked)
+    assert {b"!!", b",!!", b".&&&"} <= set(asked)
+
+
 def test_token_files(spark, edge, empty):
     docs = [(r[0], r[1]) for r in EDGE] + [(50 + i, t) for i, t in enumerate(MORE)]
     index, folder = token_files.write_files(spark.createDataFrame(docs, "doc_id long, text string"), vocabulary("word_bpe_49k.json"), width=64)
