@@ -420,3 +420,18 @@ def test_networks_learn_in_single_precision():
     y, _, k = nn.wordchar_run(q, rng.integers(0, 6, (4, 3)), rng.integers(0, 7, (4, 6)), gold[0], wc, rng)
     nn.Adam().step(q, k)
     assert {x.dtype for x in (z, y, *g.values(), *k.values(), *p.values(), *q.values())} == {np.dtype(np.float32)}
+
+
+def test_corpora_share_the_sentences(spark, tmp_path, monkeypatch):
+    """The documents are cut into words once for the vectors of all corpora."""
+    from switchlab.operators import embed
+
+    spark.createDataFrame([(1, "en", "One two. Three four"), (2, "de", "Rot und gut"), (3, "es", "uno dos"), (4, "fr", "un deux")], "doc_id long, lang string, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    tokens = spark.createDataFrame([("spa_eng", 1, 1, "the", "train"), ("spa_eng", 1, 2, "casa", "train"), ("hin_eng", 2, 1, "und", "train"), ("hin_eng", 2, 2, "we", "train")], "corpus string, post_id long, pos int, tok string, split string")
+    times, read = [], embed.read
+    monkeypatch.setattr(embed, "read", lambda *a: (times.append(a), read(*a))[1])
+    got = {c: sorted(tuple(r["words"]) for r in embed.training_mix(spark, str(tmp_path), tokens, c).collect()) for c in embed.MIXED_FROM}
+    assert got["spa_eng"] == [("one", "two"), ("the", "casa"), ("three", "four"), ("uno", "dos")]
+    assert got["hin_eng"] == [("one", "two"), ("rot", "und", "gut"), ("three", "four"), ("und", "we")]
+    assert len(got["multi"]) == 6
+    assert len(times) == 1
