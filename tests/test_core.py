@@ -435,3 +435,92 @@ def test_corpora_share_the_sentences(spark, tmp_path, monkeypatch):
     assert got["hin_eng"] == [("one", "two"), ("rot", "und", "gut"), ("three", "four"), ("und", "we")]
     assert len(got["multi"]) == 6
     assert len(times) == 1
+
+
+def test_subwords_are_summed_run_by_run():
+    from switchlab.operators import embed
+
+    rng = np.random.default_rng(0)
+    table, n = rng.normal(size=(50, 4)).astype(np.float32), np.sort(np.concatenate([rng.integers(0, 9, 200), [70, 300]]))[::-1]
+    rows = rng.integers(0, 50, n.sum())
+    start = np.cumsum(n) - n
+    want = np.stack([table[rows[s : s + m]].astype(np.float64).sum(axis=0) for s, m in zip(start, n, strict=True)])
+    assert np.allclose(embed._falling_sums(table, rows.astype(np.uint16), start, n), want, atol=1e-4)
+    for kind in (np.uint16, np.uint32):
+        x = rng.integers(0, 1 << (16 if kind is np.uint16 else 18), 5000).astype(kind)
+        assert (embed._sorted(x) == np.argsort(x, kind="stable")).all()
+
+
+def test_a_post_of_two_corpora_is_encoded_once(spark):
+    from pyspark.sql import functions as F
+
+    from switchlab.operators import experiments as X
+
+    rows = [(c, i, p, t, g, s) for c in ("spa_eng", "hin_eng") for s, at in (("train", 0), ("dev", 100), ("test", 200)) for i in range(at, at + 5) for p, (t, g) in enumerate([(f"word{i}", "lang1"), ("casa", "lang2"), (":)", "other")], 1)]
+    pairs = spark.createDataFrame(rows, "corpus string, post_id long, pos int, tok string, gold string, split string")
+    second = F.col("corpus") == "hin_eng"
+    multi = pairs.select(F.lit("multi").alias("corpus"), F.when(second, F.col("post_id") + X.APART).otherwise(F.col("post_id")).alias("post_id"), "pos", "tok", F.when(second & (F.col("gold") == "lang2"), "lang3").otherwise(F.col("gold")).alias("gold"), "split")
+    lexicon = spark.createDataFrame([("general_es", "casa", "casa", 3), ("general_en", "word1", "word1", 2), ("general_de", "word2", "word2", 2)], "name string, form string, target string, n long")
+    every, s = pairs.unionByName(multi), X.Sample(train=3)
+    got = X.superset_of_pairs(pairs, every, lexicon, s)
+    want = X.encoded_superset(X.sample_posts(every, s), lexicon).select(*got.columns)
+    assert sorted(map(str, got.collect())) == sorted(map(str, want.collect()))
+    assert got.count() == 49
+
+
+def test_each_cell_has_a_partition_of_its_own(spark):
+    from pyspark.sql import functions as F
+
+    from switchlab.operators import experiments as X
+
+    grid = X.cells(spark, [(c, s, 3, 2) for c in ("a", "b", "c") for s in ("crf", "blstm", "wordchar")])
+    rows = grid.repartition(9, "place").select("system", F.spark_partition_id().alias("p")).collect()
+    assert sorted(r["p"] for r in rows) == list(range(9))
+    assert {r["p"] for r in rows if r["system"] == "crf"} == {6, 7, 8}
+
+
+def test_threads_make_a_kept_table_once(spark):
+    from concurrent.futures import ThreadPoolExecutor
+
+    from switchlab.session import kept
+
+    made = []
+
+    def make():
+        made.append(1)
+        return spark.range(10)
+
+    with ThreadPoolExecutor(4) as pool:
+        got = list(pool.map(lambda _: kept(spark, ("threads", "t"), make).count(), range(4)))
+    assert got == [10] * 4 and made == [1]
+
+
+def test_staged_tables_leave_no_shuffle_files(spark):
+    import time
+
+    from switchlab.session import CLEAN_UP, staged
+
+    was, written = spark.conf.get(CLEAN_UP), []
+    df = spark.range(1000).selectExpr("id % 7 AS k").groupBy("k").count()
+    before = set(spark._jsc.sc().env().blockManager().diskBlockManager().getAllFiles().mkString("\n").split("\n"))
+    assert staged(df, "seven").columns == ["k", "count"]
+    for _ in range(50):
+        after = set(spark._jsc.sc().env().blockManager().diskBlockManager().getAllFiles().mkString("\n").split("\n"))
+        written = [f for f in after - before if "shuffle_" in f]
+        if not written:
+            break
+        time.sleep(0.1)
+    assert not written
+    assert spark.conf.get(CLEAN_UP) == was
+
+
+def test_gold_parts_go_when_nothing_reads_them(spark, tmp_path, monkeypatch):
+    from switchlab.sources import fixture
+
+    gone, real = [], fixture.unstaged
+    monkeypatch.setattr(fixture, "unstaged", lambda *x: (gone.extend(x), real(*x)))
+    shared = []
+    left = fixture._pairs(spark, SF, shared)
+    assert left.count() > 0
+    assert len(gone) == 7 and len(shared) == 4  # sentences, ranges and lines are gone before the posts are written
+    real(*shared)
