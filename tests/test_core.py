@@ -2,6 +2,7 @@
 
 import itertools
 import math
+import pickle
 
 import duckdb
 import numpy as np
@@ -524,3 +525,56 @@ def test_gold_parts_go_when_nothing_reads_them(spark, tmp_path, monkeypatch):
     assert left.count() > 0
     assert len(gone) == 7 and len(shared) == 4  # sentences, ranges and lines are gone before the posts are written
     real(*shared)
+
+
+@pytest.mark.parametrize("size", [60, 4096])
+def test_cells_learn_from_every_post(spark, size):
+    """Posts past the four hundredth are learnt from, in many parts or one, and all development posts stop the rounds."""
+    from switchlab.operators import experiments as X
+    from switchlab.operators import whole
+    from switchlab.operators.embed import SubwordSkipGram
+
+    split = lambda i: "train" if i < 450 else "dev" if i < 570 else "test"
+    rows = [("c", i, split(i), [f"Own{i}", "a" if i % 2 else "ö", ":)"], [0, i % 2, 4], [1, 1, 1], [1000 + i, i % 2, 50], [0, 0, 0], i % 4 < 2) for i in range(600)]
+    posts = spark.createDataFrame(rows, "corpus string, post_id long, split string, toks array<string>, gold array<int>, n array<int>, h array<long>, fam array<int>, half boolean")
+    v = {"c": SubwordSkipGram(dim=4, epochs=1, min_count=1, buckets=64).fit(spark.createDataFrame([(["own1", "a", "b"],)] * 10, "words array<string>"))}
+    keys = [("c", x, 1, 0) for x in ("crf", "half_crf", "blstm", "half_blstm", "wordchar", "wordchar_char")]
+    got = whole.train(posts, keys, X.Sample(evaluations=8, epochs=3, blstm_hidden=4, wordchar_hidden=6), v, size).persist()
+    words = {f"own{i}" for i in range(570)} | {"a", "ö", ":)", X.EMOTICON_MARK.lower()}
+    for x in ("blstm", "wordchar"):
+        learnt = {r["a"]: np.frombuffer(r["model"], np.float32) for r in got.filter(f"system = '{x}' AND kind = 'row'").collect()}
+        assert set(learnt) == words and all(r.shape == (4,) for r in learnt.values())
+        assert len({tuple(learnt[f"own{i}"]) for i in range(450)}) == 450
+    models = {r["system"]: pickle.loads(bytes(r["model"])) for r in got.filter("kind = 'model'").collect()}
+    assert len(models["crf"].keep) == 453 and len(models["half_crf"].keep) == 229
+    labelled = whole.label_posts(posts, got, v, size)
+    assert {tuple(r) for r in labelled.groupBy("system", "split").count().collect()} == {(x, p, n) for _, x, _, _ in keys for p, n in (("dev", 360), ("test", 90))}
+    right = {r["system"]: r["share"] for r in labelled.groupBy("system").agg({"pos": "max", "gold": "max"}).select("system").join(labelled.selectExpr("system", "int(gold = pred) AS ok").groupBy("system").avg("ok").withColumnRenamed("avg(ok)", "share"), "system").collect()}
+    assert right["crf"] == 1.0 and right["wordchar"] > 0.95 and right["blstm"] > 0.6
+
+
+def test_parts_are_averaged_by_their_updates():
+    import pyarrow as pa
+
+    from switchlab.operators import whole
+
+    raw = lambda *x: np.array(x, np.float32).tobytes()
+    rows = [(1, "", 10.0, 3, 4, raw(1, 1)), (1, "", 30.0, 5, 6, raw(5, 5)), (1, "a", 0.0, 0, 0, raw(7)), (1, "a", 2.0, 0, 0, raw(1)), (1, "b", 0.0, 0, 0, raw(9))]
+    t = pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), whole._KINDS)], schema=whole._KINDS)
+    got = {r["word"]: r for r in whole._mean(t).to_pylist()}
+    assert (got[""]["right"], got[""]["total"]) == (8, 10)
+    assert [np.frombuffer(got[w]["data"], np.float32).tolist() for w in ("", "a", "b")] == [[4.0, 4.0], [1.0], [9.0]]
+
+
+def test_grids_with_networks_learn_from_every_post(spark, monkeypatch):
+    from switchlab.plans import models as M
+
+    read = []
+    posts = spark.range(3)
+    monkeypatch.setattr(M, "every_post", lambda *_: posts)
+    monkeypatch.setattr(M, "vector_sets", lambda *_: {})
+    monkeypatch.setattr(M, "kept", lambda _s, _k, make: make())
+    monkeypatch.setattr(M.whole, "train", lambda given, grid, *_: (read.append((given, len(grid))), given)[1])
+    for name, grid in (("systems", M.SYSTEMS), ("halves", [("spa_eng", "half_blstm", 3, 2)])):
+        M.learnt(spark, "", name, grid, True)
+    assert read == [(posts, 9), (posts, 1)]
