@@ -578,3 +578,20 @@ def test_grids_with_networks_learn_from_every_post(spark, monkeypatch):
     for name, grid in (("systems", M.SYSTEMS), ("halves", [("spa_eng", "half_blstm", 3, 2)])):
         M.learnt(spark, "", name, grid, True)
     assert read == [(posts, 9), (posts, 1)]
+
+
+def test_pictures_have_all_development_words(spark, monkeypatch):
+    from switchlab.operators import embed
+    from switchlab.operators import experiments as X
+    from switchlab.plans import models as M
+
+    rows = spark.createDataFrame([("multi", x, 3, 2, "row", "the", None, None, np.array([2.0], np.float32).tobytes()) for x in ("blstm", "wordchar")]
+                                 + [("multi", x, 3, 2, "model", None, None, None, pickle.dumps(X.NetCell("blstm", None, {}, {}, 0.5, {}))) for x in ("blstm", "wordchar")], X.LEARNT)
+    monkeypatch.setattr(M, "learnt", lambda *_: rows)
+    none = embed.Vectors(embed.SubwordSkipGram(dim=1), {}, {}, np.zeros((0, 1)), np.zeros(0, np.uint16), np.zeros(0, np.int64))
+    monkeypatch.setattr(M, "vectors", lambda *_: none)
+    monkeypatch.setattr(M, "kept", lambda _s, _k, make: make())
+    every = M.gold_all(spark, SF).filter("corpus = 'multi' AND split = 'dev'").select(F.lower("tok").alias("word")).distinct()
+    got = M.learnt_words(spark, SF)
+    assert got.count() == 2 * every.count() == 2 * M.dev_words(spark, SF, 10_000).count() > 2 * M.dev_words(spark, SF).count()
+    assert {r["vec"][0] for r in got.filter("word = 'the'").collect()} <= {2.0} and {r["vec"][0] for r in got.filter("word <> 'the'").collect()} == {0.0}
