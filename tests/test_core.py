@@ -595,3 +595,36 @@ def test_pictures_have_all_development_words(spark, monkeypatch):
     got = M.learnt_words(spark, SF)
     assert got.count() == 2 * every.count() == 2 * M.dev_words(spark, SF, 10_000).count() > 2 * M.dev_words(spark, SF).count()
     assert {r["vec"][0] for r in got.filter("word = 'the'").collect()} <= {2.0} and {r["vec"][0] for r in got.filter("word <> 'the'").collect()} == {0.0}
+
+
+def test_crf_evaluations_leave_no_shuffle_files(spark):
+    import time
+
+    files = lambda: {x for x in spark._jsc.sc().env().blockManager().diskBlockManager().getAllFiles().mkString("\n").split("\n") if "shuffle_" in x}
+    posts = spark.range(400).select(F.lit("train").alias("split"), F.array((F.col("id") % 2).cast("int")).alias("gold"), F.array(F.lit(1)).alias("n"), F.array(F.col("id") % 50).alias("h"))
+    names = spark.createDataFrame([(i,) for i in range(50)], "h long")
+    before = files()
+    assert len(crf.fit(posts, names, crf.CRFConfig(evaluations=6)).trace) > 3
+    for _ in range(50):
+        if len(left := files() - before) < 24:  # those of the names
+            break
+        time.sleep(0.1)
+    assert len(left) < 24
+
+
+def test_all_vectors_have_the_printed_settings(spark, monkeypatch):
+    from switchlab.operators import embed
+    from switchlab.plans import models as M
+
+    seen = []
+
+    def fit(self, sents):
+        seen.append(self)
+        return embed.Vectors(self, {"a": 0, "b": 1}, {}, np.arange(2.0 * self.dim).reshape(2, -1), np.zeros(0, np.uint16), np.zeros(2, np.int64))
+
+    monkeypatch.setattr(embed.SubwordSkipGram, "fit", fit)
+    monkeypatch.setattr(M, "gold", lambda *_: None)
+    monkeypatch.setattr(embed, "training_mix", lambda *_: None)
+    rows = M.all_vectors(spark, "").collect()
+    assert [(x.dim, x.epochs, x.rate, x.min_count, x.window) for x in seen] == [(300, 250, 1e-3, 5, 5)] * 3
+    assert {(r["corpus"], r["word"], r["vec"][0], len(r["vec"])) for r in rows} == {(c, w, v, 300) for c in M.ALL for w, v in (("a", 0.0), ("b", 300.0))}
