@@ -628,3 +628,19 @@ def test_all_vectors_have_the_printed_settings(spark, monkeypatch):
     rows = M.all_vectors(spark, "").collect()
     assert [(x.dim, x.epochs, x.rate, x.min_count, x.window) for x in seen] == [(300, 250, 1e-3, 5, 5)] * 3
     assert {(r["corpus"], r["word"], r["vec"][0], len(r["vec"])) for r in rows} == {(c, w, v, 300) for c in M.ALL for w, v in (("a", 0.0), ("b", 300.0))}
+
+
+def test_training_leaves_no_broadcast_files(spark):
+    import os
+
+    from switchlab.operators import embed
+
+    files = lambda: set(os.listdir(spark.sparkContext._temp_dir))
+    posts = spark.range(40).select(F.lit("train").alias("split"), F.array((F.col("id") % 2).cast("int")).alias("gold"), F.array(F.lit(1)).alias("n"), F.array(F.col("id") % 5).alias("h"))
+    sents = spark.range(50).selectExpr("array('uno', 'dos', concat('w', id % 3)) AS words")
+    names = spark.createDataFrame([(i,) for i in range(5)], "h long")
+    before = files()
+    crf.fit(posts, names, crf.CRFConfig(evaluations=4))
+    assert files() == before
+    embed.SubwordSkipGram(dim=4, epochs=3, min_count=1, buckets=64).fit(sents)
+    assert files() == before
