@@ -644,3 +644,17 @@ def test_training_leaves_no_broadcast_files(spark):
     assert files() == before
     embed.SubwordSkipGram(dim=4, epochs=3, min_count=1, buckets=64).fit(sents)
     assert files() == before
+
+
+def test_epochs_of_vectors_leave_no_shuffle_files(spark):
+    from switchlab.operators import embed
+    from switchlab.session import CLEAN_UP
+
+    files = lambda: {x for x in spark._jsc.sc().env().blockManager().diskBlockManager().getAllFiles().mkString("\n").split("\n") if "shuffle_" in x}
+    sents = spark.range(50).selectExpr("array('uno', 'dos', concat('w', id % 3)) AS words").repartition(4)
+    left, was = [], spark.conf.get(CLEAN_UP, None)
+    for epochs in (1, 5):
+        before = files()
+        embed.SubwordSkipGram(dim=4, epochs=epochs, min_count=1, buckets=64).fit(sents)
+        left.append(len(files() - before))
+    assert left[1] <= left[0] + 4 and spark.conf.get(CLEAN_UP, None) == was
